@@ -7,11 +7,13 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from graphkw.llm.packing import op7_best_fit
+from graphkw.llm.sharding import op10_hash_tree
 from graphkw.llm.token_files import op5_token_files
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_files": op5_token_files,
     "op7_best_fit": op7_best_fit,
+    "op10_hash_tree": op10_hash_tree,
 }
 
 ORACLES: dict[str, str] = {}
