@@ -9,12 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 from graphkw.llm.packing import op7_best_fit
 from graphkw.llm.quality import op8_quality
 from graphkw.llm.sharding import op10_hash_tree
+from graphkw.llm.simhash import op9_simhash
 from graphkw.llm.token_files import op5_token_files
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_files": op5_token_files,
     "op7_best_fit": op7_best_fit,
     "op8_quality": op8_quality,
+    "op9_simhash": op9_simhash,
     "op10_hash_tree": op10_hash_tree,
 }
 
