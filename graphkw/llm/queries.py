@@ -11,13 +11,18 @@ from graphkw.llm.quality import op8_quality
 from graphkw.llm.sharding import op10_hash_tree
 from graphkw.llm.simhash import op9_simhash
 from graphkw.llm.token_files import op5_token_files
+from graphkw.llm.warc import ORACLE as WARC_ORACLE
+from graphkw.llm.warc import op6_warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_files": op5_token_files,
+    "op6_warc": op6_warc,
     "op7_best_fit": op7_best_fit,
     "op8_quality": op8_quality,
     "op9_simhash": op9_simhash,
     "op10_hash_tree": op10_hash_tree,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op6_warc": WARC_ORACLE,
+}
