@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from graphkw.llm.html_text import op4_html_text
 from graphkw.llm.packing import op7_best_fit
 from graphkw.llm.quality import op8_quality
 from graphkw.llm.sharding import op10_hash_tree
@@ -15,6 +16,7 @@ from graphkw.llm.warc import ORACLE as WARC_ORACLE
 from graphkw.llm.warc import op6_warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op4_html_text": op4_html_text,
     "op5_token_files": op5_token_files,
     "op6_warc": op6_warc,
     "op7_best_fit": op7_best_fit,
