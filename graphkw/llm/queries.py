@@ -7,6 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from graphkw.llm.html_text import op4_html_text
+from graphkw.llm.neighbours import ORACLE as NEIGHBOURS_ORACLE
+from graphkw.llm.neighbours import op1_one_bit
 from graphkw.llm.packing import op7_best_fit
 from graphkw.llm.quality import op8_quality
 from graphkw.llm.sharding import op10_hash_tree
@@ -16,6 +18,7 @@ from graphkw.llm.warc import ORACLE as WARC_ORACLE
 from graphkw.llm.warc import op6_warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_one_bit": op1_one_bit,
     "op4_html_text": op4_html_text,
     "op5_token_files": op5_token_files,
     "op6_warc": op6_warc,
@@ -26,5 +29,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 ORACLES: dict[str, str] = {
+    "op1_one_bit": NEIGHBOURS_ORACLE,
     "op6_warc": WARC_ORACLE,
 }
