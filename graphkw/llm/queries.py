@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from graphkw.llm.decontaminate import op3_decontaminate
 from graphkw.llm.html_text import op4_html_text
 from graphkw.llm.neighbours import ORACLE as NEIGHBOURS_ORACLE
 from graphkw.llm.neighbours import op1_one_bit
@@ -19,6 +20,7 @@ from graphkw.llm.warc import op6_warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_one_bit": op1_one_bit,
+    "op3_decontaminate": op3_decontaminate,
     "op4_html_text": op4_html_text,
     "op5_token_files": op5_token_files,
     "op6_warc": op6_warc,
