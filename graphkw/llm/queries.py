@@ -14,12 +14,14 @@ from graphkw.llm.packing import op7_best_fit
 from graphkw.llm.quality import op8_quality
 from graphkw.llm.sharding import op10_hash_tree
 from graphkw.llm.simhash import op9_simhash
+from graphkw.llm.suffix_dedup import op2_suffix_dedup
 from graphkw.llm.token_files import op5_token_files
 from graphkw.llm.warc import ORACLE as WARC_ORACLE
 from graphkw.llm.warc import op6_warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_one_bit": op1_one_bit,
+    "op2_suffix_dedup": op2_suffix_dedup,
     "op3_decontaminate": op3_decontaminate,
     "op4_html_text": op4_html_text,
     "op5_token_files": op5_token_files,
