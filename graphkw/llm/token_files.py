@@ -17,12 +17,9 @@ from __future__ import annotations
 import zlib
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from graphkw.llm import files
@@ -192,8 +189,9 @@ def read_file(data: bytes, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return doc, tokens, decode_blocks(coded, bits, counts, lengths)
 
 
-def encode_documents(tokens: DataFrame, lengths: np.ndarray, width: int) -> DataFrame:
-    """(doc_id, n_tokens, payload, checkpoints, counts, tie): every document coded on its own."""
+def encode_documents(tokens: DataFrame, lengths: np.ndarray, width: int, cuts: list[float]) -> DataFrame:
+    """(doc_id, n_tokens, payload, checkpoints, counts, tie, range): every document coded on its own; range: of its doc_id."""
+    bounds_of_ranges = np.unique(np.array(cuts, np.float64)).astype(np.int64)
     code = tokens.sparkSession.sparkContext.broadcast((canonical(lengths), lengths))
 
     def run(batches):
@@ -207,6 +205,8 @@ def encode_documents(tokens: DataFrame, lengths: np.ndarray, width: int) -> Data
                 coded, at, inner = encode_ids(flat, bounds, words, size)
                 raw = coded.tobytes()
                 pay, marks, each, tie = [], [], [], []
+                known = doc.slice(a, b - a)
+                at_range = np.where(known.is_null().to_numpy(zero_copy_only=False), 0, np.searchsorted(bounds_of_ranges, known.fill_null(0).to_numpy(), side="right"))
                 for k in range(b - a):
                     i, j = int(bounds[k]), int(bounds[k + 1])
                     pay.append(raw[at[k] : at[k + 1]])
@@ -214,9 +214,9 @@ def encode_documents(tokens: DataFrame, lengths: np.ndarray, width: int) -> Data
                     blocks = -(-(j - i) // BLOCK)
                     each.append(np.array([BLOCK] * (blocks - 1) + [j - i - BLOCK * (blocks - 1)], "<i4").tobytes())
                     tie.append(zlib.crc32(pay[-1]))
-                yield pa.RecordBatch.from_arrays([doc.slice(a, b - a), n.slice(a, b - a), pa.array(pay, pa.binary()), pa.array(marks, pa.binary()), pa.array(each, pa.binary()), pa.array(tie, pa.int64())], ["doc_id", "n_tokens", "payload", "checkpoints", "counts", "tie"])
+                yield pa.RecordBatch.from_arrays([doc.slice(a, b - a), n.slice(a, b - a), pa.array(pay, pa.binary()), pa.array(marks, pa.binary()), pa.array(each, pa.binary()), pa.array(tie, pa.int64()), pa.array(at_range, pa.int64())], ["doc_id", "n_tokens", "payload", "checkpoints", "counts", "tie", "range"])
 
-    return tokens.mapInArrow(run, "doc_id long, n_tokens long, payload binary, checkpoints binary, counts binary, tie long")
+    return tokens.mapInArrow(run, "doc_id long, n_tokens long, payload binary, checkpoints binary, counts binary, tie long, range long")
 
 
 def write(tokens: DataFrame, folder: str, vocabulary_size: int, width: int, partitions: int) -> DataFrame:
@@ -224,23 +224,27 @@ def write(tokens: DataFrame, folder: str, vocabulary_size: int, width: int, part
     lengths = code_lengths(count_ids(tokens, width), vocabulary_size)
     files.put(folder, "codes.table", lengths.tobytes())
     digest = zlib.crc32(lengths.tobytes())
-    coded = encode_documents(tokens, lengths, width)
-    ordered = coded.repartitionByRange(partitions, F.col("doc_id").asc_nulls_first(), "tie").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "tie")
+    cuts = tokens.stat.approxQuantile("doc_id", [k / partitions for k in range(1, partitions)], 0.2 / partitions)  # one number for each partition
+    coded = encode_documents(tokens, lengths, width, cuts)
+    ordered = coded.repartition(partitions, "range").sortWithinPartitions("range", F.col("doc_id").asc_nulls_first(), "tie")
 
     def run(batches):
-        part, names, rows, size = TaskContext.get().partitionId(), [], [], 0
+        names, rows, size, now, k = [], [], 0, None, 0
 
         def flush():
-            name = f"part-{part:07d}-{len(names):05d}.gkhf"
-            doc, n, pay, marks, each = zip(*rows)
+            nonlocal rows, size, k
+            name = f"range-{now:07d}-{k:05d}.gkhf"
+            doc, n, pay, marks, each, _ = zip(*rows)
             files.put(folder, name, pack_file([NO_ID if d is None else d for d in doc], n, pay, marks, each, width, digest))
             names.append((name, len(rows), sum(n)))
+            rows, size, k = [], 0, k + 1
 
         for batch in batches:
-            for row in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "n_tokens", "payload", "checkpoints", "counts"))):
-                if rows and size + len(row[2]) > FILE_BYTES:
+            for row in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "n_tokens", "payload", "checkpoints", "counts", "range"))):
+                if rows and (size + len(row[2]) > FILE_BYTES or row[5] != now):
                     flush()
-                    rows, size = [], 0
+                if row[5] != now:
+                    now, k = row[5], 0
                 rows.append(row)
                 size += len(row[2]) + 64
         if rows:

@@ -8,17 +8,17 @@ reach over such a cut; a text with one is encoded in one piece. Words repeat, he
 from __future__ import annotations
 
 import os
-from array import array
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-#: words that either generation of the memory holds at most, and the longest word it keeps
-MEMORY_WORDS, MEMORY_CHARS = 300_000, 48
+#: words and ids that the memory may hold before its older half goes, and the longest word (in bytes) it keeps
+MEMORY_WORDS, MEMORY_IDS, MEMORY_BYTES = 1_200_000, 12_000_000, 64
 _WHITE = r"[\s\x0b\x1c-\x1f\x{85}\p{Z}]"
 #: a run of white space that reaches over a cut before a single space, or two at the end of a text
 _OVER_CUT = f"{_WHITE} {_WHITE}|{_WHITE}{_WHITE}\\z"
+_EDGE = f"^{_WHITE}|{_WHITE}\\z|^\\z"
 
 
 def default_vocabulary() -> str:
@@ -39,53 +39,81 @@ class Encoder:
         self._tokenizer.no_truncation()
         self._tokenizer.no_padding()
         self.size = self._tokenizer.get_vocab_size()
-        self._code, self.dtype = ("H", np.dtype("<u2")) if self.size <= 1 << 16 else ("I", np.dtype("<u4"))
+        self.dtype = np.dtype("<u2" if self.size <= 1 << 16 else "<u4")
         #: of each id, the bytes that it stands for (in such a vocabulary a character of an entry is a byte)
         self._bytes_of = np.zeros(self.size, np.int64)
         for entry, i in self._tokenizer.get_vocab().items():
             self._bytes_of[i] = len(entry)
-        self._young: dict[str, bytes] = {}
-        self._old: dict[str, bytes] = {}
-
-    def _raw(self, texts: list[str]) -> list[bytes]:
-        return [array(self._code, e.ids).tobytes() for e in self._tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _fresh(self, words: list[str]):
-        """(word, ids) of words that a space precedes, many words to one call and cut apart again by their bytes."""
-        plain = [w for w in words if w and not w[0].isspace() and not w[-1].isspace()]
-        lone = [w for w in words if not w or w[0].isspace() or w[-1].isspace()]
-        yield from zip(lone, self._raw([" " + w for w in lone]))
-        width = self.dtype.itemsize
-        for a in range(0, len(plain), 512):
-            some = plain[a : a + 512]
-            raw = self._raw([" " + " ".join(some)])[0]
-            ends = np.cumsum(self._bytes_of[np.frombuffer(raw, self.dtype)])
-            word_ends = np.cumsum([1 + len(w.encode("utf-8", "replace")) for w in some])
+        #: the memory: words, and for each where its ids start in the pool and how many they are
+        self._known = pa.array([], pa.string())
+        self._starts, self._sizes = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self._pool = np.zeros(0, self.dtype)
+
+    def _raw(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, self.dtype) for e in self._tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _fresh(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(all ids, ids per word) of words that a space precedes, many words to one call and cut apart again by their bytes."""
+        alone = pc.match_substring_regex(words, _EDGE).to_numpy(zero_copy_only=False)
+        order = np.argsort(alone, kind="stable")
+        words, plain = words.take(pa.array(order)), int((~alone).sum())
+        pools, sizes = [], []
+        for a in range(0, plain, 4096):
+            some = words.slice(a, min(4096, plain - a))
+            line = pc.binary_join(pa.ListArray.from_arrays(pa.array([0, len(some)], pa.int32()), some), " ")[0].as_py()
+            ids = self._raw([" " + line])[0]
+            ends = np.cumsum(self._bytes_of[ids])
+            word_ends = np.cumsum(pc.binary_length(some).to_numpy().astype(np.int64) + 1)
             at = np.searchsorted(ends, word_ends)
             if at[-1] < len(ends) and (ends[at] == word_ends).all():
-                cuts = [0, *((at + 1) * width).tolist()]
-                yield from zip(some, (raw[i:j] for i, j in zip(cuts, cuts[1:])))
+                pools.append(ids)
+                sizes.append(np.diff(at, prepend=-1))
             else:
-                yield from zip(some, self._raw([" " + w for w in some]))
-
-    def _words(self, words: set[str]) -> dict[str, bytes]:
-        """Ids of words that a space precedes; those that are new enter the memory."""
-        known = self._young
-        if len(known) > MEMORY_WORDS:
-            self._old, self._young = {w: ids for w, ids in known.items() if len(w) <= MEMORY_CHARS}, {}
-            known = self._young
-        if new := words.difference(known):
-            old = self._old
-            again = [w for w in new if w in old]
-            for w in again:
-                known[w] = old[w]
-            known.update(self._fresh(list(new.difference(again))))
-        return known
+                raw = self._raw([" " + w for w in some.to_pylist()])
+                pools += raw
+                sizes.append(np.array([len(r) for r in raw], np.int64))
+        raw = self._raw([" " + w for w in words.slice(plain).to_pylist()])
+        size = np.concatenate([*sizes, np.array([len(r) for r in raw], np.int64)]).astype(np.int64)
+        pool = np.concatenate([np.zeros(0, self.dtype), *pools, *raw])
+        back = np.empty(len(order), np.int64)
+        back[order] = np.arange(len(order))
+        if not alone.any():
+            return pool, size
+        starts = (np.cumsum(size) - size)[back]
+        size = size[back]
+        return pool[np.repeat(starts - (np.cumsum(size) - size), size) + np.arange(size.sum())], size
+
+    def _words(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(pool, starts, sizes): where the ids of each word stand; new words enter the memory."""
+        if len(self._known) > MEMORY_WORDS or len(self._pool) > MEMORY_IDS:
+            half = len(self._known) // 2
+            first = int(self._starts[half]) if half < len(self._starts) else 0
+            self._known, self._pool = pa.concat_arrays([self._known.slice(half)]), self._pool[first:].copy()
+            self._starts, self._sizes = self._starts[half:] - first, self._sizes[half:]
+        place = pc.index_in(words, value_set=self._known)
+        unknown = place.is_null()
+        new = words.filter(unknown)
+        ids, size = self._fresh(new)
+        pool = np.concatenate((self._pool, ids))
+        begin = len(self._pool) + np.cumsum(size) - size
+        starts, sizes = np.empty(len(words), np.int64), np.empty(len(words), np.int64)
+        mask = unknown.to_numpy(zero_copy_only=False)
+        at = place.fill_null(0).to_numpy()[~mask]
+        starts[~mask], sizes[~mask] = self._starts[at], self._sizes[at]
+        starts[mask], sizes[mask] = begin, size
+        short = pc.less_equal(pc.binary_length(new), MEMORY_BYTES).to_numpy(zero_copy_only=False)
+        self._known = pa.concat_arrays([self._known, new.filter(pa.array(short))])
+        self._starts, self._sizes = np.concatenate((self._starts, begin[short])), np.concatenate((self._sizes, size[short]))
+        self._pool = pool
+        return pool, starts, sizes
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the texts one after the other, and the offsets of each text in them (one more than texts)."""
+        if not len(texts):
+            return np.zeros(0, self.dtype), np.zeros(1, np.int64)
         texts = pc.fill_null(texts, "")
         whole = np.flatnonzero(pc.match_substring_regex(texts, _OVER_CUT).to_numpy(zero_copy_only=False))
+        alone: list[str] = []
         if len(whole):
             alone = texts.take(pa.array(whole)).to_pylist()
             mask = np.zeros(len(texts), bool)
@@ -96,24 +124,22 @@ class Encoder:
         bounds = bounds - bounds[0]
         coded = values.dictionary_encode()
         index = coded.indices.to_numpy().astype(np.int64)
-        words = coded.dictionary.to_pylist()
-        raw = list(map(self._words(set(words)).__getitem__, words))
-        if len(texts):
-            heads = values.take(pa.array(bounds[:-1])).dictionary_encode()
-            index[bounds[:-1]] = len(raw) + heads.indices.to_numpy()
-            first = heads.dictionary.to_pylist()
-            raw += [b"" if not w else r for w, r in zip(first, self._raw(first))]
+        pool, starts, sizes = self._words(coded.dictionary)
+        heads = values.take(pa.array(bounds[:-1])).dictionary_encode()
+        index[bounds[:-1]] = len(starts) + heads.indices.to_numpy()
+        extra = self._raw(heads.dictionary.to_pylist())
         if len(whole):
-            index[bounds[whole]] = len(raw) + np.arange(len(whole))
+            index[bounds[whole]] = len(starts) + len(extra) + np.arange(len(whole))
             for text in alone:
-                raw += self._raw([text])
-        sizes = np.fromiter(map(len, raw), np.int64, len(raw)) // self.dtype.itemsize
-        starts = np.cumsum(sizes) - sizes
-        pool = np.frombuffer(b"".join(raw), self.dtype)
+                extra += self._raw([text])
+        size = np.array([len(r) for r in extra], np.int64)
+        starts = np.concatenate((starts, len(pool) + np.cumsum(size) - size))
+        sizes = np.concatenate((sizes, size))
+        pool = np.concatenate((pool, *extra))
         each = sizes[index]
         ends = np.concatenate(([0], np.cumsum(each)))
         ids = pool[np.repeat(starts[index] - ends[:-1], each) + np.arange(ends[-1])]
-        return ids, ends[bounds] if len(texts) else np.zeros(1, np.int64)
+        return ids, ends[bounds]
 
 
 _encoders: dict[str, Encoder] = {}
