@@ -108,7 +108,7 @@ def parse(data: bytes):
             block = stream.read(int(fields.get("content-length", "0")))
             if "warc-record-id" in fields:
                 yield fields, block
-    except (EOFError, zlib.error, ValueError):
+    except (EOFError, OSError, zlib.error, ValueError):
         return
 
 
