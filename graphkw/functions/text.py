@@ -30,12 +30,15 @@ def windows(words: Column, longest: int, shape: str = "tight") -> Column:
         places = F.when(count > 0, F.sequence(F.lit(1), F.greatest(count, F.lit(1)))).otherwise(F.array().cast("array<int>"))
         return F.transform(places, lambda i: segment(F.slice(words, i, k)))
 
+    def apart(gap: int):
+        return lambda i: segment(F.array(F.get(words, i - 1), F.get(words, i - 1 + gap)))
+
     parts = [tight(k) for k in range(1, longest + 1)]
     if shape == "wide" and longest >= 3:  # pairs with something between them are the only shapes that tight windows lack for N = 2
         for gap in range(2, longest):
             count = F.greatest(n - F.lit(gap), F.lit(0))
             places = F.when(count > 0, F.sequence(F.lit(1), F.greatest(count, F.lit(1)))).otherwise(F.array().cast("array<int>"))
-            parts.append(F.transform(places, lambda i, gap=gap: segment(F.array(F.get(words, i - 1), F.get(words, i - 1 + gap)))))
+            parts.append(F.transform(places, apart(gap)))
     return F.flatten(F.array(*parts))
 
 

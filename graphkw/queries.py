@@ -499,16 +499,16 @@ def index_bound(spark, sf_dir):
 _LOG = "log as (select q.query_id, e.user_id as session_id, e.ts, e.event_id from events e join (select query_id, row_number() over (order by query_id) - 1 as slot, count(*) over () as n from clean_q) q on e.event_id % q.n = q.slot)"
 
 
-@query(O.sql([O.clean(), _LOG], "select query_id, session_id, ts, (select max(event_id) from events v where v.event_type = 'signup' and v.ts = (select max(ts) from events w where w.event_type = 'signup' and w.ts <= log.ts)) as version from log"))
+@query(O.sql([O.clean(), _LOG], "select query_id, session_id, ts, coalesce((select max(event_id) from events v where v.event_type = 'signup' and v.ts = (select max(ts) from events w where w.event_type = 'signup' and w.ts <= log.ts)), -1) as version from log"))
 def asof_index_version(spark, sf_dir):
     log = workloads.query_log(spark, sf_dir, workloads.clean(spark, sf_dir)).select("query_id", "session_id", "ts").withColumn("one", F.lit(1))
     builds = table(spark, sf_dir, "events").where("event_type = 'signup'").groupBy("ts").agg(F.max("event_id").alias("version")).withColumn("one", F.lit(1))
-    return relational.asof(log, builds, "ts", ["one"], "version").drop("one")
+    return relational.asof(log, builds, "ts", ["one"], "version").drop("one").withColumn("version", F.coalesce("version", F.lit(-1)))
 
 
 @query("select a.event_id as view_id, b.event_id as click_id from events a join events b on a.user_id = b.user_id and a.event_type = 'view' and b.event_type = 'click' and epoch(b.ts) between epoch(a.ts) and epoch(a.ts) + 7200")
 def interval_session_events(spark, sf_dir):
-    e = table(spark, sf_dir, "events").withColumn("t", F.unix_micros("ts") / 1e6)
+    e = table(spark, sf_dir, "events").withColumn("t", F.unix_micros(F.col("ts").cast("timestamp")) / 1e6)
     views = e.where("event_type = 'view'").select("user_id", F.col("event_id").alias("view_id"), F.col("t").alias("lo"), (F.col("t") + 7200).alias("hi"))
     clicks = e.where("event_type = 'click'").select("user_id", F.col("event_id").alias("click_id"), "t")
     return relational.interval_join(clicks, views, ["user_id"], "t", "lo", "hi", 7200.0).select("view_id", "click_id")
@@ -529,7 +529,7 @@ def events_per_hour(spark, sf_dir):
 
 @query("select event_id, count(*) over (partition by user_id order by epoch_us(ts) range between 3600000000 preceding and current row) as lately from events")
 def event_rate_range(spark, sf_dir):
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-3_600_000_000, 0)
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000_000, 0)
     return table(spark, sf_dir, "events").select("event_id", F.count(F.lit(1)).over(w).alias("lately"))
 
 
