@@ -46,7 +46,7 @@ def build(spark: SparkSession, parts: tuple[Part, ...], sf_dir: str, *, value_sc
             nodes.append(kept.select("node_id", F.lit("A").alias("kind"), F.lit(p.kind).alias("tbl"), "attr", "label"))
             edges.append(values.select(F.col("owner").alias("src"), F.col("node_id").alias("dst"), F.lit("A").alias("kind"), F.col("attr").alias("label")))
         for column, target in p.refs:
-            there = F.when(F.col(column).contains(":"), node_key(target, F.col(column))).otherwise(node_key(target, F.col(column))) if target == "turn" else node_key(target, F.col(column))
+            there = node_key(target, F.col(column))
             edges.append(rows.where(F.col(column).isNotNull()).select(own.alias("src"), there.alias("dst"), F.lit("R").alias("kind"), F.lit(column).alias("label")))
     union = lambda dfs: dfs[0] if len(dfs) == 1 else union([dfs[0].unionByName(dfs[1]), *dfs[2:]])
     return Graph(union(nodes), union(edges))

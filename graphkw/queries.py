@@ -107,6 +107,25 @@ for _d in (1, 2, 3):
 add("reach_geo_d4", lambda spark, sf_dir: G.reach(G.of(spark, sf_dir, "geo"), 4, strategy="resource", values_only=True), O.sql([O.values_of("geo"), O.relations_of("geo"), O.hops(4)], "select a, b, hops from vnear"))
 add("reach_retail_d3", lambda spark, sf_dir: G.reach(G.of(spark, sf_dir, "retail"), 3, strategy="resource", values_only=True).groupBy("hops").agg(F.count(F.lit(1)).alias("pairs")), O.sql([O.values_of("retail"), O.relations_of("retail"), O.hops(3)], "select hops, count(*) as pairs from vnear group by hops"))
 
+
+
+@query()
+def graph_sizes(spark, sf_dir):
+    """Nodes and edges of every known graph, by kind."""
+    parts = []
+    for name in ("geo", "retail", "retail_lines", "activity", "corpus", "web", "dialog"):
+        g = G.of(spark, sf_dir, name)
+        for what, df in (("nodes", g.nodes), ("edges", g.edges)):
+            parts.append(df.groupBy("kind").agg(F.count(F.lit(1)).alias("n")).select(F.lit(name).alias("graph"), F.lit(what).alias("part"), "kind", "n"))
+    return relational.union_all(parts)
+
+
+@query()
+def graph_dangling(spark, sf_dir):
+    """Relation edges of the graphs that end nowhere; none is expected."""
+    return relational.union_all([G.dangling(G.of(spark, sf_dir, n)).select(F.lit(n).alias("graph"), "src", "dst") for n in ("retail_lines", "activity", "web", "dialog")])
+
+
 # --- token and segment indexes ---
 
 for _g in ("geo", "retail"):
@@ -463,6 +482,21 @@ add("mrr_rollup", lambda spark, sf_dir: metrics.report(_mrr_table(spark, sf_dir)
 add("mrr_pivot", lambda spark, sf_dir: metrics.pivot(_mrr_table(spark, sf_dir), "model", "queries", "mrr", ["clean", "rand"]), f"select model, max(mrr) filter (queries = 'clean') as clean, max(mrr) filter (queries = 'rand') as rand from ({_MRRS}) group by model")
 
 
+def _mrr_elsewhere(spark, sf_dir, graph, variant, d):
+    p = P.but(d=d)
+    g = G.of(spark, sf_dir, graph)
+    queries = workloads.clean(spark, sf_dir, graph)
+    rows = []
+    for mode in ("text", "connected"):
+        found = R.top_k(workloads.variant(queries, variant), I.build(g, p, model="text" if mode == "text" else "connected", strategy="resource"), p, mode=mode)
+        rows.append(metrics.mrr(materialise(found), queries).select(F.lit(mode).alias("model"), F.lit(variant).alias("queries"), F.round("mrr", 6).alias("mrr")))
+    return relational.union_all(rows)
+
+
+for _v in ("clean", "rand"):
+    add(f"mrr_web_{_v}", lambda spark, sf_dir, v=_v: _mrr_elsewhere(spark, sf_dir, "web", v, 3))
+
+
 @query()
 def states_per_step(spark, sf_dir):
     """Partial rewrites generated and kept by each rewriter; pruning shows in the last column."""
