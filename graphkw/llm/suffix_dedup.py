@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 
 from graphkw.llm.common import materialise, slices, table
 
-LENGTH, GRAM, BLOCK_BYTES, BUCKET_BYTES, CHUNK = 50, 16, 4 << 20, 4 << 20, 4 << 20
+LENGTH, GRAM, BLOCK_BYTES, BUCKET_BYTES, CHUNK = 50, 16, 4 << 20, 4 << 20, 1 << 20
 LAST_ID = np.iinfo(np.int64).max
 _POSITION = np.uint64((1 << 24) - 1)
 
