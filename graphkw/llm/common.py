@@ -2,11 +2,18 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+try:
+    _trim = ctypes.CDLL("libc.so.6").malloc_trim
+except (OSError, AttributeError):  # not the GNU library
+    _trim = None
+
 
 def shared_dir(spark: SparkSession) -> str:
     """A fresh folder path below ``spark.checkpoint.dir``, which the driver and all executors share.
@@ -44,6 +51,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def release() -> None:
+    """Give freed memory of this Python worker back to the system; workers outlive tasks and keep it otherwise."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
 def slices(sizes, limit: int):
     """Index ranges [a, b) whose sizes sum to at most ``limit`` (single larger entries alone)."""
     a, total = 0, 0

@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphkw.llm.common import materialise, slices, table
+from graphkw.llm.common import materialise, release, slices, table
 
 LENGTH, GRAM, BLOCK_BYTES, BUCKET_BYTES, CHUNK = 50, 16, 4 << 20, 4 << 20, 1 << 20
 LAST_ID = np.iinfo(np.int64).max
@@ -155,6 +155,7 @@ def _send_runs(length: int, buckets: int):
                     hashes = np.concatenate((key[r], context[r])).tobytes()
                     out.append((int(b), block, len(r).to_bytes(4, "little") + hashes + squeeze(own[r], first[r], size[r].astype("<u2"))))
                 yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out) if out else [()] * 3, (pa.int64(), pa.int64(), pa.binary()))], ["bucket", "block", "blob"])
+                release()
 
     return run
 
@@ -215,6 +216,7 @@ def _match_runs(batches):
             r = r[np.lexsort((first[r], block[r]))]
             rows += _by_block(int(bucket), kind, block[r], first[r], size[r])
         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 4, _FOUND_KINDS)], _FOUND)
+        release()
 
 
 def _send_contexts(batches):
@@ -307,6 +309,7 @@ def _match_suffixes(length: int):
             runs_ = np.diff(np.concatenate((head, [len(s)])))
             rows = _by_block(int(bucket), REMOVED, b[head], s[head], (runs_ + length - 1).astype("<u2"))
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows) if rows else [()] * 4, _FOUND_KINDS)], _FOUND)
+            release()
 
     return run
 

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from graphkw.llm import files
-from graphkw.llm.common import materialise, shared_dir, slices, table
+from graphkw.llm.common import materialise, release, shared_dir, slices, table
 from graphkw.llm.tokens import default_vocabulary, encoder
 
 MAX_BITS, BLOCK, FILE_BYTES, SLICE_BYTES = 16, 1024, 8 << 20, 4 << 20
@@ -37,6 +37,7 @@ def text_slices(batches, *names):
         sizes = pa.compute.fill_null(pa.compute.binary_length(text), 0).to_pylist()
         for a, b in slices(sizes, SLICE_BYTES):
             yield (text.slice(a, b - a).cast(pa.string()), *(batch.column(n).slice(a, b - a) for n in names))
+            release()
 
 
 def tokenise(docs: DataFrame, vocabulary: str, end_id: int) -> DataFrame:

@@ -14,7 +14,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: words and ids that the memory may hold before its older half goes, and the longest word (in bytes) it keeps
-MEMORY_WORDS, MEMORY_IDS, MEMORY_BYTES = 1_200_000, 12_000_000, 64
+MEMORY_WORDS, MEMORY_IDS, MEMORY_BYTES = 600_000, 6_000_000, 64
 _WHITE = r"[\s\x0b\x1c-\x1f\x{85}\p{Z}]"
 #: a run of white space that reaches over a cut before a single space, or two at the end of a text
 _OVER_CUT = f"{_WHITE} {_WHITE}|{_WHITE}{_WHITE}\\z"
