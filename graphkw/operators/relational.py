@@ -66,9 +66,14 @@ def having(df: DataFrame, keys: list[str], aggregate: Column, condition: Column)
     return df.groupBy(*keys).agg(aggregate).where(condition)
 
 
+def log_product(column: Column | str) -> Column:
+    """The logarithm of a product of positive numbers as an aggregate; can't overflow."""
+    return F.sum(F.log(column))
+
+
 def product(column: str) -> Column:
     """A product of positive numbers as an aggregate, through logarithms."""
-    return F.exp(F.sum(F.log(column)))
+    return F.exp(log_product(column))
 
 
 def windowed(df: DataFrame, partition: list[str], order: list[Column], frame: tuple[int, int] | None = None, **exprs: Column) -> DataFrame:

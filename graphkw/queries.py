@@ -573,6 +573,13 @@ def likelihood_product(spark, sf_dir):
     return e.withColumn("x", 1 + F.col("value") / 1000).groupBy("event_type").agg(F.round(relational.product("x"), 6).alias("product"))
 
 
+@query("select event_type, round(sum(ln(1 + value / 1000)), 4) as log_product from events where value >= 0 group by event_type")
+def likelihood_log_product(spark, sf_dir):
+    """The product over all events, as its logarithm: the product itself leaves the range of doubles. ``likelihood_product`` is a sample of it."""
+    e = table(spark, sf_dir, "events", ["event_type", "value"], F.col("value") >= 0)
+    return e.groupBy("event_type").agg(F.round(relational.log_product(1 + F.col("value") / 1000), 4).alias("log_product"))
+
+
 @query("select c_nationkey, c_custkey, rank from (select c_nationkey, c_custkey, row_number() over (partition by c_nationkey order by c_acctbal desc, c_custkey)::int as rank from (select * from customer union all select s_suppkey, s_name, s_nationkey, s_acctbal, null from supplier)) where rank <= 3")
 def topk_union(spark, sf_dir):
     c = table(spark, sf_dir, "customer", ["c_nationkey", "c_custkey", "c_acctbal"])
