@@ -5,7 +5,9 @@ page headers and footers, and what class, id or role name as advert, sidebar, no
 other node gets its characters per tag, adjusted by the share of link characters and link tags in it and in the page's
 body; the sum over a node's children is its density sum. The node with the largest sum is the main node; the least density
 on its path up to the body is the threshold, and below every node that reaches the threshold the node with the largest sum
-counts as content. Their text comes out as blocks in page order.
+counts as content. Density alone decides this on every page; where content lies in an ``article`` or ``main`` element, the
+nearest one comes whole, so that its headings and short paragraphs aren't lost, and several such elements may come. The
+text comes out as blocks in page order.
 
 Null or empty html, and pages without text, give the empty string. Unclosed, crossed and cut tags are read as far as they
 go; a stray ``<`` is text. Repeated rows give repeated results; nothing is cut off at any length.
@@ -191,11 +193,7 @@ def content(root: Node) -> list[Node]:
     """The nodes that hold the article, in page order; none is inside another."""
     nodes = measure(root)
     parent = {id(k): n for n in nodes for k in n.kids if isinstance(k, Node)}
-    marked = [n for n in nodes if n.tag in ("article", "main") and n.chars]
-    if marked:  # the page says itself where its articles are
-        best = max(marked, key=lambda n: n.total)
-    else:
-        best = max((n for n in nodes if n.chars), key=lambda n: n.total, default=root)
+    best = max((n for n in nodes if n.chars), key=lambda n: (n.total, n.tag in ("article", "main")), default=root)
     if best.total == 0:
         best = root
     path, n = [best], best
@@ -206,7 +204,11 @@ def content(root: Node) -> list[Node]:
     top: dict[int, Node] = {}  # of every subtree, the node with the largest sum
     for n in reversed(nodes):
         top[id(n)] = max([n, *(top[id(k)] for k in n.kids if isinstance(k, Node))], key=lambda x: x.total)
-    chosen = {id(best)} if marked else {id(top[id(n)]) for n in nodes if n.density >= threshold and n.chars and n.tag in BLOCK} | {id(best)}
+    chosen = {id(top[id(n)]) for n in nodes if n.density >= threshold and n.chars and n.tag in BLOCK} | {id(best)}
+    holder: dict[int, Node | None] = {}  # the nearest article or main at or around a node
+    for n in nodes:
+        holder[id(n)] = n if n.tag in ("article", "main") else holder[id(parent[id(n)])] if id(n) in parent else None
+    chosen |= {id(holder[c]) for c in chosen if holder[c]}
     out, stack = [], [root]
     while stack:
         n = stack.pop()

@@ -123,6 +123,16 @@ def test_main_text():
     assert html_text.main_text("a < b") == "a < b"
 
 
+def test_main_text_takes_every_part_of_an_article():
+    one, two, three = ("A long enough paragraph of running text about " + x + " and what came of it in the end." for x in ("rivers", "bridges", "markets"))
+    parts = f"<body><article><h2>One</h2><p>{one}</p></article><article><h2>Two</h2><p>{two}</p></article>"
+    assert html_text.main_text(parts) == f"One\n{one}\nTwo\n{two}"
+    around = f"<body><main><p>{one}</p><article><p>{two}</p></article><p>{three}</p></main>"
+    assert html_text.main_text(around) == f"{one}\n{two}\n{three}"
+    outside = f"<body><div><p>{one}</p><p>{two}</p></div><article><p>{three}</p></article>"
+    assert html_text.main_text(outside) == f"{one}\n{two}\n{three}"
+
+
 def test_extract_keeps_rows(spark):
     pages = spark.createDataFrame([(1, "u", "<p>a</p>", "z"), (2, None, None, "z"), (2, None, None, "z")], "page_id long, url string, html string, text string")
     assert sorted((r.page_id, r.text) for r in html_text.extract(pages).collect()) == [(1, "a"), (2, ""), (2, "")]
