@@ -113,6 +113,37 @@ def test_decontamination(spark):
     assert decontaminate.passages(empty(spark), bench).count() == 0 and decontaminate.passages(docs, bench.limit(0)).count() == 0
 
 
+def test_decontamination_finds_all_that_an_alignment_finds():
+    rng = np.random.default_rng(3)
+    items = [[f"w{x}" for x in rng.integers(0, 90, n)] for n in (1, 2, 3, 4, 5, 9, 16, 30, 30, 41)]
+    common = [f"t{x}" for x in range(24)]  # one template under many items, and one item many times
+    items += [[*common[:12], f"u{k}", *common[12:]] for k in range(12)] + [items[7]] * 9
+    seeds = decontaminate.Seeds(list(enumerate(" ".join(i) for i in items)))
+    texts = []
+    for i in items:
+        for every in (2, 3, 4, 5):
+            for kind in ("replace", "insert", "drop"):
+                w = [y for k, x in enumerate(i) for y in ([x] if (k + 1) % every else {"replace": ["zz"], "insert": [x, "zz"], "drop": []}[kind])]
+                texts.append([*rng.choice(["aa", "bb", "w3", "w5"], 70), *w, *rng.choice(["aa", "w7", "t4"], 70)])
+    texts.append([*items[7], "zz", *items[7]])
+    caught = 0
+    for t in texts:
+        ids = np.array([seeds.vocabulary.get(w, 0) for w in t])
+        found = seeds.scan(" ".join(t))
+        best = {i: max(r[1] for r in found if r[0] == i) for i in {r[0] for r in found}}
+        for same, goal in seeds.items:
+            like = decontaminate.align(goal, ids)[0] / (2 * len(goal))
+            for i in same:
+                assert best.get(i, 0) == (like if like >= 0.5 else 0)
+                caught += like >= 0.5
+    assert caught > 500
+    assert sum(r[0] == 7 for r in seeds.scan(" ".join(texts[-1]))) == 2
+    thirty = items[7]
+    for every, like in ((4, 0.65), (5, 0.72)):
+        edited = " ".join("zz" if k % every == every - 1 else w for k, w in enumerate(thirty))
+        assert {i: round(x, 2) for i, x, _, _ in seeds.scan(edited)}[7] == like
+
+
 def test_main_text():
     page = '<html><head><title>t</title></head><body><nav><a href=x>menu</a></nav><div class="cookie-notice">We use cookies</div><article><h1>Head</h1><p>One &amp; two<br><b>three</b><p>four\n  five</p></article><div class=sidebar>side</div><footer>foot'
     assert html_text.main_text(page) == "Head\nOne & two three\nfour five"
