@@ -100,6 +100,17 @@ def test_near_duplicates_keep_one_of_each_group(spark):
     assert near_dups.keep_first(empty(spark)).count() == 0
 
 
+def test_near_duplicates_lose_no_pair_at_the_threshold(spark):
+    rows, want = [], []
+    for g in range(400):  # 4 of 5, 12 of 15, 24 of 30 and 48 of 60 shingles shared: a similarity of 0.8 exactly
+        n, more = ((4, 1), (12, 3), (24, 6), (48, 12))[g % 4]
+        w = [f"g{g}x{k}" for k in range(n + more + 4)]
+        rows += [(2 * g, " ".join(w[: n + 4])), (2 * g + 1, " ".join(w))]
+        want.append(2 * g)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r.doc_id for r in near_dups.keep_first(df).collect()) == want
+
+
 def test_decontamination(spark):
     item = "seven green foxes quietly measured the copper bridge before the winter market opened again for strangers"
     edited = item.replace("copper", "silver").replace("winter", "summer")
