@@ -24,6 +24,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 #: small settings whose exhaustive checks stay cheap
 P = RewriteParams(m=5, k=5)
+#: the library's defaults, m = k = 10 and 300 matches: what has no SQL, and the *_full queries
+FULL = RewriteParams()
 
 
 def query(sql: str | None = None):
@@ -273,6 +275,8 @@ add("topk_conn_geo_eta0", _rewrites(p=P.but(eta=0.0)), O.sql(O.rewrites("connect
 add("topk_conn_geo_beta1", _rewrites(p=P.but(beta=1.0)), O.sql(O.rewrites("connected", beta=1.0), _RW))
 add("topk_conn_retail", _rewrites(p=P.but(m=3), graph="retail", count=20), O.sql(O.rewrites("connected", "retail", m=3, count=20), _RW))
 add("optimal_conn_geo", _rewrites(p=P.but(k=1)), O.sql(O.rewrites("connected", k=1), _RW))
+for _n, _o in (("topk_conn_geo", {}), ("topk_text_geo", {"mode": "text"}), ("topk_plain_geo", {"mode": "connected_plain"}), ("topk_conn_geo_rand", {"variant": "rand"}), ("topk_conn_geo_rule", {"variant": "rule"}), ("topk_conn_retail", {"graph": "retail"})):
+    add(f"{_n}_full", _rewrites(p=FULL, **_o))
 for _n, _o in (("holistic_geo", {"order": "bottom_up"}), ("holistic_incremental_geo", {"order": "incremental"}), ("holistic_early_geo", {"order": "incremental", "early_return": True})):
     add(_n, lambda spark, sf_dir, o=_o: _rounded(holistic.top_k(workloads.clean(spark, sf_dir), geo(spark, sf_dir, model="text")[1], P, **o)), O.sql(O.holistic(), "select query_id, rank, rewrite, round(score, 6) as score from hw"))
 add("raw_geo", lambda spark, sf_dir: R.identity(workloads.clean(spark, sf_dir)).select("query_id", "rewrite"), O.sql([O.clean()], "select query_id, replace(text, ' ', '/') as rewrite from clean_q"))
@@ -337,14 +341,14 @@ def pipeline_connected(spark, sf_dir):
 
 for _n in ("raw", "text", "holistic"):
     for _e in ("path_join", "expand"):
-        add(f"pipeline_{_n}_{_e}", lambda spark, sf_dir, n=_n, e=_e: search.pipeline(workloads.clean(spark, sf_dir, count=20), geo(spark, sf_dir, model="text")[1], G.of(spark, sf_dir, "geo"), P.but(match_limit=50), rewriter=n, engine=e).select("query_id", "rank", F.array_join("elements", ",").alias("elements"), F.round("score", 6).alias("score")))
+        add(f"pipeline_{_n}_{_e}", lambda spark, sf_dir, n=_n, e=_e: search.pipeline(workloads.clean(spark, sf_dir), geo(spark, sf_dir, FULL, model="text")[1], G.of(spark, sf_dir, "geo"), FULL, rewriter=n, engine=e).select("query_id", "rank", F.array_join("elements", ",").alias("elements"), F.round("score", 6).alias("score")))
 
 
 @query()
 def valid_rewrites(spark, sf_dir):
     """All connected rewrites that have an answer."""
-    g, ix = geo(spark, sf_dir)
-    found = R.top_k(workloads.clean(spark, sf_dir, count=20), ix, P)
+    g, ix = geo(spark, sf_dir, FULL)
+    found = R.top_k(workloads.clean(spark, sf_dir), ix, FULL)
     return _rounded(search.is_valid(materialise(found), ix.occurrences, G.reach(g, 3, strategy="resource", values_only=True)))
 
 
@@ -415,14 +419,14 @@ def judgments_geo(spark, sf_dir):
 
 
 def _quality(spark, sf_dir, what):
-    g, ix = geo(spark, sf_dir)
+    g, ix = geo(spark, sf_dir, FULL)
     reach = materialise(G.reach(g, 3, strategy="resource", values_only=True))
-    queries = workloads.clean(spark, sf_dir, count=20)
+    queries = workloads.clean(spark, sf_dir)
     judged = materialise(workloads.judgments(queries, ix, reach))
     rows = []
     for v in ("clean", "rand", "rule"):
         for n in ("connected", "raw"):
-            found = materialise(search.pipeline(workloads.variant(queries, v), ix, g, P, rewriter=n, reach=reach))
+            found = materialise(search.pipeline(workloads.variant(queries, v), ix, g, FULL, rewriter=n, reach=reach))
             for k in (1, 5, 10):
                 one = metrics.mean_precision(found, judged, queries, k) if what == "precision" else metrics.mean_recall(found, judged, k)
                 rows.append(one.select(F.lit(v).alias("queries"), F.lit(n).alias("rewriter"), "k", F.round(what, 6).alias(what)))
@@ -500,9 +504,9 @@ for _v in ("clean", "rand"):
 @query()
 def states_per_step(spark, sf_dir):
     """Partial rewrites generated and kept by each rewriter; pruning shows in the last column."""
-    _, ix = geo(spark, sf_dir)
-    q = workloads.clean(spark, sf_dir, count=20)
-    return relational.union_all([cost.states(q, ix, P, n).withColumn("rewriter", F.lit(n)) for n in ("connected", "text", "holistic")])
+    _, ix = geo(spark, sf_dir, FULL)
+    q = workloads.clean(spark, sf_dir)
+    return relational.union_all([cost.states(q, ix, FULL, n).withColumn("rewriter", F.lit(n)) for n in ("connected", "text", "holistic")])
 
 
 @query()

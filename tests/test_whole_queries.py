@@ -3,6 +3,7 @@ import math
 import pytest
 
 from graphkw import queries as Q
+from graphkw.params import RewriteParams
 
 
 def test_log_product_takes_every_event(spark, tmp_path):
@@ -11,3 +12,8 @@ def test_log_product_takes_every_event(spark, tmp_path):
     got = {r.event_type: r.log_product for r in Q.QUERIES["likelihood_log_product"](spark, str(tmp_path)).collect()}
     for kind in ("view", "buy"):
         assert got[kind] == pytest.approx(sum(math.log(1 + v / 1000) for _, k, v in rows if k == kind and v is not None and v >= 0), abs=1e-3)
+
+
+def test_full_settings_are_the_defaults():
+    assert Q.FULL == RewriteParams() and (Q.FULL.m, Q.FULL.k, Q.FULL.match_limit) == (10, 10, 300)
+    assert {f"topk_{x}_full" for x in ("conn_geo", "text_geo", "plain_geo", "conn_geo_rand", "conn_geo_rule", "conn_retail")} <= set(Q.QUERIES)
