@@ -9,17 +9,20 @@ from __future__ import annotations
 
 import math
 from collections import defaultdict
+from dataclasses import replace
+from functools import reduce
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from graphkw.functions.text import extend_pattern, open_segment, previous_segments, segment, segments_of
 from graphkw.operators.candidates import generate, query_tokens
+from graphkw.operators.rewards import Reward, combined, of_mode
 from graphkw.params import RewriteParams
 from graphkw.plans.index import Index, context
-from graphkw.session import materialise
+from graphkw.session import discard, materialise
 
 MODES = ("connected", "connected_plain", "text")
 _BEAM = ["query_id", "n", "pos", "pattern", "open_len", "rewrite", "log_pq", "log_ps", "log_r", "score"]
@@ -33,13 +36,7 @@ def start(cands: DataFrame, index: Index) -> DataFrame:
     return first.select("query_id", "n", F.lit(1).alias("pos"), F.col("token").alias("pattern"), F.lit(1).alias("open_len"), F.col("token").alias("rewrite"), F.col("log_p").alias("log_pq"), ps.alias("log_ps"), F.lit(0.0).alias("log_r"), (F.col("log_p") + ps).alias("score"))
 
 
-def length_reward(open_len, p: RewriteParams):
-    """Log of the reward for an open segment of this length after an action."""
-    counted = F.least(open_len, F.lit(p.N + 1)) if p.reward_len == "capped" else open_len
-    return F.lit(p.beta) * counted
-
-
-def extend(beam: DataFrame, cands: DataFrame, pos: int, index: Index, p: RewriteParams, mode: str) -> DataFrame:
+def extend(beam: DataFrame, cands: DataFrame, pos: int, index: Index, p: RewriteParams, mode: str, rewards: tuple[Reward, ...] | None = None) -> DataFrame:
     """All extensions of the partial rewrites by candidates of keyword ``pos`` and both actions that have probability."""
     c = cands.where(F.col("pos") == pos).select("query_id", "token", "cnt", "log_p")
     wide = beam.where(F.col("n") >= pos).join(c, "query_id")
@@ -62,7 +59,7 @@ def extend(beam: DataFrame, cands: DataFrame, pos: int, index: Index, p: Rewrite
     both = F.array(F.struct(F.lit("+").alias("action"), F.col("join_cnt").alias("c")), F.struct(F.lit("/").alias("action"), F.col("cut_cnt").alias("c")))
     steps = wide.withColumn("step", F.explode(both)).where("step.c > 0")
     open_len = F.when(F.col("step.action") == "+", F.col("open_len") + 1).otherwise(F.lit(1))
-    reward = F.lit(0.0) if mode == "connected_plain" else length_reward(open_len, p)
+    reward = combined(of_mode(mode) if rewards is None else rewards, open_len, F.col("step.action"), p)
     out = steps.select(
         "query_id", "n", F.lit(pos).alias("pos"),
         extend_pattern(F.col("pattern"), F.col("step.action"), F.col("token"), p.N).alias("pattern"),
@@ -85,28 +82,79 @@ def candidates_of(queries: DataFrame, index: Index, p: RewriteParams, blocking:
     return materialise(generate(query_tokens(queries), index.vocabulary, index.lexicon, p, blocking=blocking))
 
 
-def top_k(queries: DataFrame, index: Index, p: RewriteParams = RewriteParams(), *, mode: str = "connected", executor: str = "relational", cands: DataFrame | None = None, counter: list | None = None) -> DataFrame:
+def contexts(cands: DataFrame, p: RewriteParams) -> DataFrame:
+    """(query_id, ctx, token): every context that a query's candidates can make, with each candidate that may come next.
+
+    At most m^(N+1) 2^(N-1) for each keyword: a context is made of the last N keywords' candidates and the actions between them.
+    """
+    one = cands.select("query_id", "pos", "token")
+    now, kept = one.withColumnRenamed("token", "pattern"), []
+    for k in range(1, p.N + 1):
+        if k > 1:
+            following = one.select("query_id", (F.col("pos") - 1).alias("pos"), "token")
+            wide = now.join(following, ["query_id", "pos"]).withColumn("action", F.explode(F.array(F.lit("+"), F.lit("/"))))
+            now = wide.select("query_id", (F.col("pos") + 1).alias("pos"), F.concat("pattern", "action", "token").alias("pattern"))
+        kept.append(now if k == p.N else now.where(F.col("pos") == k))
+    ends = reduce(DataFrame.unionByName, kept)
+    ctx = context(previous_segments(F.col("pattern")), open_segment(F.col("pattern")))
+    following = one.select("query_id", (F.col("pos") - 1).alias("pos"), "token")
+    return ends.select("query_id", "pos", ctx.alias("ctx")).distinct().join(following, ["query_id", "pos"]).select("query_id", "ctx", "token").distinct()
+
+
+def needed(cands: DataFrame, index: Index, p: RewriteParams, mode: str) -> DataFrame:
+    """(query_id, ctx, token, join_cnt, cut_cnt, total): the counts that a batch of queries can ask for, as a written table.
+
+    The large index is read once, against the small table of what may be asked. In text mode ctx is a segment and join_cnt its count.
+    """
+    asked = materialise(contexts(cands, p))
+    if mode == "text":
+        seg = segment(F.concat(F.split(F.regexp_extract("ctx", ">(.*)$", 1), " "), F.array("token")))
+        named = asked.select("query_id", seg.alias("seg")).distinct()
+        found = index.segments.join(named, "seg").select("query_id", F.col("seg").alias("ctx"), F.lit("").alias("token"), F.col("cnt").alias("join_cnt"), F.lit(0).cast("long").alias("cut_cnt"), F.lit(0).cast("long").alias("total"))
+    else:
+        found = index.transitions.join(asked, ["ctx", "token"]).join(index.totals, "ctx").select("query_id", "ctx", "token", "join_cnt", "cut_cnt", "total")
+    out = materialise(found)
+    discard(asked)
+    return out
+
+
+def sliced(index: Index, counts: DataFrame, mode: str) -> Index:
+    """The index with only the ``needed`` counts."""
+    if mode == "text":
+        return replace(index, segments=counts.select(F.col("ctx").alias("seg"), F.col("join_cnt").alias("cnt")).distinct())
+    return replace(index, transitions=counts.select("ctx", "token", "join_cnt", "cut_cnt").distinct(), totals=counts.select("ctx", "total").distinct())
+
+
+def top_k(queries: DataFrame, index: Index, p: RewriteParams = RewriteParams(), *, mode: str = "connected", executor: str = "relational", cands: DataFrame | None = None, counter: list | None = None, rewards: tuple[Reward, ...] | None = None) -> DataFrame:
     """(query_id, rank, rewrite, segments, log_pq, log_ps, log_r, score): the k best rewrites of each query.
 
-    ``mode``: connected, connected_plain (no rewards) or text. ``executor='grouped'`` runs the steps of each query in one
-    task instead, on the slice of the index that the batch needs. ``counter`` gets (position, extensions, kept) per step.
-    Queries with a keyword without candidates, or whose extensions all vanish, have no rows.
+    ``mode``: connected, connected_plain (no rewards) or text; ``rewards`` replaces the mode's rewards. Both executors first take
+    from the index what the batch can ask for; ``executor='grouped'`` then runs the steps of each query in one task.
+    ``counter`` gets (position, extensions, kept) per step. Queries with a keyword without candidates, or whose extensions all
+    vanish, have no rows.
     """
     if mode not in MODES:
         raise ValueError(mode)
+    rewards = of_mode(mode) if rewards is None else rewards
     if cands is None:
         cands = candidates_of(queries, index, p)
+    counts = needed(cands, index, p, mode)
+    keyed = p.state_key == "open" and any(r.needs_length(p) for r in rewards)
     if executor == "grouped":
-        return _grouped(cands, index, p, mode)
+        return _grouped(cands, counts, index, p, mode, rewards, keyed)
+    index = sliced(index, counts, mode)
     longest = cands.agg(F.max("n")).first()[0] or 0
-    keys = ["query_id", "pattern"] + (["open_len"] if p.state_key == "open" and p.reward_len == "full" and mode != "connected_plain" else [])
+    keys = ["query_id", "pattern"] + (["open_len"] if keyed else [])
     beam = best(start(cands, index), keys, p.k).select(*_BEAM)
     done = beam.where("n = 1")
     for pos in range(2, longest + 1):
-        wide = extend(beam, cands, pos, index, p, mode)
+        wide, seen = extend(beam, cands, pos, index, p, mode, rewards), None
+        if counter is not None:
+            seen = Observation()
+            wide = wide.observe(seen, F.count(F.lit(1)).alias("n"))
         beam = materialise(best(wide, keys, p.k).select(*_BEAM))
         if counter is not None:
-            counter.append((pos, wide.count(), beam.count()))
+            counter.append((pos, seen.get["n"], beam.count()))
         done = done.unionByName(beam.where(F.col("n") == pos))
     return finish(done, p.k)
 
@@ -115,7 +163,7 @@ def finish(done: DataFrame, k: int) -> DataFrame:
     return best(done, ["query_id"], k).select("query_id", "rank", "rewrite", segments_of(F.col("rewrite")).alias("segments"), "log_pq", "log_ps", "log_r", "score")
 
 
-def exhaustive(queries: DataFrame, index: Index, p: RewriteParams = RewriteParams(), *, mode: str = "connected", limit: int = 2_000_000, cands: DataFrame | None = None) -> DataFrame:
+def exhaustive(queries: DataFrame, index: Index, p: RewriteParams = RewriteParams(), *, mode: str = "connected", limit: int = 2_000_000, cands: DataFrame | None = None, rewards: tuple[Reward, ...] | None = None) -> DataFrame:
     """As ``top_k``, over all rewrites and without any pruning but that of zero probability; refuses more than ``limit`` of them."""
     if cands is None:
         cands = candidates_of(queries, index, p)
@@ -127,7 +175,7 @@ def exhaustive(queries: DataFrame, index: Index, p: RewriteParams = RewriteParam
     beam = start(cands, index)
     done = beam.where("n = 1")
     for pos in range(2, longest + 1):
-        beam = materialise(extend(beam, cands, pos, index, p, mode).select(*_BEAM))
+        beam = materialise(extend(beam, cands, pos, index, p, mode, rewards).select(*_BEAM))
         done = done.unionByName(beam.where(F.col("n") == pos))
     return finish(done, p.k)
 
@@ -150,20 +198,9 @@ def with_fallback(rewrites: DataFrame, queries: DataFrame) -> DataFrame:
     return rewrites.unionByName(rest)
 
 
-def _grouped(cands: DataFrame, index: Index, p: RewriteParams, mode: str) -> DataFrame:
-    """The loop inside one task a query: candidates are cogrouped with the counts that their tokens may need."""
+def _grouped(cands: DataFrame, counts: DataFrame, index: Index, p: RewriteParams, mode: str, rewards: tuple[Reward, ...], keyed: bool) -> DataFrame:
+    """The loop inside one task a query: candidates are cogrouped with the counts that the query may need."""
     total = index.vocabulary.agg(F.sum("cnt")).first()[0] or 0
-    words = cands.select("query_id", "token").distinct()
-    if mode == "text":
-        named = index.segments.where("seg_len >= 2").select("seg", "cnt", F.explode(F.array_distinct(F.split("seg", " "))).alias("token"), F.size(F.array_distinct(F.split("seg", " "))).alias("need"))
-        hits = named.join(words, "token").groupBy("query_id", "seg", "cnt", "need").agg(F.count(F.lit(1)).alias("got")).where("got = need")
-        counts = hits.select("query_id", F.col("seg").alias("ctx"), F.lit("").alias("token"), F.col("cnt").alias("join_cnt"), F.lit(0).cast("long").alias("cut_cnt"), F.lit(0).cast("long").alias("total"))
-    else:
-        near = index.transitions.join(words, "token")
-        inner = F.filter(F.split("ctx", "[>| ]"), lambda w: w != "")
-        needs = near.select("query_id", "ctx", F.explode(F.array_distinct(inner)).alias("w"), F.size(F.array_distinct(inner)).alias("need")).distinct()
-        held = needs.join(words.withColumnRenamed("token", "w"), ["query_id", "w"]).groupBy("query_id", "ctx", "need").agg(F.count(F.lit(1)).alias("got")).where("got = need").select("query_id", "ctx")
-        counts = near.join(held, ["query_id", "ctx"]).join(index.totals, "ctx").select("query_id", "ctx", "token", "join_cnt", "cut_cnt", "total")
 
     def seg(ws):
         return " ".join(sorted(ws))
@@ -197,10 +234,9 @@ def _grouped(cands: DataFrame, index: Index, p: RewriteParams, mode: str) -> Dat
                                 longer = pattern + action + x.token
                                 if longer.count("+") + longer.count("/") + 1 > p.N:
                                     longer = longer[min(i for i in (longer.find("+"), longer.find("/")) if i >= 0) + 1 :]
-                                counted = min(new_len, p.N + 1) if p.reward_len == "capped" else new_len
-                                reward = 0.0 if mode == "connected_plain" else p.beta * counted
+                                reward = sum(w.value(new_len, action, p) for w in rewards)
                                 row = (longer, new_len, text + action + x.token, pq + x.log_p, ps + math.log(count / (whole or all_)), r + reward)
-                                key = (longer, new_len) if p.state_key == "open" and p.reward_len == "full" and mode != "connected_plain" else longer
+                                key = (longer, new_len) if keyed else longer
                                 states[key].append(row)
                 order = lambda b: (-round(b[3] + b[4] + b[5], 9), b[2])
                 beam = [b for rows_ in states.values() for b in sorted(rows_, key=order)[: p.k]]
