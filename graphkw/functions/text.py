@@ -6,6 +6,8 @@ count, repeats do). A pattern is written with ``+`` before a joined and ``/`` be
 
 from __future__ import annotations
 
+from itertools import combinations
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -22,24 +24,21 @@ def segment(words: Column) -> Column:
 
 
 def windows(words: Column, longest: int, shape: str = "tight") -> Column:
-    """All segments of 1 to ``longest`` tokens: of neighbouring tokens (tight), or picked within ``longest`` neighbours (wide)."""
+    """All segments of 1 to ``longest`` tokens: of neighbouring tokens (tight), or of any tokens within ``longest`` neighbours (wide).
+
+    Each choice of places counts once.
+    """
     n = F.size(words)
 
-    def tight(k: int) -> Column:
-        count = F.greatest(n - F.lit(k - 1), F.lit(0))
-        places = F.when(count > 0, F.sequence(F.lit(1), F.greatest(count, F.lit(1)))).otherwise(F.array().cast("array<int>"))
-        return F.transform(places, lambda i: segment(F.slice(words, i, k)))
-
-    def apart(gap: int):
-        return lambda i: segment(F.array(F.get(words, i - 1), F.get(words, i - 1 + gap)))
-
-    parts = [tight(k) for k in range(1, longest + 1)]
-    if shape == "wide" and longest >= 3:  # pairs with something between them are the only shapes that tight windows lack for N = 2
-        for gap in range(2, longest):
-            count = F.greatest(n - F.lit(gap), F.lit(0))
-            places = F.when(count > 0, F.sequence(F.lit(1), F.greatest(count, F.lit(1)))).otherwise(F.array().cast("array<int>"))
-            parts.append(F.transform(places, apart(gap)))
-    return F.flatten(F.array(*parts))
+    def at(offsets: tuple[int, ...]) -> Column:
+        count = F.greatest(n - F.lit(offsets[-1]), F.lit(0))
+        places = F.when(count > 0, F.sequence(F.lit(0), F.greatest(count, F.lit(1)) - 1)).otherwise(F.array().cast("array<int>"))
+        return F.transform(places, lambda i: segment(F.array(*[F.get(words, i + o) for o in offsets])))
+
+    choices = [(0, *more) for k in range(longest) for more in combinations(range(1, longest), k)]
+    if shape == "tight":
+        choices = [tuple(range(k)) for k in range(1, longest + 1)]
+    return F.flatten(F.array(*[at(c) for c in choices]))
 
 
 def tokenize(df: DataFrame, key: str, column: str, *, lower: bool = True) -> DataFrame:

@@ -129,16 +129,16 @@ def _reach_through_resources(graph: Graph, d: int, values_only: bool) -> DataFra
 def witness(occurrences: DataFrame, edges: DataFrame, d: int) -> DataFrame:
     """(node_id, seg, sources): for each node and segment up to two different nodes within ``d`` edges that hold the segment.
 
-    Two are enough to tell whether a node other than a given one holds it. The pairs of nodes themselves are never built:
-    each round pushes at most two sources for a node and segment along the edges.
+    Two are enough to tell whether a node other than a given one holds it, and the smallest and the largest are two wherever
+    there are several. The pairs of nodes themselves are never built: each round pushes a minimum and a maximum for a node and
+    segment along the edges, which are combined before the shuffle, so a hub gathers nothing.
     """
-    two = lambda c: F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list(c)))), 1, 2)
-    now = occurrences.select("node_id", "seg").distinct().withColumn("sources", F.array("node_id"))
+    now = occurrences.select("node_id", "seg").distinct().select("node_id", "seg", F.col("node_id").alias("low"), F.col("node_id").alias("high"))
     step = undirected(edges)
     for _ in range(d):
-        moved = now.join(step, now["node_id"] == step["a"]).select(F.col("b").alias("node_id"), "seg", "sources")
-        now = materialise(now.unionByName(moved).groupBy("node_id", "seg").agg(two("sources").alias("sources")))
-    return now
+        moved = now.join(step, now["node_id"] == step["a"]).select(F.col("b").alias("node_id"), "seg", "low", "high")
+        now = materialise(now.unionByName(moved).groupBy("node_id", "seg").agg(F.min("low").alias("low"), F.max("high").alias("high")))
+    return now.select("node_id", "seg", F.array_distinct(F.array("low", "high")).alias("sources"))
 
 
 def linked_by_witness(occurrences: DataFrame, edges: DataFrame, d: int) -> DataFrame:

@@ -46,6 +46,11 @@ def token_index(rows: DataFrame, lexicon: DataFrame) -> DataFrame:
     return vocabulary(rows).join(near, "token", "left")
 
 
+def hub_tokens(vocab: DataFrame, top: int) -> DataFrame:
+    """The most frequent tokens."""
+    return vocab.orderBy(F.desc("cnt"), "token").limit(top)
+
+
 def occurrences(nodes: DataFrame, n: int, *, window: str = "tight") -> DataFrame:
     """(node_id, seg, seg_len, n): how often each segment of 1 to ``n + 1`` tokens stands in a label."""
     found = nodes.where("label is not null").select("node_id", F.explode(windows(tokens(F.col("label")), n + 1, window)).alias("seg"))
@@ -57,12 +62,10 @@ def segment_counts(occ: DataFrame) -> DataFrame:
 
 
 def connected(left: DataFrame, right: DataFrame, occ: DataFrame, reach: DataFrame) -> DataFrame:
-    """Pairs (s1, s2) of two tables of segments that different nodes within reach hold: a semi-join, never a list of node pairs."""
-    pairs = left.select(F.col("seg").alias("s1")).crossJoin(right.select(F.col("seg").alias("s2")))
-    a = occ.select(F.col("node_id").alias("a"), F.col("seg").alias("s1"))
-    b = occ.select(F.col("node_id").alias("b"), F.col("seg").alias("s2"))
-    held = a.join(left.select(F.col("seg").alias("s1")), "s1", "left_semi").join(reach.select("a", "b"), "a").join(b.join(right.select(F.col("seg").alias("s2")), "s2", "left_semi"), "b")
-    return pairs.join(held.select("s1", "s2"), ["s1", "s2"], "left_semi")
+    """Pairs (s1, s2) of two tables of segments that different nodes within reach hold; segments that no node holds are cut before the join."""
+    a = occ.select(F.col("node_id").alias("a"), F.col("seg").alias("s1")).join(left.select(F.col("seg").alias("s1")), "s1", "left_semi")
+    b = occ.select(F.col("node_id").alias("b"), F.col("seg").alias("s2")).join(right.select(F.col("seg").alias("s2")), "s2", "left_semi")
+    return a.join(reach.select("a", "b"), "a").join(b, "b").select("s1", "s2").distinct()
 
 
 def linked(occ: DataFrame, reach: DataFrame, longest: int) -> DataFrame:
@@ -164,10 +167,20 @@ def build(graph: G.Graph, p: RewriteParams = RewriteParams(), *, lex: DataFrame
     return Index(vocab, segments, occ, trans, totals, lex if lex is not None else lexicon(spark))
 
 
-def invalid_pairs(segments: DataFrame, conns: DataFrame) -> DataFrame:
-    """Pairs of single tokens that occur but are never linked."""
+def unlinked(segments: DataFrame, conns: DataFrame) -> DataFrame:
+    """(prev, tokens): for each token, how many tokens (itself too) occur but are never linked with it. The pairs aren't listed."""
+    one = segments.where("seg_len = 1").select("seg")
+    every = one.agg(F.count(F.lit(1)).alias("every"))
+    single = conns.where((~F.col("prev").contains("|")) & (F.col("prev_len") == 1) & (F.col("seg_len") == 1))
+    partners = single.groupBy("prev").agg(F.count_distinct("seg").alias("got"))
+    found = one.select(F.col("seg").alias("prev")).join(partners, "prev", "left").crossJoin(F.broadcast(every))  # one row
+    return found.select("prev", (F.col("every") - F.coalesce("got", F.lit(0))).alias("tokens"))
+
+
+def invalid_pairs(segments: DataFrame, conns: DataFrame, tokens: DataFrame) -> DataFrame:
+    """Pairs (prev, seg) of a token of ``tokens(seg)``, a short list such as a query's candidates, and any token never linked with it."""
     one = segments.where("seg_len = 1").select("seg")
-    pairs = one.select(F.col("seg").alias("prev")).crossJoin(one)
+    pairs = one.join(tokens.select("seg").distinct(), "seg", "left_semi").select(F.col("seg").alias("prev")).crossJoin(one)
     return pairs.join(conns.where(~F.col("prev").contains("|")).select("prev", "seg"), ["prev", "seg"], "left_anti")
 
 
