@@ -118,9 +118,7 @@ def overlap(a: DataFrame, b: DataFrame) -> DataFrame:
 def report(df: DataFrame, dims: list[str], value: str, how: str = "rollup") -> DataFrame:
     """Averages over a rollup, a cube, or each dimension alone (grouping sets)."""
     if how == "sets":
-        df.createOrReplaceTempView("gkw_report")
-        sets = ", ".join(f"({d})" for d in dims)
-        return df.sparkSession.sql(f"select {', '.join(dims)}, avg({value}) as {value} from gkw_report group by grouping sets ({sets})")
+        return df.groupingSets([[F.col(d)] for d in dims], *[F.col(d) for d in dims]).agg(F.avg(value).alias(value))
     grouped = df.rollup(*dims) if how == "rollup" else df.cube(*dims)
     return grouped.agg(F.avg(value).alias(value))
 

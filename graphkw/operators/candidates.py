@@ -9,7 +9,7 @@ from pyspark.sql.window import Window
 from graphkw.functions.text import tokens
 from graphkw.params import RewriteParams
 
-#: a vocabulary up to this many tokens may be broadcast for the unblocked comparison
+#: the largest vocabulary that the unblocked comparison broadcasts
 BROADCAST_TOKENS = 200_000
 
 
@@ -46,14 +46,15 @@ def grams(word: Column, q: int = 2) -> Column:
 def edit_pairs(words: DataFrame, vocab: DataFrame, p: RewriteParams, blocking: str) -> DataFrame:
     """(q, token, edit_dist) of all pairs within ``max_edit``; every blocking finds the same pairs.
 
-    ``none`` compares all pairs (the vocabulary is broadcast if it is small); ``deletions`` joins on common remains after
+    ``none`` compares all pairs, to check the others by: it broadcasts the vocabulary and refuses a large one; ``deletions`` joins on common remains after
     deletions; ``grams`` on common character pairs; ``lengths`` on lengths that differ by at most ``max_edit``.
     """
     e = p.max_edit
     v = vocab.select("token")
     if blocking == "none":
-        small = v.limit(BROADCAST_TOKENS + 1).count() <= BROADCAST_TOKENS
-        pairs = words.crossJoin(F.broadcast(v) if small else v)
+        if v.limit(BROADCAST_TOKENS + 1).count() > BROADCAST_TOKENS:
+            raise ValueError(f"more than {BROADCAST_TOKENS} tokens: compare them by a blocking")
+        pairs = words.crossJoin(F.broadcast(v))
     elif blocking == "deletions":
         left = words.select("q", F.explode(deletions(F.col("q"), e)).alias("rest"))
         right = v.select("token", F.explode(deletions(F.col("token"), e)).alias("rest"))
@@ -96,7 +97,5 @@ def log_likelihood(dist: Column, eta: float, group) -> Column:
 
 def lateral(qt: DataFrame, vocab: DataFrame, m: int) -> DataFrame:
     """(q, token, edit_dist): the m nearest tokens of each keyword by a lateral join."""
-    spark = qt.sparkSession
-    qt.select("q").distinct().createOrReplaceTempView("gkw_words")
-    vocab.select("token").createOrReplaceTempView("gkw_vocabulary")
-    return spark.sql(f"select q, token, edit_dist from gkw_words w, lateral (select token, levenshtein(w.q, token) as edit_dist from gkw_vocabulary order by edit_dist, token limit {int(m)})")
+    near = vocab.select("token").withColumn("edit_dist", F.levenshtein(F.col("w.q").outer(), F.col("token"))).orderBy("edit_dist", "token").limit(m)
+    return qt.select("q").distinct().alias("w").lateralJoin(near).select("q", "token", "edit_dist")

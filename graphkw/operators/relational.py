@@ -47,6 +47,22 @@ def asof(left: DataFrame, right: DataFrame, on: str, by: list[str], value: str,
     return both.withColumn(value, found).where("_side = 1").drop("_side", "_v")
 
 
+def asof_version(left: DataFrame, versions: DataFrame, on: str, value: str, bucket: float = 86_400.0) -> DataFrame:
+    """Each left row with the ``value`` of the last version at or before it, where there is no key to split by.
+
+    ``versions`` is short (the window over it is one task); each holds until the next one, at most to the last left row. Rows and
+    versions meet in buckets of time, so no task gets all rows.
+    """
+    at = lambda c: F.unix_micros(F.col(c).cast("timestamp")) / 1e6
+    end = left.agg(F.max(at(on)).alias("_end"))
+    held = versions.select(at(on).alias("_lo"), F.lead(at(on)).over(Window.orderBy(on)).alias("_next"), F.col(value))
+    held = held.crossJoin(F.broadcast(end)).select("_lo", F.least(F.coalesce("_next", F.col("_end") + 1), F.col("_end") + 1).alias("_hi"), value).where("_lo < _hi")  # one row is broadcast
+    cells = held.withColumn("_b", F.explode(F.sequence(F.floor(F.col("_lo") / bucket), F.floor(F.col("_hi") / bucket))))
+    rows = left.withColumn("_t", at(on)).withColumn("_b", F.floor(F.col("_t") / bucket))
+    hit = (rows["_b"] == cells["_b"]) & (rows["_t"] >= cells["_lo"]) & (rows["_t"] < cells["_hi"])
+    return rows.join(cells, hit, "left").select(*[rows[c] for c in left.columns], value)
+
+
 def interval_join(left: DataFrame, right: DataFrame, on: list[str], point: str, lo: str, hi: str, bucket: float) -> DataFrame:
     """Left rows with the right rows of the same key whose interval [lo, hi] holds ``point``; intervals are cut into buckets for an equi-join."""
     l = left.withColumn("_b", F.floor(F.col(point) / bucket))

@@ -57,10 +57,16 @@ def clicks(log: DataFrame, events: DataFrame, within: str = "10 minutes", late:
     return q.join(c, near).select("q.query_id", "q.session_id", F.col("q.ts").alias("asked"), "c.event_id", F.col("c.ts").alias("clicked"))
 
 
-def session_context(log: DataFrame, keep: int = 5) -> DataFrame:
-    """(session_id, ts, text, recent): each query with the last ``keep`` keywords of its session before it, by custom state."""
+def session_context(log: DataFrame, keep: int = 5, idle_ms: int = 3_600_000) -> DataFrame:
+    """(session_id, ts, text, recent): each query with the last ``keep`` keywords of its session before it, by custom state.
+
+    A session that gets nothing for ``idle_ms`` of processing time loses its state.
+    """
 
     def update(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
         recent = list(state.get[0]) if state.exists else []
         rows = pd.concat(list(frames)).sort_values(["ts", "query_id"])
         out = []
@@ -68,6 +74,7 @@ def session_context(log: DataFrame, keep: int = 5) -> DataFrame:
             out.append((key[0], r.ts, r.text, " ".join(recent)))
             recent = (recent + str(r.text or "").lower().split())[-keep:]
         state.update((recent,))
+        state.setTimeoutDuration(idle_ms)
         yield pd.DataFrame(out, columns=["session_id", "ts", "text", "recent"])
 
-    return log.groupBy("session_id").applyInPandasWithState(update, "session_id long, ts timestamp, text string, recent string", "recent array<string>", "append", GroupStateTimeout.NoTimeout)
+    return log.groupBy("session_id").applyInPandasWithState(update, "session_id long, ts timestamp, text string, recent string", "recent array<string>", "append", GroupStateTimeout.ProcessingTimeTimeout)
