@@ -39,7 +39,8 @@ ACTIVITY = (
 )
 CORPUS = (
     Part("source", ("source",), ("source",)),
-    Part("documents", ("doc_id",), ("head", "lang"), (("source", "source"),)),
+    Part("documents", ("doc_id",), ("lang",), (("source", "source"),)),
+    Part("line", ("doc_id", "line"), ("text",), (("doc_id", "documents"),)),
     Part("labels", ("doc_id",), ("verdict",), (("doc_id", "documents"),)),
 )
 WEB = (
@@ -66,14 +67,15 @@ def inferred(kind: str, df: DataFrame) -> Part:
     return Part(kind, tuple(keys[:1]), texts, tuple((k, k.split("_")[-1].removesuffix("key").removesuffix("id") or k) for k in keys[1:]))
 
 
-def resources(spark: SparkSession, sf_dir: str, kind: str, head_tokens: int = 32) -> DataFrame:
+def resources(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
     """The rows of a resource kind; those that no table holds are derived."""
     t = lambda name: table(spark, sf_dir, name)
     if kind == "events":
         return t("events").withColumn("k", F.get_json_object("props", "$.k"))
     if kind == "documents":
-        words = F.regexp_extract_all("text", F.lit(r"[\p{L}\p{N}]+"), F.lit(0))
-        return t("documents").withColumn("head", F.array_join(F.slice(words, 1, head_tokens), " ")).drop("text")
+        return t("documents").drop("text")
+    if kind == "line":  # whole texts, a resource for each line
+        return t("documents").where("text is not null").select("doc_id", F.posexplode(F.split("text", "\n")).alias("line", "text"))
     if kind == "source":
         return t("documents").select("source").where("source is not null").distinct()
     if kind == "labels":
