@@ -8,7 +8,7 @@ import time
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphkw.evaluation import metrics
+from graphkw.evaluation import metrics, workloads
 from graphkw.operators import holistic, search
 from graphkw.operators import rewrite as R
 from graphkw.params import RewriteParams
@@ -59,11 +59,12 @@ def speedup(slow: float, fast: float) -> float:
 
 def index_time(graph: G.Graph, p: RewriteParams) -> dict:
     """Seconds for the path joins and for the rest of the connectivity-aware index, and for the text-only and holistic ones."""
+    token, _ = timed(lambda: run(I.vocabulary(I.token_rows(graph.values()))))
     joins, pairs = timed(lambda: materialise(G.reach(graph, p.d, strategy="resource", values_only=True)))
     text, _ = timed(lambda: I.build(graph, p, model="text"))
     whole, index = timed(lambda: I.build(graph, p))
     heuristic, _ = timed(lambda: run(holistic.max_tfidf(index.occurrences)))
-    return {"path_joins": joins, "creation": max(whole - joins, 0.0), "text": text, "holistic": text + heuristic, "pairs": pairs.count()}
+    return {"token": token, "path_joins": joins, "creation": max(whole - joins, 0.0), "text": text, "holistic": text + heuristic, "pairs": pairs.count()}
 
 
 def index_size(spark: SparkSession, tables: dict[str, DataFrame]) -> DataFrame:
@@ -99,6 +100,64 @@ def timeouts(queries: DataFrame, index: I.Index, p: RewriteParams, budget: int)
     return cands.select("query_id").distinct().join(holistic.within_budget(cands, p, budget), "query_id", "left_anti")
 
 
+def unfinished(queries: DataFrame, index: I.Index, p: RewriteParams, budget: int) -> DataFrame:
+    """(query_id, keywords, holistic_done, connected_done): which queries both rewriters answer, the baseline under a budget of states."""
+    words = R.query_tokens(queries).groupBy("query_id").agg(F.count(F.lit(1)).alias("keywords"))
+    cands = R.candidates_of(queries, index, p)
+    done = holistic.top_k(queries, index, p.but(k=1), state_budget=budget, cands=cands).select("query_id", F.lit(True).alias("holistic_done"))
+    ours = R.top_k(queries, index, p.but(k=1), cands=cands).select("query_id", F.lit(True).alias("connected_done"))
+    both = words.join(done, "query_id", "left").join(ours, "query_id", "left")
+    return both.select("query_id", "keywords", F.coalesce("holistic_done", F.lit(False)).alias("holistic_done"), F.coalesce("connected_done", F.lit(False)).alias("connected_done"))
+
+
+def stored(spark: SparkSession, index: I.Index) -> I.Index:
+    """The index written and read back, as a rewriter finds it."""
+    path = shared_dir(spark)
+    I.save(index, path)
+    return I.load(spark, path, text_only=index.transitions is None)
+
+
+def rewriting_times(spark: SparkSession, sf_dir: str, graph: str, p: RewriteParams, names: tuple[str, ...], ks: tuple[int, ...], sets: tuple[str, ...]) -> DataFrame:
+    """(graph, queries, rewriter, k, ms): mean milliseconds a query on a stored index, candidates included; each set runs once unmeasured first."""
+    index = stored(spark, I.build(G.of(spark, sf_dir, graph), p))
+    rows = []
+    for v in sets:
+        q = materialise(workloads.variant(workloads.clean(spark, sf_dir, graph), v))
+        time_rewriting(q, index, p, list(names), [1])
+        rows += [(graph, v, r["rewriter"], r["k"], 1000 * r["seconds"]) for r in time_rewriting(q, index, p, list(names), list(ks))]
+    return spark.createDataFrame(rows, "graph string, queries string, rewriter string, k int, ms double")
+
+
+def index_table(spark: SparkSession, sf_dir: str, graphs: tuple[str, ...], p: RewriteParams) -> DataFrame:
+    """(graph, index, rows, bytes, seconds) of the four indexes; connected has the path joins apart."""
+    out = []
+    for name in graphs:
+        g = G.of(spark, sf_dir, name)
+        t = index_time(g, p)
+        ix = I.build(g, p)
+        weights = holistic.max_tfidf(ix.occurrences)
+        tables = {"token": I.token_index(I.token_rows(g.values()), ix.lexicon), "text": ix.segments, "connected": ix.transitions, "holistic": weights}
+        sizes = {r.table: r for r in index_size(spark, tables).collect()}  # four rows
+        seconds = {"token": t["token"], "text": t["text"], "connected": t["path_joins"] + t["creation"], "holistic": t["holistic"]}
+        out += [(name, n, sizes[n].rows, sizes[n].bytes, float(seconds[n]), float(t["path_joins"]) if n == "connected" else None) for n in tables]
+    return spark.createDataFrame(out, "graph string, `index` string, rows long, bytes long, seconds double, path_joins double")
+
+
+def search_times(spark: SparkSession, sf_dir: str, graph: str, p: RewriteParams, names: tuple[str, ...], engines: tuple[str, ...], sets: tuple[str, ...]) -> DataFrame:
+    """(queries, rewriter, engine, rewriting, search): seconds for a whole query set."""
+    g = G.of(spark, sf_dir, graph)
+    index = stored(spark, I.build(g, p))
+    reach = materialise(G.reach(g, p.d, strategy="resource", values_only=True))
+    rows = []
+    for v in sets:
+        q = materialise(workloads.variant(workloads.clean(spark, sf_dir, graph), v))
+        for n in names:
+            for e in engines:
+                t = time_pipeline(q, index, g, p, n, e, reach)
+                rows.append((v, n, e, t["rewriting"], t["search"]))
+    return spark.createDataFrame(rows, "queries string, rewriter string, engine string, rewriting double, search double")
+
+
 def latency_quantiles(times: DataFrame, column: str = "seconds") -> DataFrame:
     return times.agg(*[F.percentile(column, q).alias(f"p{int(q * 100)}") for q in (0.5, 0.9, 0.99)])
 

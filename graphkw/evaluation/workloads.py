@@ -34,15 +34,17 @@ def _joined(*labels):
     return text, target
 
 
-def _pick(df: DataFrame, order: list[str], first_id: int, count: int, text, target) -> DataFrame:
-    """``count`` rows spread evenly over the order, numbered from ``first_id``; the order's key is the table's own."""
-    n = df.count()
-    if not n:
-        return df.select(F.lit(0).cast("long").alias("query_id"), text.alias("text"), target.alias("target")).limit(0)
-    step = max(1, n // count)
-    numbered = df.withColumn("_r", F.row_number().over(Window.orderBy(*order)) - 1)
-    chosen = numbered.where((F.col("_r") % step == 0) & (F.col("_r") / step < count))
-    return chosen.select((F.lit(first_id) + F.floor(F.col("_r") / step)).cast("long").alias("query_id"), text.alias("text"), target.alias("target"))
+def _pick(df: DataFrame, key: str, first_id: int, count: int, text, target, stride: int = 1) -> DataFrame:
+    """Up to ``count`` rows at even distances of an integer key (whose values are ``stride`` apart), numbered from ``first_id``.
+
+    By arithmetic on the key alone: no table is sorted or numbered.
+    """
+    ends = df.agg(F.min(key), F.max(key)).first()
+    low, high = ends if ends[0] is not None else (0, -1)
+    width = max(1, ((high - low) // stride + 1) // count) * stride
+    away = F.col(key) - F.lit(low)
+    chosen = df.where((away % width == 0) & (away < width * count))
+    return chosen.select((F.lit(first_id) + F.floor(away / width)).cast("long").alias("query_id"), text.alias("text"), target.alias("target"))
 
 
 def clean(spark: SparkSession, sf_dir: str, graph: str = "geo", count: int = QUERIES) -> DataFrame:
@@ -54,31 +56,32 @@ def clean(spark: SparkSession, sf_dir: str, graph: str = "geo", count: int = QUE
         near = nation.join(region, nation["n_regionkey"] == region["r_regionkey"])
         fk = customer.join(nation, customer["c_nationkey"] == nation["n_nationkey"])
         share = count // 5
-        parts.append(_pick(region.unionByName(region).select("r_regionkey", "r_name").distinct(), ["r_regionkey"], 0, share, *_joined(F.col("r_name"))))
-        parts.append(_pick(near, ["n_nationkey"], share, share, *_joined(F.col("n_name"), F.col("r_name"))))
-        parts.append(_pick(fk, ["c_custkey"], 2 * share, share, *_joined(F.col("c_name"), F.col("n_name"))))
-        parts.append(_pick(customer, ["c_custkey"], 3 * share, share, *_joined(F.col("c_mktsegment"), F.col("c_name"))))
-        parts.append(_pick(fk.where("c_custkey % 3 = 1"), ["c_custkey"], 4 * share, share, *_joined(F.col("c_mktsegment"), F.col("c_name"), F.col("n_name"))))
+        half = share // 2
+        parts.append(_pick(region, "r_regionkey", 0, half, *_joined(F.col("r_name"))).unionByName(_pick(t("supplier"), "s_suppkey", half, share - half, *_joined(F.col("s_name")))))
+        parts.append(_pick(near, "n_nationkey", share, share, *_joined(F.col("n_name"), F.col("r_name"))))
+        parts.append(_pick(fk, "c_custkey", 2 * share, share, *_joined(F.col("c_name"), F.col("n_name"))))
+        parts.append(_pick(customer, "c_custkey", 3 * share, share, *_joined(F.col("c_mktsegment"), F.col("c_name"))))
+        parts.append(_pick(fk.where("c_custkey % 3 = 1"), "c_custkey", 4 * share, count - 4 * share, *_joined(F.col("c_mktsegment"), F.col("c_name"), F.col("n_name")), stride=3))
         if graph == "retail":
             part = t("part")
-            parts[0] = _pick(part, ["p_partkey"], 0, share, *_joined(F.col("p_brand"), F.col("p_name")))
+            parts[0] = _pick(part, "p_partkey", 0, share, *_joined(F.col("p_brand"), F.col("p_name")))
             orders = t("orders").join(customer, F.col("o_custkey") == F.col("c_custkey"))
-            parts[1] = _pick(orders, ["o_orderkey"], share, share, *_joined(F.col("o_orderpriority"), F.col("c_name")))
+            parts[1] = _pick(orders, "o_orderkey", share, share, *_joined(F.col("o_orderpriority"), F.col("c_name")))
     elif graph == "web":
         pages = t("pages").withColumn("title", F.regexp_extract("html", r"<title>([^<]*)</title>", 1)).withColumn("host", F.regexp_extract("url", r"^[a-z]+://([^/?#]+)", 1))
         words = tokens(F.col("title"))
         two = F.array_join(F.slice(words, 2, 2), " ")
         rich = pages.where(F.size(words) >= 3)
         host = F.array_join(F.slice(tokens(F.col("host")), -2, 2), " ")
-        parts.append(_pick(rich, ["page_id"], 0, count // 2, *_joined(two)))
-        parts.append(_pick(rich.where("page_id % 2 = 1"), ["page_id"], count // 2, count - count // 2, *_joined(F.element_at(words, 1), host)))
+        parts.append(_pick(rich, "page_id", 0, count // 2, *_joined(two)))
+        parts.append(_pick(rich.where("page_id % 2 = 1"), "page_id", count // 2, count - count // 2, *_joined(F.element_at(words, 1), host), stride=2))
     elif graph == "corpus":
         docs = t("documents")
         words = tokens(F.col("text"))
-        rich = docs.select("doc_id", "source", F.slice(words, 1, 32).alias("ws")).where(F.size("ws") >= 6)
+        rich = docs.select("doc_id", "source", words.alias("ws")).where(F.size("ws") >= 6)
         two = F.array_join(F.slice("ws", 3, 2), " ")
-        parts.append(_pick(rich, ["doc_id"], 0, count // 2, *_joined(two)))
-        parts.append(_pick(rich.where("doc_id % 2 = 1"), ["doc_id"], count // 2, count - count // 2, *_joined(two, F.col("source"))))
+        parts.append(_pick(rich, "doc_id", 0, count // 2, *_joined(two)))
+        parts.append(_pick(rich.where("doc_id % 2 = 1"), "doc_id", count // 2, count - count // 2, *_joined(two, F.col("source")), stride=2))
     else:
         raise ValueError(graph)
     out = parts[0]

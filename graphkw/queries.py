@@ -13,6 +13,7 @@ from graphkw.evaluation import cost, metrics, workloads
 from graphkw.functions import text as X
 from graphkw.operators import candidates as C
 from graphkw.operators import holistic, relational, search
+from graphkw.operators import rewards as W
 from graphkw.operators import rewrite as R
 from graphkw.params import RewriteParams
 from graphkw.plans import graph as G
@@ -22,10 +23,8 @@ from graphkw.sources import html_links, json_edges, table, triples
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
-#: small settings whose exhaustive checks stay cheap
-P = RewriteParams(m=5, k=5)
-#: the library's defaults, m = k = 10 and 300 matches: what has no SQL, and the *_full queries
-FULL = RewriteParams()
+#: the library's defaults: N = 2, d = 3, m = k = 10, eta = 1, beta = 0.33, 300 matches a segment
+P = RewriteParams()
 
 
 def query(sql: str | None = None):
@@ -111,21 +110,24 @@ add("reach_retail_d3", lambda spark, sf_dir: G.reach(G.of(spark, sf_dir, "retail
 
 
 
-@query()
+_NAMES = ("geo", "retail", "retail_lines", "activity", "corpus", "web", "dialog")
+
+
+@query(" union all ".join(O.node_counts(n) for n in _NAMES))
 def graph_sizes(spark, sf_dir):
     """Nodes and edges of every known graph, by kind."""
     parts = []
-    for name in ("geo", "retail", "retail_lines", "activity", "corpus", "web", "dialog"):
+    for name in _NAMES:
         g = G.of(spark, sf_dir, name)
         for what, df in (("nodes", g.nodes), ("edges", g.edges)):
             parts.append(df.groupBy("kind").agg(F.count(F.lit(1)).alias("n")).select(F.lit(name).alias("graph"), F.lit(what).alias("part"), "kind", "n"))
     return relational.union_all(parts)
 
 
-@query()
+@query(" union all ".join(O.dangling(n) for n in _NAMES))
 def graph_dangling(spark, sf_dir):
     """Relation edges of the graphs that end nowhere; none is expected."""
-    return relational.union_all([G.dangling(G.of(spark, sf_dir, n)).select(F.lit(n).alias("graph"), "src", "dst") for n in ("retail_lines", "activity", "web", "dialog")])
+    return relational.union_all([G.dangling(G.of(spark, sf_dir, n)).select(F.lit(n).alias("graph"), "src", "dst") for n in _NAMES])
 
 
 # --- token and segment indexes ---
@@ -156,10 +158,12 @@ def segment_tfidf(spark, sf_dir):
     return holistic.max_tfidf(I.occurrences(G.of(spark, sf_dir, "geo").values(), 2)).withColumn("weight", F.round("weight", 6))
 
 
-@query(O.sql([O.values_of("geo"), O.occurrences(), O.COUNTS], "select seg, cnt, ntile(4) over (order by cnt, seg) as quarter, round(percent_rank() over (order by cnt), 6) as share from seg_counts"))
+@query(O.sql([O.values_of("retail"), O.occurrences(), O.COUNTS], "select cnt, segments, ntile(4) over (order by cnt) as quarter, round(percent_rank() over (order by cnt), 6) as share, round(cume_dist() over (order by cnt), 6) as upto from (select cnt, count(*) as segments from seg_counts group by cnt)"))
 def segment_ntile(spark, sf_dir):
-    s = I.segment_counts(I.occurrences(G.of(spark, sf_dir, "geo").values(), 2))
-    return s.select("seg", "cnt", F.ntile(4).over(Window.orderBy("cnt", "seg")).alias("quarter"), F.round(F.percent_rank().over(Window.orderBy("cnt")), 6).alias("share"))
+    """The distribution of segment counts; its windows run over the different counts, not over the segments."""
+    s = I.segment_counts(I.occurrences(G.of(spark, sf_dir, "retail").values(), 2)).groupBy("cnt").agg(F.count(F.lit(1)).alias("segments"))
+    w = Window.orderBy("cnt")
+    return s.select("cnt", "segments", F.ntile(4).over(w).alias("quarter"), F.round(F.percent_rank().over(w), 6).alias("share"), F.round(F.cume_dist().over(w), 6).alias("upto"))
 
 
 @query(O.sql([O.values_of("retail"), O.occurrences(), O.COUNTS], "select seg, seg_len, cnt from seg_counts order by cnt desc, seg limit 20 offset 5"))
@@ -200,19 +204,53 @@ add("conn_transitions_geo", lambda spark, sf_dir: geo(spark, sf_dir)[1].transiti
 add("context_totals_geo", lambda spark, sf_dir: geo(spark, sf_dir)[1].totals, O.sql(_GEO, "select * from totals"))
 
 
-@query(O.sql(_GEO, "select a.seg as prev, b.seg from seg_counts a, seg_counts b where a.seg_len = 1 and b.seg_len = 1 and not exists (select 1 from conn c where c.prev = a.seg and c.seg = b.seg) and length(a.seg) > 5 and length(b.seg) > 5 and not contains(a.seg, '0') and not contains(b.seg, '0')"))
+@query(O.sql(_GEO, "select a.seg as prev, (select count(*) from seg_counts where seg_len = 1) - count(distinct c.seg) as tokens from seg_counts a left join conn c on c.prev = a.seg and c.prev_len = 1 and c.seg_len = 1 where a.seg_len = 1 group by a.seg"))
+def unlinked_tokens(spark, sf_dir):
+    """For every token, with how many tokens it is never linked."""
+    return I.unlinked(I.segment_counts(I.occurrences(G.of(spark, sf_dir, "geo").values(), 2)), _connections(spark, sf_dir, "geo"))
+
+
+@query(O.sql([*_GEO, O.clean()], "select a.seg as prev, b.seg from (select distinct unnest(string_split(text, ' ')) as seg from clean_q) a semi join seg_counts s on s.seg = a.seg cross join (select seg from seg_counts where seg_len = 1) b where not exists (select 1 from conn c where c.prev = a.seg and c.seg = b.seg)"))
 def invalid_pairs(spark, sf_dir):
-    words = (F.char_length("seg") > 5) & ~F.col("seg").contains("0")
-    occ = I.occurrences(G.of(spark, sf_dir, "geo").values(), 2)
-    return I.invalid_pairs(I.segment_counts(occ).where(words), _connections(spark, sf_dir, "geo"))
+    """The tokens that the keywords of the query set are never linked with."""
+    words = C.query_tokens(workloads.clean(spark, sf_dir)).select(F.col("q").alias("seg"))
+    return I.invalid_pairs(I.segment_counts(I.occurrences(G.of(spark, sf_dir, "geo").values(), 2)), _connections(spark, sf_dir, "geo"), words)
 
 
-@query(O.sql(_GEO, "select distinct b.seg as s2, a.seg as s1 from occ a join vnear v on v.a = a.node_id join occ b on b.node_id = v.b where a.seg_len = 2 and b.seg in ('europe', 'middle east', 'asia')"))
+@query(O.sql(_GEO, "select distinct a.seg as s1, b.seg as s2 from occ a join vnear v on v.a = a.node_id join occ b on b.node_id = v.b where a.seg_len = 2"))
 def connected_segments(spark, sf_dir):
     g = G.of(spark, sf_dir, "geo")
     occ = I.occurrences(g.values(), 2)
     counts = I.segment_counts(occ)
-    return I.connected(counts.where("seg_len = 2"), counts.where(F.col("seg").isin("europe", "middle east", "asia")), occ, G.reach(g, 3, strategy="resource", values_only=True))
+    return I.connected(counts.where("seg_len = 2"), counts, occ, G.reach(g, 3, strategy="resource", values_only=True))
+
+
+add("connections_pairs_geo", lambda spark, sf_dir: _pair_counts(spark, sf_dir), O.sql(_GEO, "select a.seg as prev, a.seg_len as prev_len, b.seg, b.seg_len, sum(a.n * b.n)::bigint as cnt from vnear v join occ a on a.node_id = v.b join occ b on b.node_id = v.a where a.seg_len + b.seg_len <= 3 group by all"))
+
+
+def _pair_counts(spark, sf_dir):
+    g = G.of(spark, sf_dir, "geo")
+    occ = I.occurrences(g.values(), 2)
+    return I.connections(occ, None, 2, count="pairs", reach=G.reach(g, 3, strategy="resource", values_only=True))
+
+
+@query(O.sql(_GEO, "select * from conn c where not contains(prev, '|') or exists (select 1 from conn s where s.prev = string_split(c.prev, '|')[1] and s.seg = string_split(c.prev, '|')[2])"))
+def connections_clique_geo(spark, sf_dir):
+    """Connection counts whose previous segments are linked with each other too."""
+    g = G.of(spark, sf_dir, "geo")
+    occ = I.occurrences(g.values(), 2)
+    return I.connections(occ, I.linked(occ, G.reach(g, 3, strategy="resource", values_only=True), 2), 2, shape="clique")
+
+
+@query(O.sql([O.values_of("geo"), O.occurrences(), O.COUNTS, O.LEXICON], "select token, cnt, n_nodes, array_to_string(list_sort(list(term || ':1.0') filter (term is not null)), ',') as neighbours from vocab left join lex on related = token group by all"))
+def token_index_geo(spark, sf_dir):
+    found = I.token_index(I.token_rows(G.of(spark, sf_dir, "geo").values()), I.lexicon(spark))
+    return found.withColumn("neighbours", F.array_join(F.transform("neighbours", lambda x: F.concat_ws(":", x["term"], x["sem_dist"])), ","))
+
+
+@query(O.sql([O.values_of("retail"), O.occurrences(), O.COUNTS], "select token, cnt, n_nodes from vocab order by cnt desc, token limit 10"))
+def hub_tokens(spark, sf_dir):
+    return I.hub_tokens(I.vocabulary(I.token_rows(G.of(spark, sf_dir, "retail").values())), 10)
 
 
 # --- candidates ---
@@ -228,16 +266,16 @@ _BASE = [O.values_of("geo"), O.occurrences(), O.COUNTS, O.clean()]
 for _v in ("clean", "rand", "rule"):
     add(f"queries_{_v}", lambda spark, sf_dir, v=_v: workloads.variant(workloads.clean(spark, sf_dir), v).select("query_id", "text", "target"), O.sql([O.clean(), O.variant(_v)], "select query_id, text, target from queries"))
     for _b in ("none", "deletions", "grams", "lengths") if _v == "rand" else ("deletions",):
-        add(f"candidates_{_v}_{_b}", lambda spark, sf_dir, v=_v, b=_b: _candidates(spark, sf_dir, v, b), O.sql([*_BASE, O.variant(_v), O.LEXICON, O.candidates(5)], "select query_id, pos, q, token, dist, round(log_p, 9) + 0.0 as log_p, rank from cands"))
+        add(f"candidates_{_v}_{_b}", lambda spark, sf_dir, v=_v, b=_b: _candidates(spark, sf_dir, v, b), O.sql([*_BASE, O.variant(_v), O.LEXICON, O.candidates(10)], "select query_id, pos, q, token, dist, round(log_p, 9) + 0.0 as log_p, rank from cands"))
 
 
-@query(O.sql([*_BASE, O.variant("rule")], "select q, token, levenshtein(q, token) as edit_dist from (select distinct unnest(string_split(text, ' ')) as q from queries), vocab where regexp_matches(q, '^[a-z]+$') qualify row_number() over (partition by q order by levenshtein(q, token), token) <= 3"))
+@query(O.sql([*_BASE, O.variant("rule")], "select q, token, levenshtein(q, token) as edit_dist from (select distinct unnest(string_split(text, ' ')) as q from queries), vocab qualify row_number() over (partition by q order by levenshtein(q, token), token) <= 3"))
 def lateral_top_m(spark, sf_dir):
-    qt = C.query_tokens(workloads.rule(workloads.clean(spark, sf_dir))).where(F.col("q").rlike("^[a-z]+$"))
+    qt = C.query_tokens(workloads.rule(workloads.clean(spark, sf_dir)))
     return C.lateral(qt, I.vocabulary(I.token_rows(G.of(spark, sf_dir, "geo").values())), 3)
 
 
-@query(O.sql([*_BASE, O.variant("clean"), O.LEXICON, O.candidates(5)], "select query_id, token, round(log_p + ln(cnt / (select sum(cnt) from vocab)), 9) as score from cands where pos = 1"))
+@query(O.sql([*_BASE, O.variant("clean"), O.LEXICON, O.candidates(10)], "select query_id, token, round(log_p + ln(cnt / (select sum(cnt) from vocab)), 9) as score from cands where pos = 1"))
 def start_prob_geo(spark, sf_dir):
     _, ix = geo(spark, sf_dir, model="text")
     return R.start(R.candidates_of(workloads.clean(spark, sf_dir), ix, P), ix).select("query_id", F.col("pattern").alias("token"), F.round("score", 9).alias("score"))
@@ -253,12 +291,12 @@ def _rounded(df):
 _RW = "select query_id, rank, rewrite, round(score, 6) as score from rw"
 
 
-def _rewrites(mode="connected", p=P, variant="clean", executor="relational", function=None, graph="geo", count=50):
+def _rewrites(mode="connected", p=P, variant="clean", executor="relational", function=None, graph="geo", count=50, rewards=None):
     def run(spark, sf_dir):
         g = G.of(spark, sf_dir, graph)
         ix = I.build(g, p, model="text" if mode == "text" else "connected")
         queries = workloads.variant(workloads.clean(spark, sf_dir, graph, count), variant)
-        return _rounded(function(queries, ix, p, mode=mode) if function else R.top_k(queries, ix, p, mode=mode, executor=executor))
+        return _rounded(function(queries, ix, p, mode=mode) if function else R.top_k(queries, ix, p, mode=mode, executor=executor, rewards=rewards))
 
     return run
 
@@ -273,10 +311,15 @@ add("topk_conn_geo_rand", _rewrites(variant="rand"), O.sql(O.rewrites("connected
 add("topk_conn_geo_rule", _rewrites(variant="rule"), O.sql(O.rewrites("connected", query_set="rule"), _RW))
 add("topk_conn_geo_eta0", _rewrites(p=P.but(eta=0.0)), O.sql(O.rewrites("connected", eta=0.0), _RW))
 add("topk_conn_geo_beta1", _rewrites(p=P.but(beta=1.0)), O.sql(O.rewrites("connected", beta=1.0), _RW))
-add("topk_conn_retail", _rewrites(p=P.but(m=3), graph="retail", count=20), O.sql(O.rewrites("connected", "retail", m=3, count=20), _RW))
+add("topk_conn_retail", _rewrites(graph="retail"), O.sql(O.rewrites("connected", "retail"), _RW))
+add("topk_text_retail", _rewrites("text", graph="retail", variant="rand"), O.sql(O.rewrites("text", "retail", query_set="rand"), _RW))
+add("topk_text_web", _rewrites("text", graph="web"), O.sql(O.rewrites("text", "web", queries=[O.clean_web(), O.variant("clean")]), _RW))
+for _d in (2, 4):
+    add(f"topk_conn_geo_d{_d}", _rewrites(p=P.but(d=_d)), O.sql(O.rewrites("connected", d=_d), _RW))
+add("topk_conn_geo_n1", _rewrites(p=P.but(N=1)), O.sql(O.rewrites("connected", n=1), _RW))
+add("topk_text_geo_n1", _rewrites("text", p=P.but(N=1)), O.sql(O.rewrites("text", n=1), _RW))
+add("topk_conn_geo_compact", _rewrites(rewards=(W.LENGTH, W.compactness(0.5))), O.sql(O.rewrites("connected", gamma=0.5), _RW))
 add("optimal_conn_geo", _rewrites(p=P.but(k=1)), O.sql(O.rewrites("connected", k=1), _RW))
-for _n, _o in (("topk_conn_geo", {}), ("topk_text_geo", {"mode": "text"}), ("topk_plain_geo", {"mode": "connected_plain"}), ("topk_conn_geo_rand", {"variant": "rand"}), ("topk_conn_geo_rule", {"variant": "rule"}), ("topk_conn_retail", {"graph": "retail"})):
-    add(f"{_n}_full", _rewrites(p=FULL, **_o))
 for _n, _o in (("holistic_geo", {"order": "bottom_up"}), ("holistic_incremental_geo", {"order": "incremental"}), ("holistic_early_geo", {"order": "incremental", "early_return": True})):
     add(_n, lambda spark, sf_dir, o=_o: _rounded(holistic.top_k(workloads.clean(spark, sf_dir), geo(spark, sf_dir, model="text")[1], P, **o)), O.sql(O.holistic(), "select query_id, rank, rewrite, round(score, 6) as score from hw"))
 add("raw_geo", lambda spark, sf_dir: R.identity(workloads.clean(spark, sf_dir)).select("query_id", "rewrite"), O.sql([O.clean()], "select query_id, replace(text, ' ', '/') as rewrite from clean_q"))
@@ -339,64 +382,107 @@ def pipeline_connected(spark, sf_dir):
     return _shown(search.path_join(materialise(search.match(best, ix.occurrences)), G.reach(g, 3, strategy="resource", values_only=True)))
 
 
-for _n in ("raw", "text", "holistic"):
+_LISTED = "select query_id, rank, array_to_string(elements, ',') as elements, round(score, 6) as score from ranked_"
+for _n in ("raw", "text", "holistic", "connected"):
     for _e in ("path_join", "expand"):
-        add(f"pipeline_{_n}_{_e}", lambda spark, sf_dir, n=_n, e=_e: search.pipeline(workloads.clean(spark, sf_dir), geo(spark, sf_dir, FULL, model="text")[1], G.of(spark, sf_dir, "geo"), FULL, rewriter=n, engine=e).select("query_id", "rank", F.array_join("elements", ",").alias("elements"), F.round("score", 6).alias("score")))
+        add(f"pipeline_{_n}_{_e}", lambda spark, sf_dir, n=_n, e=_e: search.pipeline(workloads.clean(spark, sf_dir), geo(spark, sf_dir, P, model="connected" if n == "connected" else "text")[1], G.of(spark, sf_dir, "geo"), P, rewriter=n, engine=e).select("query_id", "rank", F.array_join("elements", ",").alias("elements"), F.round("score", 6).alias("score")), O.sql([*O.best_of(_n), *O.answers("best", most=5), O.RANKED], _LISTED))
 
 
-@query()
+@query(O.sql([*O.rewrites("connected"), *O.answers("rw", 2**31 - 1, 5, "query_id, rank")], "select query_id, rank, rewrite, round(score, 6) as score from rw semi join found using (query_id, rank)"))
 def valid_rewrites(spark, sf_dir):
     """All connected rewrites that have an answer."""
-    g, ix = geo(spark, sf_dir, FULL)
-    found = R.top_k(workloads.clean(spark, sf_dir), ix, FULL)
+    g, ix = geo(spark, sf_dir, P)
+    found = R.top_k(workloads.clean(spark, sf_dir), ix, P)
     return _rounded(search.is_valid(materialise(found), ix.occurrences, G.reach(g, 3, strategy="resource", values_only=True)))
 
 
-@query(O.sql([*O.rewrites("text", count=20), O.relations_of("geo"), O.hops(3), f"segs_ as (select query_id, rank, rewrite, score, {O.canonical('rewrite')} as ss from rw)",
+@query(O.sql([*O.rewrites("text"), O.relations_of("geo"), O.hops(3), f"segs_ as (select query_id, rank, rewrite, score, {O.canonical('rewrite')} as ss from rw)",
     "pair_ as (select *, unnest(list_transform(range(1, len(ss) + 1), lambda i: i)) as i from segs_)",
     "link_ as (select distinct a.seg as s1, b.seg as s2 from occ a join (select a, b from vnear union all select node_id, node_id from vals) v on v.a = a.node_id join occ b on b.node_id = v.b)",
     "bad_ as (select distinct x.query_id, x.rank from pair_ x join pair_ y on x.query_id = y.query_id and x.rank = y.rank and x.i < y.i where not exists (select 1 from link_ where s1 = x.ss[x.i] and s2 = y.ss[y.i]))"],
     "select query_id, rank, rewrite, round(score, 6) as score from rw where not exists (select 1 from bad_ where bad_.query_id = rw.query_id and bad_.rank = rw.rank)"))
 def pairwise_valid_text(spark, sf_dir):
     g, ix = geo(spark, sf_dir, model="text")
-    found = materialise(R.top_k(workloads.clean(spark, sf_dir, count=20), ix, P, mode="text"))
+    found = materialise(R.top_k(workloads.clean(spark, sf_dir), ix, P, mode="text"))
     return _rounded(I.pairwise_valid(found, ix.occurrences, G.reach(g, 3, strategy="resource", values_only=True)))
 
 
 # --- measures ---
 
-_MODELS = {"connected": "rw", "text": "rw", "connected_plain": "rw"}
-_RANKS = "ranks as (select q.query_id, min(r.rank) as rank from queries q left join rw r on r.query_id = q.query_id and r.rewrite = q.target group by q.query_id)"
-for _m in _MODELS:
-    for _v in ("clean", "rand", "rule"):
-        add(f"mrr_{_m}_{_v}", lambda spark, sf_dir, m=_m, v=_v: metrics.mrr(materialise(_full(spark, sf_dir, m, v)), workloads.clean(spark, sf_dir)).select(F.round("mrr", 6).alias("mrr")), O.sql([*O.rewrites(_m, query_set=_v), _RANKS], "select round(avg(coalesce(1.0::double / rank, 0)), 6) as mrr from ranks"))
+_RANKS = "ranks as (select q.query_id, min(r.rank) as rank from queries q left join {t} r on r.query_id = q.query_id and r.rewrite = q.target group by q.query_id)"
+_MRR_SQL = "round(avg(coalesce(1.0::double / rank, 0)), 6)"
+_SETS, _REWRITERS = ("clean", "rand", "rule"), ("connected", "text", "connected_plain", "holistic")
+
 
+def _index(spark, sf_dir, graph, modes, p=P) -> I.Index:
+    return I.build(G.of(spark, sf_dir, graph), p, model="connected" if any(m.startswith("connected") for m in modes) else "text")
 
-def _full(spark, sf_dir, mode, variant, p=P, graph="geo"):
-    g = G.of(spark, sf_dir, graph)
-    queries = workloads.variant(workloads.clean(spark, sf_dir, graph), variant)
+
+def _found(queries, ix, mode, p=P):
+    return materialise(holistic.top_k(queries, ix, p) if mode == "holistic" else R.top_k(queries, ix, p, mode=mode))
+
+
+def _ranks_sql(mode, variant="clean", graph="geo", **params) -> list[str]:
+    """CTEs that end in ranks(query_id, rank): where the target of each query stands."""
     if mode == "holistic":
-        return holistic.top_k(queries, I.build(g, p, model="text"), p)
-    return R.top_k(queries, I.build(g, p, model="text" if mode == "text" else "connected"), p, mode=mode)
+        return [*O.holistic(graph, query_set=variant, **params), _RANKS.format(t="hw")]
+    return [*O.rewrites(mode, graph, query_set=variant, **params), _RANKS.format(t="rw")]
+
+
+def _per_run(measure, names, graphs=("geo",), modes=_REWRITERS, variants=_SETS):
+    """A query with one part for each graph, rewriter and query set; ``measure(found, targets)`` gives the part."""
+
+    def run(spark, sf_dir):
+        rows = []
+        for g in graphs:
+            ix, targets = _index(spark, sf_dir, g, modes), workloads.clean(spark, sf_dir, g)
+            for m in modes:
+                for v in variants:
+                    at = {"graph": g, "model": m, "queries": v}
+                    rows.append(measure(_found(workloads.variant(targets, v), ix, m), targets).select(*[F.lit(at[n]).alias(n) for n in names], "*"))
+        return relational.union_all(rows)
+
+    return run
+
+
+def _per_run_sql(select, names, graphs=("geo",), modes=_REWRITERS, variants=_SETS) -> str:
+    parts = []
+    for g in graphs:
+        for m in modes:
+            for v in variants:
+                at = {"graph": g, "model": m, "queries": v}
+                label = ", ".join(f"'{at[n]}' as {n}" for n in names)
+                parts.append(f"select * from ({O.sql(_ranks_sql(m, v, g), select.format(label=label + ', ' if label else ''))})")
+    return " union all ".join(parts)
 
 
-add("mrr_holistic_clean", lambda spark, sf_dir: metrics.mrr(materialise(_full(spark, sf_dir, "holistic", "clean")), workloads.clean(spark, sf_dir)).select(F.round("mrr", 6).alias("mrr")), O.sql([*O.holistic(), "ranks as (select q.query_id, min(r.rank) as rank from queries q left join hw r on r.query_id = q.query_id and r.rewrite = q.target group by q.query_id)"], "select round(avg(coalesce(1.0::double / rank, 0)), 6) as mrr from ranks"))
+def _mrr(found, targets):
+    return metrics.mrr(found, targets).select(F.round("mrr", 6).alias("mrr"))
 
 
-@query(O.sql([*O.rewrites("connected"), _RANKS], "select k, round(avg(case when rank <= k then 1.0 else 0.0 end), 6) as hit from ranks, (values (1), (3), (5)) v(k) group by k"))
-def hit_at_k_connected(spark, sf_dir):
-    found, targets = materialise(_full(spark, sf_dir, "connected", "clean")), workloads.clean(spark, sf_dir)
-    return relational.union_all([metrics.hit_at_k(found, targets, k) for k in (1, 3, 5)]).withColumn("hit", F.round("hit", 6))
+def _hits(found, targets, ks=(1, 3, 5, 10)):
+    return relational.union_all([metrics.hit_at_k(found, targets, k) for k in ks]).withColumn("hit", F.round("hit", 6))
 
 
-@query(O.sql([*O.rewrites("connected"), _RANKS], "select rank, queries, sum(queries) over (order by rank)::bigint as within from (select rank, count(*) as queries from ranks where rank <= 10 group by rank)"))
-def cumulative_hits(spark, sf_dir):
-    return metrics.cumulative_hits(metrics.target_ranks(materialise(_full(spark, sf_dir, "connected", "clean")), workloads.clean(spark, sf_dir)))
+_MRR_ROWS = "select {label}" + _MRR_SQL + " as mrr from ranks"
+_HIT_ROWS = "select {label}k, round(avg(case when rank <= k then 1.0 else 0.0 end), 6) as hit from ranks, (values (1), (3), (5), (10)) v(k) group by k"
+for _m in _REWRITERS:
+    for _v in _SETS:
+        _o = {"modes": (_m,), "variants": (_v,)}
+        add(f"mrr_{_m}_{_v}", _per_run(_mrr, (), **_o), _per_run_sql(_MRR_ROWS, (), **_o))
+_ALL = {"names": ("graph", "model", "queries"), "graphs": ("geo", "retail"), "modes": ("connected", "text", "holistic")}
+add("compare_mrr", _per_run(_mrr, **_ALL), _per_run_sql(_MRR_ROWS, **_ALL))
+add("compare_hit_at_k", _per_run(_hits, **_ALL), _per_run_sql(_HIT_ROWS, **_ALL))
+_ONE = {"names": (), "modes": ("connected",), "variants": ("clean",)}
+add("hit_at_k_connected", _per_run(_hits, **_ONE), _per_run_sql(_HIT_ROWS, **_ONE))
+add("cumulative_hits", _per_run(lambda found, targets: metrics.cumulative_hits(metrics.target_ranks(found, targets)), **_ONE), _per_run_sql("select {label}rank, queries, sum(queries) over (order by rank)::bigint as within from (select rank, count(*) as queries from ranks where rank <= 10 group by rank)", **_ONE))
 
 
-@query(O.sql([O.clean()], "select count(*) as queries, min(len(string_split(text, ' ')))::bigint as keywords_min, max(len(string_split(text, ' ')))::bigint as keywords_max, avg(len(string_split(text, ' '))) as keywords_mean from clean_q"))
+@query(O.sql([*_GEO[:5], O.clean(), _TARGETS, *O.answers("targets", 2**31 - 1)], "select k.*, a.* from (select count(*) as queries, min(len(string_split(text, ' ')))::bigint as keywords_min, max(len(string_split(text, ' ')))::bigint as keywords_max, avg(len(string_split(text, ' '))) as keywords_mean from clean_q) k, (select min(r) as answers_min, max(r) as answers_max, avg(r) as answers_mean from (select query_id, count(distinct elements) as r from found group by query_id)) a"))
 def query_stats(spark, sf_dir):
-    return metrics.query_stats(workloads.clean(spark, sf_dir))
+    g, ix = geo(spark, sf_dir, model="text")
+    queries = workloads.clean(spark, sf_dir)
+    return metrics.query_stats(queries, workloads.judgments(queries, ix, G.reach(g, 3, strategy="resource", values_only=True)))
 
 
 @query(" union all ".join(f"select '{t}' as relation, count(*) as tuples from {t}" for t in O.GRAPHS["retail"]))
@@ -406,7 +492,38 @@ def dataset_stats(spark, sf_dir):
 
 @query(O.sql([*O.rewrites("connected"), "best as (select * from rw where rank = 1)"], "select (select sum(len(string_split(text, ' ')))::bigint from queries where query_id in (select query_id from best)) as keywords, sum(len(string_split(rewrite, '/')))::bigint as segments from best"))
 def segment_reduction(spark, sf_dir):
-    return metrics.segment_reduction(workloads.clean(spark, sf_dir), materialise(_full(spark, sf_dir, "connected", "clean")))
+    q = workloads.clean(spark, sf_dir)
+    return metrics.segment_reduction(q, _found(q, geo(spark, sf_dir)[1], "connected"))
+
+
+@query(O.sql([*O.rewrites("connected"), *O.answers("rw", 2**31 - 1, 5, "query_id, rank")], "select round(avg(case when f.query_id is null then 0.0 else 1.0 end), 6) as valid_share from rw left join (select distinct query_id, rank from found) f using (query_id, rank)"))
+def valid_share(spark, sf_dir):
+    """Share of the connected rewrites that have an answer."""
+    g, ix = geo(spark, sf_dir)
+    found = _found(workloads.clean(spark, sf_dir), ix, "connected")
+    valid = search.is_valid(found, ix.occurrences, G.reach(g, 3, strategy="resource", values_only=True))
+    return metrics.valid_share(found, valid).withColumn("valid_share", F.round("valid_share", 6))
+
+
+@query(O.sql([*O.rewrites("connected"), *O.good(), *O.answers("rw", 2**31 - 1, 5, "query_id, rank")], "select round(avg(case when f.query_id is null then 0.0 else 1.0 end), 6) as relevant_share from rw left join (select distinct query_id, rank from (select query_id, rank, array_to_string(list_sort(list_distinct(elements)), ',') as nodes from found) semi join good using (query_id, nodes)) f using (query_id, rank)"))
+def relevant_share(spark, sf_dir):
+    """Share of the connected rewrites with at least one judged answer."""
+    g, ix = geo(spark, sf_dir)
+    queries = workloads.clean(spark, sf_dir)
+    reach = materialise(G.reach(g, 3, strategy="resource", values_only=True))
+    found = _found(queries, ix, "connected")
+    answers = search.path_join(search.match(found, ix.occurrences, limit=2**31 - 1), reach)
+    return metrics.relevant_share(answers, workloads.judgments(queries, ix, reach), found).withColumn("relevant_share", F.round("relevant_share", 6))
+
+
+@query(O.sql([*O.best_of("connected"), O.answers("best", most=5)[0], O.answers("best", most=5)[1], *O.answers("best", most=5)[2:], O.RANKED, *O.good()], "select count(*) as both from (select distinct query_id, array_to_string(list_sort(list_distinct(elements)), ',') as nodes from ranked_ where rank <= 10) semi join good using (query_id, nodes)"))
+def relevant_intersect(spark, sf_dir):
+    """How many of the ten first answers of all queries are among the judged ones."""
+    g, ix = geo(spark, sf_dir)
+    reach = materialise(G.reach(g, 3, strategy="resource", values_only=True))
+    queries = workloads.clean(spark, sf_dir)
+    found = search.pipeline(queries, ix, g, P, reach=reach).where("rank <= 10")
+    return metrics.overlap(found, workloads.judgments(queries, ix, reach)).agg(F.count(F.lit(1)).alias("both"))
 
 
 _JUDGED = [*_GEO[:5], O.clean(), _TARGETS, *O.answers("targets", 2**31 - 1)]
@@ -418,98 +535,128 @@ def judgments_geo(spark, sf_dir):
     return workloads.judgments(workloads.clean(spark, sf_dir), ix, G.reach(g, 3, strategy="resource", values_only=True)).select("query_id", F.array_join("elements", ",").alias("elements"))
 
 
+_SHARED = ("connected", "text", "holistic", "raw")
+
+
 def _quality(spark, sf_dir, what):
-    g, ix = geo(spark, sf_dir, FULL)
+    g, ix = geo(spark, sf_dir)
     reach = materialise(G.reach(g, 3, strategy="resource", values_only=True))
     queries = workloads.clean(spark, sf_dir)
     judged = materialise(workloads.judgments(queries, ix, reach))
     rows = []
-    for v in ("clean", "rand", "rule"):
-        for n in ("connected", "raw"):
-            found = materialise(search.pipeline(workloads.variant(queries, v), ix, g, FULL, rewriter=n, reach=reach))
+    for v in _SETS:
+        for n in _SHARED:
+            found = materialise(search.pipeline(workloads.variant(queries, v), ix, g, P, rewriter=n, reach=reach))
             for k in (1, 5, 10):
                 one = metrics.mean_precision(found, judged, queries, k) if what == "precision" else metrics.mean_recall(found, judged, k)
                 rows.append(one.select(F.lit(v).alias("queries"), F.lit(n).alias("rewriter"), "k", F.round(what, 6).alias(what)))
     return relational.union_all(rows)
 
 
-add("precision_k", lambda spark, sf_dir: _quality(spark, sf_dir, "precision"))
-add("recall_k", lambda spark, sf_dir: _quality(spark, sf_dir, "recall"))
+def _quality_sql(what):
+    value = "round((select sum(p) from prec where prec.k = ks.k) / (select count(*) from clean_q), 6)" if what == "precision" else "round((select avg(r) from rec where rec.k = ks.k), 6)"
+    one = lambda v, n: O.sql([*O.best_of(n, v), *O.answers("best", most=5), O.RANKED, *O.good(), O.SHARES], f"select '{v}' as queries, '{n}' as rewriter, k, coalesce({value}, 0) as {what} from ks")
+    return " union all ".join(f"select * from ({one(v, n)})" for v in _SETS for n in _SHARED)
+
 
+add("precision_k", lambda spark, sf_dir: _quality(spark, sf_dir, "precision"), _quality_sql("precision"))
+add("recall_k", lambda spark, sf_dir: _quality(spark, sf_dir, "recall"), _quality_sql("recall"))
 
-def _sweep(param, values, modes=("connected",), variants=("clean", "rand", "rule")):
+
+def _sweep(param, values, graphs=("geo",), variants=_SETS):
     def run(spark, sf_dir):
-        targets = workloads.clean(spark, sf_dir)
-        g, ix = geo(spark, sf_dir)
-        sets = {v: workloads.variant(targets, v) for v in variants}
-        rows = [metrics.mrr(materialise(R.top_k(sets[v], ix, P.but(**{param: x}), mode=m)), targets).select(F.lit(m).alias("model"), F.lit(v).alias("queries"), F.lit(float(x)).alias(param), F.round("mrr", 6).alias("mrr")) for m in modes for v in variants for x in values]
+        rows = []
+        for g in graphs:
+            targets, ix = workloads.clean(spark, sf_dir, g), _index(spark, sf_dir, g, ("connected",))
+            for v in variants:
+                sets = materialise(workloads.variant(targets, v))
+                rows += [_mrr(_found(sets, ix, "connected", P.but(**{param: x})), targets).select(F.lit(g).alias("graph"), F.lit(v).alias("queries"), F.lit(float(x)).alias(param), "mrr") for x in values]
         return relational.union_all(rows)
 
     return run
 
 
-def _sweep_sql(param, values, variants=("clean", "rand", "rule")):
-    one = "({sql}) "
-    return " union all ".join(f"select * from ({O.sql([*O.rewrites('connected', query_set=v, **{param: x}), _RANKS], f'select {chr(39)}connected{chr(39)} as model, {chr(39)}{v}{chr(39)} as queries, {float(x)}::double as {param}, round(avg(coalesce(1.0::double / rank, 0)), 6) as mrr from ranks')})" for v in variants for x in values)
+def _sweep_sql(param, values, graphs=("geo",), variants=_SETS):
+    one = lambda g, v, x: O.sql(_ranks_sql("connected", v, g, **{param: x}), f"select '{g}' as graph, '{v}' as queries, {float(x)}::double as {param}, {_MRR_SQL} as mrr from ranks")
+    return " union all ".join(f"select * from ({one(g, v, x)})" for g in graphs for v in variants for x in values)
 
 
-add("sweep_eta", _sweep("eta", (0, 1, 5, 10, 15), variants=("clean", "rand")), _sweep_sql("eta", (0, 1, 5, 10, 15), ("clean", "rand")))
-add("sweep_beta", _sweep("beta", (0, 0.25, 0.33, 0.5, 1), variants=("clean", "rand")), _sweep_sql("beta", (0, 0.25, 0.33, 0.5, 1), ("clean", "rand")))
-add("sweep_m", _sweep("m", (1, 2, 5), variants=("rand",)), _sweep_sql("m", (1, 2, 5), ("rand",)))
+_BOTH = ("geo", "retail")
+add("sweep_eta", _sweep("eta", (0, 1, 5, 10, 15), _BOTH), _sweep_sql("eta", (0, 1, 5, 10, 15), _BOTH))
+add("sweep_beta", _sweep("beta", (0, 0.25, 0.33, 0.5, 1), _BOTH), _sweep_sql("beta", (0, 0.25, 0.33, 0.5, 1), _BOTH))
+add("sweep_m", _sweep("m", (1, 2, 3, 5, 8, 10, 12, 15)), _sweep_sql("m", (1, 2, 3, 5, 8, 10, 12, 15)))
 
 
-@query()
+def _ablation_sql():
+    mrr = lambda m, v: f"(select * from ({O.sql(_ranks_sql(m, v), f'select {_MRR_SQL} as x from ranks')}))"
+    one = lambda v: f"select '{v}' as queries, {mrr('holistic', v)} as holistic, {mrr('connected_plain', v)} as plain, {mrr('connected', v)} as whole"
+    rows = " union all ".join(one(v) for v in _SETS)
+    return f"select queries, holistic, plain, whole, round((plain - holistic) / holistic, 4) as gain_model, round((whole - plain) / plain, 4) as gain_rewards from ({rows})"
+
+
+@query(_ablation_sql())
 def ablation_rewards(spark, sf_dir):
     """MRR of the baseline, the model without and with rewards, and the gains from one to the next."""
     targets = workloads.clean(spark, sf_dir)
     g, ix = geo(spark, sf_dir)
     rows = []
-    for v in ("clean", "rand", "rule"):
+    for v in _SETS:
         q = workloads.variant(targets, v)
         cands = R.candidates_of(q, ix, P)
-        by = {"holistic": holistic.top_k(q, ix, P, cands=cands), "plain": R.top_k(q, ix, P, mode="connected_plain", cands=cands), "full": R.top_k(q, ix, P, cands=cands)}
+        by = {"holistic": holistic.top_k(q, ix, P, cands=cands), "plain": R.top_k(q, ix, P, mode="connected_plain", cands=cands), "whole": R.top_k(q, ix, P, cands=cands)}
         one = None
         for n, f in by.items():
             m = metrics.mrr(materialise(f), targets).select(F.round("mrr", 6).alias(n))
             one = m if one is None else one.crossJoin(m)
-        rows.append(one.select(F.lit(v).alias("queries"), "*", metrics.improvement(F.col("plain"), F.col("holistic")).alias("gain_model"), metrics.improvement(F.col("full"), F.col("plain")).alias("gain_rewards")))
+        gain = lambda new, old: F.round(metrics.improvement(F.col(new), F.col(old)), 4)
+        rows.append(one.select(F.lit(v).alias("queries"), "*", gain("plain", "holistic").alias("gain_model"), gain("whole", "plain").alias("gain_rewards")))
     return relational.union_all(rows)
 
 
-def _mrr_table(spark, sf_dir):
-    rows = [metrics.mrr(materialise(_full(spark, sf_dir, m, v)), workloads.clean(spark, sf_dir)).select(F.lit(m).alias("model"), F.lit(v).alias("queries"), F.round("mrr", 6).alias("mrr")) for m in ("connected", "text") for v in ("clean", "rand")]
-    return relational.union_all(rows)
-
-
-_MRRS = " union all ".join(f"select * from ({O.sql([*O.rewrites(m, query_set=v), _RANKS], f'select {chr(39)}{m}{chr(39)} as model, {chr(39)}{v}{chr(39)} as queries, round(avg(coalesce(1.0::double / rank, 0)), 6) as mrr from ranks')})" for m in ("connected", "text") for v in ("clean", "rand"))
-add("mrr_rollup", lambda spark, sf_dir: metrics.report(_mrr_table(spark, sf_dir), ["model", "queries"], "mrr").withColumn("mrr", F.round("mrr", 5)), f"select model, queries, round(avg(mrr), 5) as mrr from ({_MRRS}) group by rollup (model, queries)")
+_TABLE = {"names": ("model", "queries"), "modes": ("connected", "text"), "variants": ("clean", "rand")}
+_mrr_table, _MRRS = _per_run(_mrr, **_TABLE), _per_run_sql(_MRR_ROWS, **_TABLE)
+for _h, _g in (("rollup", "rollup (model, queries)"), ("cube", "cube (model, queries)"), ("sets", "grouping sets ((model), (queries))")):
+    add(f"mrr_{_h}", lambda spark, sf_dir, h=_h: metrics.report(_mrr_table(spark, sf_dir), ["model", "queries"], "mrr", h).withColumn("mrr", F.round("mrr", 5)), f"select model, queries, round(avg(mrr), 5) as mrr from ({_MRRS}) group by {_g}")
 add("mrr_pivot", lambda spark, sf_dir: metrics.pivot(_mrr_table(spark, sf_dir), "model", "queries", "mrr", ["clean", "rand"]), f"select model, max(mrr) filter (queries = 'clean') as clean, max(mrr) filter (queries = 'rand') as rand from ({_MRRS}) group by model")
 
 
-def _mrr_elsewhere(spark, sf_dir, graph, variant, d):
-    p = P.but(d=d)
-    g = G.of(spark, sf_dir, graph)
-    queries = workloads.clean(spark, sf_dir, graph)
-    rows = []
-    for mode in ("text", "connected"):
-        found = R.top_k(workloads.variant(queries, variant), I.build(g, p, model="text" if mode == "text" else "connected", strategy="resource"), p, mode=mode)
-        rows.append(metrics.mrr(materialise(found), queries).select(F.lit(mode).alias("model"), F.lit(variant).alias("queries"), F.round("mrr", 6).alias("mrr")))
-    return relational.union_all(rows)
+def _mrr_web(spark, sf_dir, variant):
+    queries, ix = workloads.clean(spark, sf_dir, "web"), _index(spark, sf_dir, "web", ("connected",))
+    return relational.union_all([_mrr(_found(workloads.variant(queries, variant), ix, m), queries).select(F.lit(m).alias("model"), F.lit(variant).alias("queries"), "mrr") for m in ("text", "connected")])
 
 
 for _v in ("clean", "rand"):
-    add(f"mrr_web_{_v}", lambda spark, sf_dir, v=_v: _mrr_elsewhere(spark, sf_dir, "web", v, 3))
+    _one = lambda m, v: O.sql(_ranks_sql(m, v, "web", queries=[O.clean_web(), O.variant(v)]), f"select '{m}' as model, '{v}' as queries, {_MRR_SQL} as mrr from ranks")
+    add(f"mrr_web_{_v}", lambda spark, sf_dir, v=_v: _mrr_web(spark, sf_dir, v), " union all ".join(f"select * from ({_one(m, _v)})" for m in ("text", "connected")))
+
+
+@query(O.sql(O.rewrites("connected"), "select query_id, min_by(rewrite, rank) as best, min_by(rewrite, rank) filter (rank = 2) as second, max_by(rewrite, rank) as last, count(*) as kept from rw group by query_id"))
+def best_rewrite(spark, sf_dir):
+    """The first, the second and the last rewrite of each query."""
+    found = _found(workloads.clean(spark, sf_dir), geo(spark, sf_dir)[1], "connected")
+    whole = (Window.unboundedPreceding, Window.unboundedFollowing)
+    at = relational.windowed(found, ["query_id"], [F.col("rank")], whole, best=F.first("rewrite"), second=F.nth_value("rewrite", 2), last=F.last("rewrite"), kept=F.count(F.lit(1)))
+    return at.where("rank = 1").select("query_id", "best", "second", "last", "kept")
+
+
+@query(O.sql(O.rewrites("connected"), "select query_id, count(*) as kept from rw group by query_id having count(*) >= 5"))
+def rich_queries(spark, sf_dir):
+    """Queries with at least five rewrites."""
+    found = _found(workloads.clean(spark, sf_dir), geo(spark, sf_dir)[1], "connected")
+    return relational.having(found, ["query_id"], F.count(F.lit(1)).alias("kept"), F.col("kept") >= 5)
 
 
 @query()
 def states_per_step(spark, sf_dir):
     """Partial rewrites generated and kept by each rewriter; pruning shows in the last column."""
-    _, ix = geo(spark, sf_dir, FULL)
+    _, ix = geo(spark, sf_dir, P)
     q = workloads.clean(spark, sf_dir)
-    return relational.union_all([cost.states(q, ix, FULL, n).withColumn("rewriter", F.lit(n)) for n in ("connected", "text", "holistic")])
+    return relational.union_all([cost.states(q, ix, P, n).withColumn("rewriter", F.lit(n)) for n in ("connected", "text", "holistic")])
 
 
-@query()
+@query(O.sql([*O.rewrites("connected"), f"all_ as (select query_id, 'rewritten' as form, rewrite from rw where rank = 1 union all select query_id, 'raw', array_to_string({O.tokens('text')}, '/') from queries)",
+    f"parts_ as (select query_id, form, unnest({O.canonical('rewrite')}) as seg from all_)", "size_ as (select seg, least(count(*), 300) as c from occ group by seg)"],
+    "select query_id, (sum(c) filter (form = 'rewritten'))::bigint as rewritten, (sum(c) filter (form = 'raw'))::bigint as raw from parts_ join size_ using (seg) group by query_id"))
 def match_sizes(spark, sf_dir):
     """Keyword elements of each query's best rewrite against those of the query as it is."""
     _, ix = geo(spark, sf_dir)
@@ -520,28 +667,64 @@ def match_sizes(spark, sf_dir):
 
 @query()
 def unfinished_long(spark, sf_dir):
-    """Long queries that the holistic baseline can't finish within its budget of states, against rewrites of the model."""
+    """Each long query under a limit of states: what the holistic baseline would need, and the rewrites that both rewriters give."""
     _, ix = geo(spark, sf_dir)
-    q = workloads.long_queries(spark, sf_dir)
-    return cost.timeouts(q, ix, RewriteParams(), 50_000)
+    return cost.unfinished(workloads.long_queries(spark, sf_dir), ix, P, 50_000)
 
 
-@query()
+@query(O.sql([*_GEO[:5]], "select n_a, l, n_c, n_max, n_a * l * (1 + pow(n_max * l, 2)) as bound_rows from (select count(*) as n_a, max(l)::bigint as l from (select node_id, sum(n) as l from occ where seg_len = 1 group by node_id)), (select sum(deg)::bigint as n_c, max(deg) as n_max from (select a, count(*) as deg from vnear group by a))"))
 def index_bound(spark, sf_dir):
     g, ix = geo(spark, sf_dir, model="text")
     return cost.predict_index(g, ix.occurrences, G.reach(g, 3, strategy="resource", values_only=True), 2)
 
 
+# --- experiments that measure time or size ---
+
+
+@query()
+def time_vs_k(spark, sf_dir):
+    """Mean milliseconds a query of three rewriters over k, on a stored index."""
+    return cost.rewriting_times(spark, sf_dir, "geo", P, ("connected", "text", "holistic"), (1, 5, 10), ("clean",))
+
+
+@query()
+def index_table(spark, sf_dir):
+    """Bytes, rows and seconds of the token, text, connected and holistic indexes of each graph."""
+    return cost.index_table(spark, sf_dir, ("geo", "retail"), P)
+
+
+@query()
+def search_times(spark, sf_dir):
+    """Seconds of rewriting and of searching, for each query set, rewriter and engine."""
+    return cost.search_times(spark, sf_dir, "geo", P, ("connected", "raw"), ("path_join", "expand"), _SETS)
+
+
+@query()
+def state_growth(spark, sf_dir):
+    """Extensions generated against the analytic bound, over m and k."""
+    _, ix = geo(spark, sf_dir)
+    return cost.growth(workloads.clean(spark, sf_dir), ix, P, [2, 5, 10], [1, 10])
+
+
 # --- relational operators ---
 
 _LOG = "log as (select q.query_id, e.user_id as session_id, e.ts, e.event_id from events e join (select query_id, row_number() over (order by query_id) - 1 as slot, count(*) over () as n from clean_q) q on e.event_id % q.n = q.slot)"
 
 
-@query(O.sql([O.clean(), _LOG], "select query_id, session_id, ts, coalesce((select max(event_id) from events v where v.event_type = 'signup' and v.ts = (select max(ts) from events w where w.event_type = 'signup' and w.ts <= log.ts)), -1) as version from log"))
+@query(O.sql([O.clean(), _LOG, "builds as (select date_trunc('day', ts) as ts, max(event_id) as version from events where event_type = 'signup' group by 1)"], "select query_id, session_id, ts, coalesce((select max_by(version, b.ts) from builds b where b.ts <= log.ts), -1) as version from log"))
 def asof_index_version(spark, sf_dir):
-    log = workloads.query_log(spark, sf_dir, workloads.clean(spark, sf_dir)).select("query_id", "session_id", "ts").withColumn("one", F.lit(1))
-    builds = table(spark, sf_dir, "events").where("event_type = 'signup'").groupBy("ts").agg(F.max("event_id").alias("version")).withColumn("one", F.lit(1))
-    return relational.asof(log, builds, "ts", ["one"], "version").drop("one").withColumn("version", F.coalesce("version", F.lit(-1)))
+    """The index version that was valid when a query came; an index is built for each day with signups."""
+    log = workloads.query_log(spark, sf_dir, workloads.clean(spark, sf_dir)).select("query_id", "session_id", "ts")
+    builds = table(spark, sf_dir, "events").where("event_type = 'signup'").groupBy(F.date_trunc("day", "ts").alias("ts")).agg(F.max("event_id").alias("version"))
+    return relational.asof_version(log, builds, "ts", "version").withColumn("version", F.coalesce("version", F.lit(-1)))
+
+
+@query("select event_id, user_id, (select max_by(v.event_id, (v.ts, v.event_id)) from events v where v.event_type = 'view' and v.user_id = e.user_id and v.ts <= e.ts) as view_id from events e where event_type = 'click'")
+def asof_last_view(spark, sf_dir):
+    """The latest view of the same user at or before each click."""
+    e = table(spark, sf_dir, "events", ["event_id", "user_id", "ts", "event_type"])
+    views = e.where("event_type = 'view'").groupBy("user_id", "ts").agg(F.max("event_id").alias("view_id"))
+    return relational.asof(e.where("event_type = 'click'").select("event_id", "user_id", "ts"), views, "ts", ["user_id"], "view_id").select("event_id", "user_id", "view_id")
 
 
 @query("select a.event_id as view_id, b.event_id as click_id from events a join events b on a.user_id = b.user_id and a.event_type = 'view' and b.event_type = 'click' and epoch(b.ts) between epoch(a.ts) and epoch(a.ts) + 7200")
@@ -571,15 +754,15 @@ def event_rate_range(spark, sf_dir):
     return table(spark, sf_dir, "events").select("event_id", F.count(F.lit(1)).over(w).alias("lately"))
 
 
-@query("select event_type, round(exp(sum(ln(1 + value / 1000))), 6) as product from events where event_id < 1000 and value >= 0 group by event_type")
+@query("select user_id, round(exp(sum(ln(1 + value / 1000))), 6) as product from events where value >= 0 group by user_id")
 def likelihood_product(spark, sf_dir):
-    e = table(spark, sf_dir, "events", ["event_type", "value"], (F.col("event_id") < 1000) & (F.col("value") >= 0))
-    return e.withColumn("x", 1 + F.col("value") / 1000).groupBy("event_type").agg(F.round(relational.product("x"), 6).alias("product"))
+    e = table(spark, sf_dir, "events", ["user_id", "value"], F.col("value") >= 0)
+    return e.withColumn("x", 1 + F.col("value") / 1000).groupBy("user_id").agg(F.round(relational.product("x"), 6).alias("product"))
 
 
 @query("select event_type, round(sum(ln(1 + value / 1000)), 4) as log_product from events where value >= 0 group by event_type")
 def likelihood_log_product(spark, sf_dir):
-    """The product over all events, as its logarithm: the product itself leaves the range of doubles. ``likelihood_product`` is a sample of it."""
+    """The product over all events, as its logarithm: the product itself leaves the range of doubles."""
     e = table(spark, sf_dir, "events", ["event_type", "value"], F.col("value") >= 0)
     return e.groupBy("event_type").agg(F.round(relational.log_product(1 + F.col("value") / 1000), 4).alias("log_product"))
 
