@@ -30,6 +30,117 @@ def test_segment_counts_of_odd_labels(spark):
     assert "x z" in {r.seg for r in I.occurrences(df, 2, window="wide").collect()}
 
 
+def test_wide_windows_are_all_choices_of_places(spark):
+    from collections import Counter
+    from itertools import combinations
+
+    words = "a b a c d b".split()
+    for longest in (1, 2, 3, 4):
+        want = Counter(" ".join(sorted(words[p] for p in places)) for k in range(1, longest + 1) for places in combinations(range(len(words)), k) if places[-1] - places[0] < longest)
+        df = spark.createDataFrame([("1", " ".join(words)), ("2", None), ("3", "")], "node_id string, label string")
+        assert {r.seg: r.n for r in I.occurrences(df, longest - 1, window="wide").collect()} == dict(want)
+        tight = Counter(" ".join(sorted(words[i : i + k])) for k in range(1, longest + 1) for i in range(len(words) - k + 1))
+        assert {r.seg: r.n for r in I.occurrences(df, longest - 1).collect()} == dict(tight)
+
+
+def test_unlinked_tokens_against_all_pairs(spark):
+    g = publications(spark)
+    occ = I.occurrences(g.values(), 2)
+    counts = I.segment_counts(occ)
+    conns = I.connections(occ, I.linked(occ, G.reach(g, 3, values_only=True), 2), 2)
+    linked = {(r.prev, r.seg) for r in conns.collect()}
+    words = [r.seg for r in counts.where("seg_len = 1").collect()]
+    got = {r.prev: r.tokens for r in I.unlinked(counts, conns).collect()}
+    assert got == {a: sum((a, b) not in linked for b in words) for a in words}
+    some = spark.createDataFrame([("john",), ("nothing",)], "seg string")
+    assert sorted(r.seg for r in I.invalid_pairs(counts, conns, some).collect()) == sorted(b for b in words if ("john", b) not in linked)
+
+
+def test_witnesses_are_least_and_greatest(spark):
+    labels = {"hub": {"l": "h"}} | {f"s{i}": {"l": "x" if i % 2 else "y"} for i in range(9)}
+    g = graph(spark, labels, [("hub", f"s{i}") for i in range(9)])
+    occ = I.occurrences(g.values(), 1)
+    found = {(r.node_id, r.seg): sorted(r.sources) for r in G.witness(occ, g.edges, 3).collect()}
+    assert found[("hub.l", "x")] == ["s1.l", "s7.l"] and found[("hub.l", "h")] == ["hub.l"]
+
+
+def test_rewards_multiply(spark):
+    from graphkw.operators import rewards as W
+
+    ix, q = I.build(publications(spark)), spark.createDataFrame([(1, "john mccarthy turing award")], "query_id long, text string")
+    for rewards in ((), (W.LENGTH,), (W.LENGTH, W.compactness(0.7)), (W.compactness(0.7),)):
+        rows = [sorted((r.rewrite, round(r.score, 9), round(r.log_r, 9)) for r in f.collect()) for f in (R.top_k(q, ix, rewards=rewards), R.top_k(q, ix, rewards=rewards, executor="grouped"), R.exhaustive(q, ix, rewards=rewards))]
+        assert rows[0] == rows[1] == rows[2] and rows[0]
+        for text, _, log_r in rows[0]:
+            lengths = [k for s in text.split("/") for k in range(1, s.count("+") + 2)][1:]
+            want = (0.33 * sum(lengths) if W.LENGTH in rewards else 0) - (0.7 * text.count("/") if len(rewards) and rewards[-1].name == "compactness" else 0)
+            assert abs(log_r - want) < 1e-9
+
+
+def test_index_of_longer_contexts(spark):
+    q = spark.createDataFrame([(1, "article john mccarthy turing award")], "query_id long, text string")
+    for n, d in ((1, 3), (3, 3), (2, 2), (2, 4)):
+        p = RewriteParams(N=n, d=d)
+        ix = I.build(publications(spark), p)
+        for mode in ("text", "connected"):
+            rows = [sorted((r.rewrite, round(r.score, 9)) for r in f.collect()) for f in (R.top_k(q, ix, p, mode=mode), R.top_k(q, ix, p, mode=mode, executor="grouped"), R.exhaustive(q, ix, p, mode=mode))]
+            assert rows[0] == rows[1] == rows[2]
+
+
+def test_large_vocabularies_are_not_compared_pair_by_pair(spark, monkeypatch):
+    monkeypatch.setattr(C, "BROADCAST_TOKENS", 2)
+    words, vocab = spark.createDataFrame([("ab",)], "q string"), spark.createDataFrame([(c,) for c in "abc"], "token string")
+    with pytest.raises(ValueError):
+        C.edit_pairs(words, vocab, RewriteParams(), "none")
+
+
+def test_surface(spark, tmp_path):
+    from graphkw import session, sources
+    from graphkw.sources import specs
+
+    ix = I.build(publications(spark))
+    session.register(spark, {"segments": ix.segments}, "kwt_")
+    assert spark.sql("select count(*) from kwt_segments").first()[0] == ix.segments.count()
+    I.save_bucketed(ix.segments, "gkw_bucketed_segments", "seg", 3)
+    assert spark.table("gkw_bucketed_segments").count() == ix.segments.count()
+    spark.sql("drop table gkw_bucketed_segments")
+    q = spark.createDataFrame([(1, "john award"), (2, "turing")], "query_id long, text string")
+    for fmt in ("csv", "json", "orc", "parquet"):
+        q.write.format(fmt).option("header", "true").save(str(tmp_path / fmt))
+        assert sorted(map(tuple, sources.read_queries(spark, str(tmp_path / fmt), fmt, "query_id long, text string").collect())) == [(1, "john award"), (2, "turing")]
+    found = R.top_k(q, ix, RewriteParams(k=3))
+    S.register_rewriter(spark, found)
+    assert [r.rank for r in spark.sql("select * from kw_rewrite(2, 1)").collect()] == [1]
+    best = {r.query_id: [x.rewrite for x in r.rows] for r in RL.best_rows(found, ["query_id"], [F.desc("score"), F.col("rewrite")], ["rewrite"], 2).collect()}
+    assert best[2] == ["turing", "tuning"] and len(best[1]) <= 2
+    part = specs.inferred("orders", spark.createDataFrame([], "o_orderkey long, o_custkey long, o_status string, n int"))
+    assert part.keys == ("o_orderkey",) and part.texts == ("o_status",) and [c for c, _ in part.refs] == ["o_custkey"]
+    assert [r.a for r in RL.having(spark.range(5).selectExpr("id % 2 as a"), ["a"], F.count(F.lit(1)).alias("n"), F.col("n") > 2).collect()] == [0]
+    assert metrics.overlap(*[spark.createDataFrame([(1, ["b", "a"]), (1, ["c"])][:k], "query_id long, elements array<string>") for k in (1, 2)]).count() == 1
+    assert metrics.valid_share(found, found.where("query_id = 2")).first().valid_share < 1
+    times = spark.createDataFrame([(float(i),) for i in range(101)], "seconds double")
+    from graphkw.evaluation import cost
+
+    assert tuple(cost.latency_quantiles(times).first()) == (50.0, 90.0, 99.0) and cost.speedup(4, 2) == 2
+
+
+def test_connections_by_pairs_and_cliques(spark):
+    g = publications(spark)
+    occ, reach = I.occurrences(g.values(), 2), G.reach(publications(spark), 3, values_only=True)
+    held = [(r.node_id, r.seg, r.seg_len, r.n) for r in occ.collect()]
+    near = {(r.a, r.b) for r in reach.collect()}
+    want = {}
+    for a, s, k, n in held:
+        for b, t, m, w in held:
+            if (a, b) in near and k + m <= 3:
+                want[(t, s)] = want.get((t, s), 0) + n * w
+    assert {(r.prev, r.seg): r.cnt for r in I.connections(occ, None, 2, count="pairs", reach=reach).collect()} == want
+    linked = I.linked(occ, reach, 2)
+    star = {(r.prev, r.seg): r.cnt for r in I.connections(occ, linked, 2).collect()}
+    clique = {(r.prev, r.seg): r.cnt for r in I.connections(occ, linked, 2, shape="clique").collect()}
+    assert clique == {k: v for k, v in star.items() if "|" not in k[0] or tuple(k[0].split("|")) in star}
+
+
 def test_connections_need_another_node(spark):
     g = graph(spark, {"r": {"a": "x y"}, "s": {"a": "x", "b": "y"}}, [])
 

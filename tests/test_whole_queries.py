@@ -14,6 +14,5 @@ def test_log_product_takes_every_event(spark, tmp_path):
         assert got[kind] == pytest.approx(sum(math.log(1 + v / 1000) for _, k, v in rows if k == kind and v is not None and v >= 0), abs=1e-3)
 
 
-def test_full_settings_are_the_defaults():
-    assert Q.FULL == RewriteParams() and (Q.FULL.m, Q.FULL.k, Q.FULL.match_limit) == (10, 10, 300)
-    assert {f"topk_{x}_full" for x in ("conn_geo", "text_geo", "plain_geo", "conn_geo_rand", "conn_geo_rule", "conn_retail")} <= set(Q.QUERIES)
+def test_settings_are_the_defaults():
+    assert Q.P == RewriteParams() and (Q.P.N, Q.P.d, Q.P.m, Q.P.k, Q.P.match_limit) == (2, 3, 10, 10, 300)
