@@ -6,49 +6,18 @@ import ctypes
 import os
 import shutil
 import tempfile
-import uuid
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from graphkw.session import discard, materialise, remove, shared_dir
+
 try:
     _trim = ctypes.CDLL("libc.so.6").malloc_trim
 except (OSError, AttributeError):  # not the GNU library
     _trim = None
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """A fresh folder path below ``spark.checkpoint.dir``, which the driver and all executors share.
-
-    Where the session has no such setting (tests on one machine), a temporary folder of this process is used.
-    """
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not base:
-        base = "file://" + tempfile.mkdtemp(prefix="graphkw-")
-    return f"{base.rstrip('/')}/graphkw-{uuid.uuid4().hex}"
-
-
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Give the session a checkpoint folder only where it has none."""
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="graphkw-"))
-
-
-def materialise(df: DataFrame, path: str | None = None, **options: str) -> DataFrame:
-    """Write ``df`` as compressed Parquet into the shared folder and read it back: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = path or shared_dir(spark)
-    df.write.options(**({"compression": "zstd"} | options)).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    """Delete a folder of the shared file system (through Hadoop, so that any store works)."""
-    jvm = spark.sparkContext._jvm
-    p = jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
-
-
 def ship(spark: SparkSession) -> None:
     """Send this package to the Python workers, once an application, where their path doesn't have it anyway."""
     root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
@@ -84,3 +53,6 @@ def slices(sizes, limit: int):
         total += n
     if len(sizes) > a:
         yield a, len(sizes)
+
+
+__all__ = ["discard", "materialise", "release", "remove", "shared_dir", "ship", "slices", "table"]

@@ -19,6 +19,14 @@ def put(folder: str, name: str, data: bytes) -> None:
     store.move(draft, f"{path}/{name}")
 
 
+def make(folder: str) -> None:
+    """Make the folder, so that it can be read even if no task has anything to put there."""
+    from pyarrow import fs
+
+    store, path = fs.FileSystem.from_uri(folder)
+    store.create_dir(path, recursive=True)
+
+
 def read(spark: SparkSession, folder: str, pattern: str) -> DataFrame:
     """(path, content) of the files whose names match; drafts of failed attempts begin with _ and are skipped."""
     return spark.read.format("binaryFile").option("pathGlobFilter", pattern).load(folder).select("path", "content")
