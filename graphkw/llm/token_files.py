@@ -9,7 +9,9 @@ blocks of a file side by side.
 File: magic ``GKHF1\\n``; five little-endian int64 (documents, blocks, bytes of ids, width of an id, table digest); then
 int64 doc_id, int64 token count per document, int64 bit offset and int32 id count per block, the coded ids. The folder's
 ``codes.table`` holds one length byte for each id. Null texts count as empty; a null doc_id sorts first and comes back as
-null; repeated doc_ids stay separate documents, in the order of their ids' checksum.
+null; repeated doc_ids and equal rows stay separate documents, in the order of their coded bytes' checksum. An empty table
+gives a code table, no other file and no rows. Texts of any length are read whole; only doc_id and text are read, so other
+columns can't clash.
 """
 
 from __future__ import annotations
@@ -18,26 +20,38 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from graphkw.llm import files
-from graphkw.llm.common import materialise, release, shared_dir, slices, table
+from graphkw.llm.common import discard, materialise, release, shared_dir, slices, table
 from graphkw.llm.tokens import default_vocabulary, encoder
 
-MAX_BITS, BLOCK, FILE_BYTES, SLICE_BYTES = 16, 1024, 8 << 20, 4 << 20
+MAX_BITS, BLOCK, FILE_BYTES, SLICE_BYTES, RANGE_BYTES = 16, 1024, 8 << 20, 4 << 20, 24 << 20
 MAGIC, NO_ID = b"GKHF1\n", np.iinfo(np.int64).min
 
 
-def text_slices(batches, *names):
-    """Record batches cut so that their texts hold at most SLICE_BYTES (a longer text comes alone)."""
+def text_slices(batches, *names, limit: int = SLICE_BYTES):
+    """Record batches cut so that their texts hold at most ``limit`` bytes (a longer text comes alone)."""
     for batch in batches:
         text = batch.column("text").cast(pa.large_string())
-        sizes = pa.compute.fill_null(pa.compute.binary_length(text), 0).to_pylist()
-        for a, b in slices(sizes, SLICE_BYTES):
+        sizes = pc.fill_null(pc.binary_length(text), 0).to_pylist()
+        for a, b in slices(sizes, limit):
             yield (text.slice(a, b - a).cast(pa.string()), *(batch.column(n).slice(a, b - a) for n in names))
-            release()
+            release()  # a third less memory at the peak, for a twentieth of the time
+
+
+def binaries(data: np.ndarray, ends: np.ndarray) -> pa.Array:
+    """Consecutive parts of ``data`` as binary values; ``ends`` are the bounds in bytes, from 0."""
+    return pa.Array.from_buffers(pa.binary(), len(ends) - 1, [None, pa.py_buffer(ends.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(data))])
+
+
+def flat_ids(column: pa.Array, width: int) -> np.ndarray:
+    """The ids of all binary values of a column, one after the other, without a copy."""
+    ends = np.frombuffer(column.buffers()[1], np.int32, len(column) + 1, 4 * column.offset)
+    return np.frombuffer(column.buffers()[2], f"<u{width}", int(ends[-1] - ends[0]) // width, int(ends[0])) if len(column) and ends[-1] > ends[0] else np.zeros(0, f"<u{width}")
 
 
 def tokenise(docs: DataFrame, vocabulary: str, end_id: int) -> DataFrame:
@@ -45,11 +59,11 @@ def tokenise(docs: DataFrame, vocabulary: str, end_id: int) -> DataFrame:
 
     def run(batches):
         enc = encoder(vocabulary)
-        end = np.array([end_id], enc.dtype).tobytes()
         for text, doc in text_slices(batches, "doc_id"):
             ids, at = enc.encode(text)
-            rows = [ids[a:b].tobytes() + end for a, b in zip(at[:-1], at[1:])]
-            yield pa.RecordBatch.from_arrays([doc.cast(pa.int64()), pa.array(np.diff(at) + 1), pa.array(rows, pa.binary())], ["doc_id", "n_tokens", "ids"])
+            ids = np.insert(ids, at[1:], end_id)
+            at = at + np.arange(len(at))
+            yield pa.RecordBatch.from_arrays([doc.cast(pa.int64()), pa.array(np.diff(at)), binaries(ids, at * enc.dtype.itemsize)], ["doc_id", "n_tokens", "ids"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_tokens long, ids binary")
 
@@ -64,11 +78,8 @@ def count_ids(coded: DataFrame, width: int) -> dict[int, int]:
     def run(batches):
         total = np.zeros(1 << 16, np.int64)
         for batch in batches:
-            for r in batch.column("ids"):
-                c = np.bincount(np.frombuffer(r.as_buffer(), f"<u{width}"))
-                if len(c) > len(total):
-                    total = np.pad(total, (0, len(c) - len(total)))
-                total[: len(c)] += c
+            c = np.bincount(flat_ids(batch.column("ids"), width), minlength=len(total))
+            total = c + np.pad(total, (0, len(c) - len(total)))
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], ["id", "n"])
 
@@ -190,44 +201,52 @@ def read_file(data: bytes, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return doc, tokens, decode_blocks(coded, bits, counts, lengths)
 
 
-def encode_documents(tokens: DataFrame, lengths: np.ndarray, width: int, cuts: list[float]) -> DataFrame:
-    """(doc_id, n_tokens, payload, checkpoints, counts, tie, range): every document coded on its own; range: of its doc_id."""
-    bounds_of_ranges = np.unique(np.array(cuts, np.float64)).astype(np.int64)
+def ranges_of(doc: np.ndarray, tie: np.ndarray, cuts: np.ndarray) -> np.ndarray:
+    """The range of each document. A doc_id that is several cuts at once, as very many rows have it, is spread by ``tie``."""
+    low, high = np.searchsorted(cuts, doc, "left"), np.searchsorted(cuts, doc, "right")
+    return low + ((tie * (high - low + 1)) >> 32)
+
+
+def encode_documents(tokens: DataFrame, lengths: np.ndarray, width: int, cuts: np.ndarray) -> DataFrame:
+    """(doc_id, n_tokens, payload, checkpoints, counts, tie, range): every document coded on its own; range: of its doc_id and tie."""
     code = tokens.sparkSession.sparkContext.broadcast((canonical(lengths), lengths))
 
     def run(batches):
         words, size = code.value
         for batch in batches:
             doc, n, ids = (batch.column(c) for c in ("doc_id", "n_tokens", "ids"))
-            count = n.to_numpy()
-            for a, b in slices((count * 8).tolist(), 8 * SLICE_BYTES):
-                flat = np.frombuffer(b"".join(ids.slice(a, b - a).to_pylist()), f"<u{width}")
-                bounds = np.concatenate(([0], np.cumsum(count[a:b])))
-                coded, at, inner = encode_ids(flat, bounds, words, size)
-                raw = coded.tobytes()
-                pay, marks, each, tie = [], [], [], []
-                known = doc.slice(a, b - a)
-                at_range = np.where(known.is_null().to_numpy(zero_copy_only=False), 0, np.searchsorted(bounds_of_ranges, known.fill_null(0).to_numpy(), side="right"))
-                for k in range(b - a):
-                    i, j = int(bounds[k]), int(bounds[k + 1])
-                    pay.append(raw[at[k] : at[k + 1]])
-                    marks.append(inner[i:j:BLOCK].astype("<i8").tobytes())
-                    blocks = -(-(j - i) // BLOCK)
-                    each.append(np.array([BLOCK] * (blocks - 1) + [j - i - BLOCK * (blocks - 1)], "<i4").tobytes())
-                    tie.append(zlib.crc32(pay[-1]))
-                yield pa.RecordBatch.from_arrays([doc.slice(a, b - a), n.slice(a, b - a), pa.array(pay, pa.binary()), pa.array(marks, pa.binary()), pa.array(each, pa.binary()), pa.array(tie, pa.int64()), pa.array(at_range, pa.int64())], ["doc_id", "n_tokens", "payload", "checkpoints", "counts", "tie", "range"])
-
-    return tokens.mapInArrow(run, "doc_id long, n_tokens long, payload binary, checkpoints binary, counts binary, tie long, range long")
-
-
-def write(tokens: DataFrame, folder: str, vocabulary_size: int, width: int, partitions: int) -> DataFrame:
-    """Write the token files in ascending doc_id; gives (file, docs, tokens), which is materialised."""
+            every = n.to_numpy()
+            for a, b in slices((every * 8).tolist(), 8 * SLICE_BYTES):
+                count, known = every[a:b], doc.slice(a, b - a)
+                bounds = np.concatenate(([0], np.cumsum(count)))
+                coded, at, inner = encode_ids(flat_ids(ids.slice(a, b - a), width), bounds, words, size)
+                view = memoryview(coded)
+                tie = np.array([zlib.crc32(view[i:j]) for i, j in zip(at[:-1].tolist(), at[1:].tolist())], np.int64)
+                blocks = -(-count // BLOCK)
+                ends = np.concatenate(([0], np.cumsum(blocks)))
+                first = np.repeat(bounds[:-1] - BLOCK * ends[:-1], blocks) + BLOCK * np.arange(ends[-1])
+                each = np.minimum(BLOCK, np.repeat(bounds[1:], blocks) - first)
+                place = ranges_of(known.fill_null(int(NO_ID)).to_numpy(), tie, cuts)
+                columns = [known, n.slice(a, b - a), binaries(coded, at), binaries(inner[first].astype("<i8"), ends * 8), binaries(each.astype("<i4"), ends * 4), pa.array(tie), pa.array(place, pa.int32())]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "n_tokens", "payload", "checkpoints", "counts", "tie", "range"])
+
+    return tokens.mapInArrow(run, "doc_id long, n_tokens long, payload binary, checkpoints binary, counts binary, tie long, range int")
+
+
+def write(tokens: DataFrame, folder: str, vocabulary_size: int, width: int, range_bytes: int = RANGE_BYTES) -> DataFrame:
+    """Write the token files in ascending doc_id; gives (file, range, docs, tokens), which is materialised.
+
+    The number of ranges follows from the ids' bytes, and each range is one task.
+    """
     lengths = code_lengths(count_ids(tokens, width), vocabulary_size)
     files.put(folder, "codes.table", lengths.tobytes())
     digest = zlib.crc32(lengths.tobytes())
-    cuts = tokens.stat.approxQuantile("doc_id", [k / partitions for k in range(1, partitions)], 0.2 / partitions)  # one number for each partition
-    coded = encode_documents(tokens, lengths, width, cuts)
-    ordered = coded.repartition(partitions, "range").sortWithinPartitions("range", F.col("doc_id").asc_nulls_first(), "tie")
+    total = tokens.agg(F.sum("n_tokens")).first()[0] or 0
+    ranges = max(1, -(-total * width // range_bytes))
+    keys = tokens.select(F.coalesce("doc_id", F.lit(int(NO_ID))).alias("doc_id"))
+    cuts = keys.stat.approxQuantile("doc_id", [k / ranges for k in range(1, ranges)], 0.2 / ranges) if ranges > 1 else []  # one number for each range
+    coded = encode_documents(tokens, lengths, width, np.sort(np.array(cuts, np.float64)).clip(-(2.0**63), 2.0**63 - 1024).astype(np.int64))
+    ordered = coded.repartitionById(ranges, "range").sortWithinPartitions("range", F.col("doc_id").asc_nulls_first(), "tie")
 
     def run(batches):
         names, rows, size, now, k = [], [], 0, None, 0
@@ -237,7 +256,7 @@ def write(tokens: DataFrame, folder: str, vocabulary_size: int, width: int, part
             name = f"range-{now:07d}-{k:05d}.gkhf"
             doc, n, pay, marks, each, _ = zip(*rows)
             files.put(folder, name, pack_file([NO_ID if d is None else d for d in doc], n, pay, marks, each, width, digest))
-            names.append((name, len(rows), sum(n)))
+            names.append((name, now, len(rows), sum(n)))
             rows, size, k = [], 0, k + 1
 
         for batch in batches:
@@ -250,50 +269,61 @@ def write(tokens: DataFrame, folder: str, vocabulary_size: int, width: int, part
                 size += len(row[2]) + 64
         if rows:
             flush()
-        name, docs, tokens_ = zip(*names) if names else ((), (), ())
-        yield pa.RecordBatch.from_arrays([pa.array(name, pa.string()), pa.array(docs, pa.int64()), pa.array(tokens_, pa.int64())], ["file", "docs", "tokens"])
+        columns = zip(*names) if names else ((), (), (), ())
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, (pa.string(), pa.int32(), pa.int64(), pa.int64()))], ["file", "range", "docs", "tokens"])
+
+    return materialise(ordered.mapInArrow(run, "file string, range int, docs long, tokens long"))
 
-    return materialise(ordered.mapInArrow(run, "file string, docs long, tokens long"))
 
+def read(spark: SparkSession, folder: str, vocabulary_size: int, digest: bool = False) -> DataFrame:
+    """(file, place, doc_id, n_tokens, before, ids): documents of all files; before: ids that precede it in its file.
 
-def read(spark: SparkSession, folder: str, vocabulary_size: int) -> DataFrame:
-    """(file, place, doc_id, n_tokens, before, ids): documents of all files; before: ids that precede it in its file."""
+    ids are little-endian unsigned 32-bit integers; with ``digest`` their CRC-32 comes instead, as ``ids_crc32``.
+    """
     table_bytes = files.read(spark, folder, "codes.table").collect()[0].content  # one byte for each id of the vocabulary
     lengths = spark.sparkContext.broadcast(np.frombuffer(bytes(table_bytes), np.uint8)[:vocabulary_size])
+    last = "ids_crc32" if digest else "ids"
 
     def run(batches):
         for batch in batches:
             for path, content in zip(batch.column("path").to_pylist(), batch.column("content")):
                 doc, n, ids = read_file(content.as_buffer().to_pybytes(), lengths.value)
+                ids = ids.astype("<u4", copy=False)
                 at = np.concatenate(([0], np.cumsum(n)))
-                rows = [ids[a:b].astype("<u4").tobytes() for a, b in zip(at[:-1], at[1:])]
-                for a, b in slices([len(r) for r in rows], 4 * SLICE_BYTES):
+                view = memoryview(ids)
+                for a, b in slices((4 * n).tolist(), 4 * SLICE_BYTES):
+                    if digest:
+                        values = pa.array([zlib.crc32(view[i:j]) for i, j in zip(at[a:b].tolist(), at[a + 1 : b + 1].tolist())], pa.int64())
+                    else:
+                        values = binaries(ids[at[a] : at[b]], 4 * (at[a : b + 1] - at[a]))
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array([path.rsplit("/", 1)[1]] * (b - a)), pa.array(np.arange(a, b)), pa.array(doc[a:b], mask=doc[a:b] == NO_ID), pa.array(n[a:b]), pa.array(at[a:b]), pa.array(rows[a:b], pa.binary())],
-                        ["file", "place", "doc_id", "n_tokens", "before", "ids"],
+                        [pa.array([path.rsplit("/", 1)[1]] * (b - a)), pa.array(np.arange(a, b)), pa.array(doc[a:b], mask=doc[a:b] == NO_ID), pa.array(n[a:b]), pa.array(at[a:b]), values],
+                        ["file", "place", "doc_id", "n_tokens", "before", last],
                     )
 
-    return files.read(spark, folder, "*.gkhf").mapInArrow(run, "file string, place long, doc_id long, n_tokens long, before long, ids binary")
+    return files.read(spark, folder, "*.gkhf").mapInArrow(run, f"file string, place long, doc_id long, n_tokens long, before long, {last} {'long' if digest else 'binary'}")
 
 
 def with_starts(documents: DataFrame, manifest: DataFrame) -> DataFrame:
-    """Adds ``start``: ids of all documents before this one, from the files' totals (a row for each file, not for each document)."""
-    before = Window.orderBy("file").rowsBetween(Window.unboundedPreceding, -1)
-    totals = manifest.select("file", F.coalesce(F.sum("tokens").over(before), F.lit(0)).alias("_base"))
+    """Adds ``start``: ids of all documents before this one, from the totals of ranges (few) and of the files inside each."""
+    earlier = Window.orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    inside = Window.partitionBy("range").orderBy("file").rowsBetween(Window.unboundedPreceding, -1)
+    ranges = manifest.groupBy("range").agg(F.sum("tokens").alias("t")).select("range", F.coalesce(F.sum("t").over(earlier), F.lit(0)).alias("_range_base"))
+    totals = manifest.select("file", "range", F.coalesce(F.sum("tokens").over(inside), F.lit(0)).alias("_file_base")).join(ranges, "range")
+    totals = totals.select("file", (F.col("_range_base") + F.col("_file_base")).alias("_base"))
     return documents.join(totals, "file").withColumn("start", F.col("_base") + F.col("before")).drop("_base")
 
 
-def run_round_trip(docs: DataFrame, vocabulary: str, end_id: int = 0) -> DataFrame:
-    """Encode, write, read: (doc_id, start, n_tokens, ids) as the files have them."""
+def run_round_trip(docs: DataFrame, vocabulary: str, end_id: int = 0, digest: bool = False) -> DataFrame:
+    """Encode, write, read: (doc_id, start, n_tokens, ids) as the files have them, or ids_crc32 with ``digest``."""
     spark = docs.sparkSession
     enc = encoder(vocabulary)
-    width, folder = enc.dtype.itemsize, shared_dir(spark)
+    folder = shared_dir(spark)
     tokens = materialise(tokenise(docs, vocabulary, end_id))
-    partitions = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    manifest = write(tokens, folder, enc.size, width, partitions)
-    return with_starts(read(spark, folder, enc.size), manifest).select("doc_id", "start", "n_tokens", "ids")
+    manifest = write(tokens, folder, enc.size, enc.dtype.itemsize)
+    discard(tokens)
+    return with_starts(read(spark, folder, enc.size, digest), manifest).select("doc_id", "start", "n_tokens", "ids_crc32" if digest else "ids")
 
 
 def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
-    coded = run_round_trip(table(spark, sf_dir, "documents"), default_vocabulary())
-    return coded.select("doc_id", "start", "n_tokens", F.crc32("ids").alias("ids_crc32"))
+    return run_round_trip(table(spark, sf_dir, "documents"), default_vocabulary(), digest=True)
