@@ -14,17 +14,18 @@ the first copy stays. Work is spread so that equal windows of ``length`` bytes a
 
 Blocks of documents are compressed record batches, written once. Inside a block equal runs are merged before anything is
 shuffled, so a passage that a third of all documents share sends one run a block. Null texts count as empty; a null doc_id
-counts as larger than any other; documents with one doc_id never remove each other's text; texts shorter than ``length``
-are left as they are. Whole texts are read, of any length.
+counts as larger than any other; documents with one doc_id, and so repeated rows, never remove each other's text; texts shorter
+than ``length`` are left as they are. Of suffixes that tie the order doesn't matter, as only smaller doc_ids count. Whole texts
+are read, of any length. An empty table gives no rows. Whole rows travel as stored blocks, so columns may have any names.
 """
 
 from __future__ import annotations
 
-import gc
 import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 import zstandard
 from pyspark import TaskContext
@@ -33,7 +34,9 @@ from pyspark.sql import functions as F
 
 from graphkw.llm.common import materialise, release, slices, table
 
-LENGTH, GRAM, BLOCK_BYTES, BUCKET_BYTES, CHUNK = 50, 16, 4 << 20, 4 << 20, 1 << 20
+LENGTH, GRAM, BLOCK_BYTES, BLOCK_ROWS, BUCKET_BYTES, CHUNK = 50, 16, 4 << 20, 1 << 16, 4 << 20, 1 << 20
+#: windows that are sorted at once
+WINDOWS = 400_000
 LAST_ID = np.iinfo(np.int64).max
 _POSITION = np.uint64((1 << 24) - 1)
 
@@ -60,20 +63,20 @@ def to_batch(blob: bytes) -> pa.RecordBatch:
 
 def text_bytes(batch: pa.RecordBatch) -> tuple[bytes, np.ndarray, np.ndarray]:
     """(all texts' bytes, their offsets, doc_ids with null as the largest)."""
-    text = pa.compute.fill_null(batch.column("text"), "")
-    at = np.concatenate(([0], np.cumsum(pa.compute.binary_length(text).to_numpy().astype(np.int64))))
-    doc = pa.compute.fill_null(batch.column("doc_id").cast(pa.int64()), int(LAST_ID)).to_numpy()
+    text = pc.fill_null(batch.column("text"), "")
+    at = np.concatenate(([0], np.cumsum(pc.binary_length(text).to_numpy().astype(np.int64))))
+    doc = pc.fill_null(batch.column("doc_id").cast(pa.int64()), int(LAST_ID)).to_numpy()
     return b"".join(t.as_buffer() for t in text if len(t.as_buffer())), at, doc
 
 
 def blocks(docs: DataFrame) -> DataFrame:
-    """(block, blob): record batches of whole rows, each in ascending doc_id, at most BLOCK_BYTES of text (or one row)."""
+    """(block, blob): record batches of whole rows, each in ascending doc_id, at most BLOCK_BYTES of text (or one row) and BLOCK_ROWS rows."""
 
     def run(batches):
         block = TaskContext.get().partitionId() << 24
         for batch in batches:
-            batch = batch.take(pa.compute.sort_indices(batch.column("doc_id"), null_placement="at_end"))
-            sizes = pa.compute.fill_null(pa.compute.binary_length(batch.column("text")), 0).to_pylist()
+            batch = batch.take(pc.sort_indices(batch.column("doc_id"), null_placement="at_end"))
+            sizes = (pc.fill_null(pc.binary_length(batch.column("text")), 0).to_numpy().astype(np.int64) + BLOCK_BYTES // BLOCK_ROWS).tolist()
             for a, b in slices(sizes, BLOCK_BYTES):
                 sink = pa.BufferOutputStream()
                 part = pa.RecordBatch.from_struct_array(pa.concat_arrays([batch.slice(a, b - a).to_struct_array()]))
@@ -214,7 +217,8 @@ def _match_runs(batches):
         for kind, pick in ((REMOVED, later), (ASKED, asked)):
             r = np.flatnonzero(pick)
             r = r[np.lexsort((first[r], block[r]))]
-            rows += _by_block(int(bucket), kind, block[r], first[r], size[r])
+            part = [(key[r] >> np.uint64(20)).astype("<u2")] if kind == ASKED else []
+            rows += _by_block(int(bucket), kind, block[r], first[r], size[r], *part)
         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 4, _FOUND_KINDS)], _FOUND)
         release()
 
@@ -226,10 +230,10 @@ def _send_contexts(batches):
             data, at, ids = text_bytes(to_batch(blob))
             out = []
             for bucket, wanted in sorted((r["bucket"], r["blob"]) for r in asked):
-                first, size = unsqueeze(wanted, "<i8", "<u2")
+                first, size, part = unsqueeze(wanted, "<i8", "<u2", "<u2")
                 own = ids[np.searchsorted(at, first, side="right") - 1]
                 text = zstandard.compress(b"".join(data[a:b] for a, b in zip(first.tolist(), (first + size).tolist())), 3)
-                head = squeeze(own, first, size)
+                head = squeeze(own, first, size, part)
                 out.append((bucket, block, len(head).to_bytes(4, "little") + head + text))
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out) if out else [()] * 3, (pa.int64(), pa.int64(), pa.binary()))], ["bucket", "block", "blob"])
 
@@ -283,37 +287,58 @@ def longest_previous_factor(own: np.ndarray, common: np.ndarray, enough: int) ->
 
 
 def _match_suffixes(length: int):
+    """Windows of contexts that a window of an earlier document equals; anchors of one bucket are worked off in bounded parts."""
+
     def run(batches):
         for bucket, held in _grouped(batches):
             parts = []
             for block, blob in held:
                 n = int.from_bytes(blob[:4], "little")
-                own, first, size = unsqueeze(blob[4 : 4 + n], "<i8", "<i8", "<u2")
-                parts.append((own, first, size.astype(np.int64), np.full(len(own), block), zstandard.decompress(blob[4 + n :])))
-            own, first, size, block = (np.concatenate(c) for c in list(zip(*parts))[:4])
-            data = np.frombuffer(b"".join(p[4] for p in parts), np.uint8)
+                own, first, size, part = unsqueeze(blob[4 : 4 + n], "<i8", "<i8", "<u2", "<u2")
+                parts.append((own, first, size.astype(np.int64), part, np.full(len(own), block), zstandard.decompress(blob[4 + n :])))
+            held.clear()
+            own, first, size, part, block = (np.concatenate(c) for c in list(zip(*parts))[:5])
+            data = np.frombuffer(b"".join(p[5] for p in parts), np.uint8)
+            del parts
             at = np.cumsum(size) - size
-            windows = size - length + 1
-            context = np.repeat(np.arange(len(size)), windows)
-            inner = np.arange(windows.sum()) - np.repeat(np.cumsum(windows) - windows, windows)
-            order, common = suffix_order(data, at[context] + inner, length)
-            factor = longest_previous_factor(own[context][order], common, length)
-            gone = np.zeros(len(order), bool)
-            gone[order] = factor >= length
-            c, i = context[gone], inner[gone]
-            start = first[c] + i
-            r = np.lexsort((start, block[c]))
-            b, s = block[c][r], start[r]
-            new = np.concatenate(([True], (np.diff(s) != 1) | (np.diff(b) != 0))) if len(s) else np.zeros(0, bool)
-            head = np.flatnonzero(new)
-            runs_ = np.diff(np.concatenate((head, [len(s)])))
-            rows = _by_block(int(bucket), REMOVED, b[head], s[head], (runs_ + length - 1).astype("<u2"))
+            order = np.argsort(part, kind="stable")
+            edges = np.flatnonzero(np.concatenate(([True], np.diff(part[order]) != 0, [True])))  # equal anchors are in one part
+            total = np.append(0, np.cumsum(size[order] - length + 1))[edges]
+            rows, a = [], 0
+            while a < len(edges) - 1:
+                b = max(a + 1, int(np.searchsorted(total, total[a] + WINDOWS, side="right")) - 1)
+                r = order[edges[a] : edges[b]]
+                rows += _gone(bucket, own[r], first[r], size[r], block[r], data, at[r], length)
+                a = b
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows) if rows else [()] * 4, _FOUND_KINDS)], _FOUND)
             release()
 
     return run
 
 
+def _gone(bucket: int, own, first, size, block, data: np.ndarray, at, length: int):
+    """Rows of the windows to remove among these contexts."""
+    windows = size - length + 1
+    context = np.repeat(np.arange(len(size)), windows)
+    inner = np.arange(windows.sum()) - np.repeat(np.cumsum(windows) - windows, windows)
+    order, common = suffix_order(data, at[context] + inner, length)
+    factor = longest_previous_factor(own[context][order], common, length)
+    gone = np.zeros(len(order), bool)
+    gone[order] = factor >= length
+    c, i = context[gone], inner[gone]
+    start = first[c] + i
+    r = np.lexsort((start, block[c]))
+    b, s = block[c][r], start[r]
+    new = np.concatenate(([True], (np.diff(s) != 1) | (np.diff(b) != 0))) if len(s) else np.zeros(0, bool)
+    head = np.flatnonzero(new)
+    runs_ = np.diff(np.concatenate((head, [len(s)])))
+    cut_ = [(k, min(k + 65_000, n)) for n in runs_.tolist() for k in range(0, n, 65_000)]
+    if len(cut_) != len(head):  # spans are stored with two bytes
+        head = np.concatenate([h + np.arange(0, n, 65_000) for h, n in zip(head.tolist(), runs_.tolist())])
+        runs_ = np.array([y - x for x, y in cut_])
+    return _by_block(int(bucket), REMOVED, b[head], s[head], (runs_ + length - 1).astype("<u2"))
+
+
 def spans(found: list[bytes], at: np.ndarray) -> list[list[tuple[int, int]]]:
     """Maximal removed runs of every text, as (first byte, end) within it."""
     out: list[list[tuple[int, int]]] = [[] for _ in range(len(at) - 1)]
@@ -335,28 +360,19 @@ def spans(found: list[bytes], at: np.ndarray) -> list[list[tuple[int, int]]]:
 
 def repeated_spans(docs: DataFrame, length: int = LENGTH) -> tuple[DataFrame, DataFrame]:
     """(blocks, found): written blocks of documents and, per block, the list of blobs with its removed windows."""
-    spark = docs.sparkSession
     stored = materialise(blocks(docs), compression="none")
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(8, -(-total // BUCKET_BYTES))
     dealt = stored.mapInArrow(_send_runs(length, buckets), "bucket long, block long, blob binary")
     dealt = dealt.withColumn("_to", F.when(F.col("bucket") < 0, -1 - F.pmod("block", F.lit(buckets))).otherwise(F.col("bucket")))
     matched = materialise(dealt.repartition("_to").sortWithinPartitions("bucket", "block").drop("_to").mapInArrow(_match_runs, "block long, bucket long, kind int, blob binary"))
-    _free_shuffles(spark)
     asked = matched.where(F.col("kind") == ASKED).groupBy("block").agg(F.collect_list(F.struct("bucket", "blob")).alias("found"))
-    contexts = stored.join(asked, "block").mapInArrow(_send_contexts, "bucket long, block long, blob binary")
+    contexts = stored.hint("merge").join(asked, "block").mapInArrow(_send_contexts, "bucket long, block long, blob binary")
     sorted_ = materialise(contexts.repartition("bucket").sortWithinPartitions("bucket", "block").mapInArrow(_match_suffixes(length), "block long, bucket long, kind int, blob binary"))
-    _free_shuffles(spark)
     gone = matched.where(F.col("kind") == REMOVED).unionByName(sorted_)
     return stored, gone.groupBy("block").agg(F.collect_list("blob").alias("found"))
 
 
-def _free_shuffles(spark: SparkSession) -> None:
-    """Let Spark's cleaner drop shuffle files of finished steps now instead of at the driver's next collection."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def _per_block(docs: DataFrame, length: int, make, schema) -> DataFrame:
     stored, found = repeated_spans(docs, length)
 
@@ -367,7 +383,7 @@ def _per_block(docs: DataFrame, length: int, make, schema) -> DataFrame:
                 data, at, _ = text_bytes(rows)
                 yield make(rows, data, at, spans(gone or [], at))
 
-    return stored.join(found, "block", "left").select("blob", "found").mapInArrow(run, schema)
+    return stored.hint("merge").join(found, "block", "left").select("blob", "found").mapInArrow(run, schema)
 
 
 def _rest(data: bytes, a: int, b: int, gone: list[tuple[int, int]]) -> bytes:
@@ -405,7 +421,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH) -> DataFrame:
             texts.append(_rest(data, a, b, whole).decode("utf-8", "replace"))
         place = rows.schema.get_field_index("text")
         nulls = rows.column(place).is_null()
-        text = pa.compute.if_else(nulls, pa.scalar(None, rows.column(place).type), pa.array(texts, rows.column(place).type))
+        text = pc.if_else(nulls, pa.scalar(None, rows.column(place).type), pa.array(texts, rows.column(place).type))
         return rows.set_column(place, rows.schema.field(place), text)
 
     return _per_block(docs, length, make, docs.schema)
