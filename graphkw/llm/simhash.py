@@ -1,14 +1,17 @@
 """SimHash near-duplicates with pivot distance tables (operator 9).
 
-Fingerprint: the majority, bit by bit, of the XXH64 values of all word shingles. Different fingerprints at a Hamming
-distance of at most ``RADIUS`` link. Two such fingerprints agree on at least ``PARTS - RADIUS`` of ``PARTS`` bit groups,
-so every choice of that many groups is a key, and the pairs that share some key are all that need a look. There, each
-fingerprint has a row of distances to reference fingerprints (pivots); by the triangle inequality a pair whose rows differ
-anywhere by more than the radius is discarded, and the true distance is computed for the rest. Of a key's links only a
-spanning forest leaves the task; components of fingerprints come from star contractions.
-
-Null and blank texts have fingerprint zero, which links like any other. Equal fingerprints are one node, so copies never
-meet as pairs. A null doc_id takes no part in the smallest doc_id of a component; repeated doc_ids are rows of their own.
+Fingerprint: the majority, bit by bit, of the XXH64 values of all word shingles. Each different fingerprint gets, once, a row
+of distances to reference fingerprints (pivots). Fingerprints at a Hamming distance of at most ``RADIUS`` link; two such agree
+on at least ``parts - RADIUS`` of ``parts`` bit groups, so every choice of that many groups is a key, and the pairs that share
+some key are all that need a look. By the triangle inequality a pair whose pivot rows differ anywhere by more than the radius is
+discarded, and the true distance is computed for the rest. The number of groups grows with the number of fingerprints, so
+that keys stay rare, and large keys (groups of near copies) are worked off by leaders instead of pair by pair. Of a key's
+links only a spanning forest leaves the task; components of fingerprints come from star contractions.
+
+Null, empty and blank texts have fingerprint zero, which links like any other; texts of any length are read whole. Equal
+fingerprints are one node, so copies, equal rows and ties never meet as pairs. A null doc_id takes no part in the smallest
+doc_id of a component; repeated doc_ids are rows of their own. An empty table gives no rows. Only doc_id and text are read, so
+other columns can't clash.
 """
 
 from __future__ import annotations
@@ -21,11 +24,13 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphkw.llm.common import materialise, table
+from graphkw.llm.common import discard, materialise, table
 from graphkw.llm.graph import components, local_components
 from graphkw.llm.token_files import text_slices
 
-WORDS, SEED, RADIUS, PARTS, PIVOTS = 4, 42, 4, 6, 24
+WORDS, SEED, RADIUS, PIVOTS = 4, 42, 4, 24
+#: keys with more fingerprints than this are worked off by leaders instead of pair by pair
+LARGE = 64
 #: pairs that are compared at once, and shingles whose bits are spread out at once
 PAIRS_AT_ONCE, SHINGLES_AT_ONCE = 1 << 20, 1 << 16
 
@@ -108,30 +113,64 @@ def _pairs_within(starts: np.ndarray, sizes: np.ndarray):
         a = b
 
 
-def links(nodes: DataFrame, radius: int = RADIUS, parts: int = PARTS) -> DataFrame:
-    """(a, b): edges between different fingerprints ``fp``, a spanning forest of the links of each key."""
+def parts_for(n: int, radius: int = RADIUS) -> int:
+    """Into how many bit groups to cut: more fingerprints need longer keys. Any number finds the same pairs."""
+    parts = radius + 2
+    while parts < 16 and n > 1 << (64 * (parts - radius) // parts + 2):
+        parts += 1
+    return parts
+
+
+def star_roots(fps: np.ndarray, distances: np.ndarray, radius: int) -> np.ndarray:
+    """The root of every fingerprint of a large key: a leader takes all that link with it; only those within twice the radius
+    can link with what it took, are compared with that, and stay to be led by another."""
+    root, active = np.arange(len(fps)), np.arange(len(fps))
+    while len(active) > 1:
+        p = active[0]
+        far = np.abs(distances[active].astype(np.int16) - distances[p]).max(axis=1)
+        near = active[far <= 2 * radius]
+        d = np.bitwise_count(fps[near] ^ fps[p])
+        taken, rest = near[d <= radius], near[(d > radius) & (d <= 2 * radius)]
+        for a in range(0, len(rest), max(1, PAIRS_AT_ONCE // len(taken))):
+            some = rest[a : a + max(1, PAIRS_AT_ONCE // len(taken))]
+            i, j = np.repeat(some, len(taken)), np.tile(taken, len(some))
+            ok = close_pairs(fps, i, j, distances, radius)
+            taken_too = np.unique(i[ok])
+            if len(taken_too):
+                roots = np.unique(root[np.append(taken_too, p)])
+                root[np.isin(root, roots)] = roots[0]
+        roots = np.unique(root[taken])
+        root[np.isin(root, roots)] = roots[0]
+        active = np.setdiff1d(active, taken, assume_unique=True)
+    return root
+
+
+def links(nodes: DataFrame, radius: int = RADIUS, parts: int = RADIUS + 2) -> DataFrame:
+    """(a, b): edges between different fingerprints of ``nodes(fp, pivots)``, a spanning forest of the links of each key."""
     edges = np.linspace(0, 64, parts + 1).astype(int)
     masks = [((1 << int(b)) - (1 << int(a))) for a, b in zip(edges[:-1], edges[1:])]
     signed = lambda m: m - (1 << 64) if m >= 1 << 63 else m
     keys = [F.xxhash64(F.lit(k), F.col("fp").bitwiseAND(F.lit(signed(sum(masks[p] for p in chosen))))) for k, chosen in enumerate(combinations(range(parts), parts - radius))]
-    rows = nodes.select("fp", F.explode(F.array(*keys)).alias("key"))
+    rows = nodes.select("fp", "pivots", F.explode(F.array(*keys)).alias("key"))
 
     def run(batches):
-        held_key, held_fp = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        held_key, held_fp, held_far = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, PIVOTS), np.uint8)
 
-        def joined(key, fp):
-            bounds = np.flatnonzero(np.diff(key)) + 1
-            starts = np.concatenate(([0], bounds))
-            sizes = np.diff(np.concatenate((starts, [len(key)])))
+        def joined(key, fp, far):
+            sizes = np.diff(np.flatnonzero(np.concatenate(([True], np.diff(key) != 0, [True]))))
             many = np.repeat(sizes > 1, sizes)
-            fp, sizes = fp[many].view(np.uint64), sizes[sizes > 1]
+            fp, far, sizes = fp[many].view(np.uint64), far[many], sizes[sizes > 1]
             starts = np.cumsum(sizes) - sizes
-            distances = pivot_table(fp)
             root = np.arange(len(fp))
-            for i, j in _pairs_within(starts, sizes):
+            for a, n in zip(starts[sizes > LARGE].tolist(), sizes[sizes > LARGE].tolist()):
+                root[a : a + n] = a + star_roots(fp[a : a + n], far[a : a + n], radius)
+            at = np.flatnonzero(np.repeat(sizes <= LARGE, sizes))
+            small = sizes[sizes <= LARGE]
+            for i, j in _pairs_within(np.cumsum(small) - small, small):
+                i, j = at[i], at[j]
                 new = root[i] != root[j]
                 i, j = i[new], j[new]
-                ok = close_pairs(fp, i, j, distances, radius)
+                ok = close_pairs(fp, i, j, far, radius)
                 if len(ok):
                     root = local_components(len(fp), root[i[ok]], root[j[ok]])[root]
             at = np.flatnonzero(root != np.arange(len(fp)))
@@ -141,24 +180,37 @@ def links(nodes: DataFrame, radius: int = RADIUS, parts: int = PARTS) -> DataFra
         for batch in batches:
             key = np.concatenate((held_key, batch.column("key").to_numpy()))
             fp = np.concatenate((held_fp, batch.column("fp").to_numpy()))
+            far = np.concatenate((held_far, np.frombuffer(b"".join(batch.column("pivots").to_pylist()), np.uint8).reshape(-1, PIVOTS)))
             cut = int(np.searchsorted(key, key[-1])) if len(key) else 0
             if cut:
-                yield joined(key[:cut], fp[:cut])
-            held_key, held_fp = key[cut:], fp[cut:]
+                yield joined(key[:cut], fp[:cut], far[:cut])
+            held_key, held_fp, held_far = key[cut:], fp[cut:], far[cut:]
         if len(held_key):
-            yield joined(held_key, held_fp)
+            yield joined(held_key, held_fp, held_far)
 
     return rows.repartition("key").sortWithinPartitions("key", "fp").mapInArrow(run, "a long, b long")
 
 
+def with_pivots(nodes: DataFrame) -> DataFrame:
+    """Adds ``pivots``: the distance of each fingerprint to every pivot, a byte each."""
+
+    def run(batches):
+        for batch in batches:
+            far = pivot_table(batch.column("fp").to_numpy().view(np.uint64)).astype(np.uint8)
+            yield batch.append_column("pivots", pa.array([r.tobytes() for r in far], pa.binary()))
+
+    return nodes.select("fp", "least").mapInArrow(run, "fp long, least long, pivots binary")
+
+
 def near_components(docs: DataFrame, words: int = WORDS, radius: int = RADIUS) -> DataFrame:
     """(doc_id, fp, component_id)."""
     marked = materialise(fingerprints(docs, words))
-    nodes = materialise(marked.groupBy("fp").agg(F.min("doc_id").alias("least")))
-    roots = components(links(nodes.select("fp"), radius))
+    nodes = materialise(with_pivots(marked.groupBy("fp").agg(F.min("doc_id").alias("least"))))
+    roots = components(links(nodes, radius, parts_for(nodes.count(), radius)))
     rooted = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     smallest = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
     found = materialise(rooted.join(smallest, "root").select("fp", "component_id"))
+    discard(nodes, roots)
     return marked.join(found, "fp")
 
 
