@@ -1,12 +1,16 @@
 """WARC archives: write captures, read them back, assemble transactions (operator 6).
 
 A capture is three records: a request, a response (or, where an earlier page has the same payload, a revisit) and a
-metadata record; the latter two point at the first through WARC-Concurrent-To, and a revisit names the capture it repeats
-through WARC-Refers-To. Every record is a gzip member of its own. Reading goes over whole archive files, bounded in size
-when written; assembly joins the three kinds of records on the concurrent-to identifier and gives one nested row a capture.
-
-Null html counts as empty. Payloads under ``LEAST_BYTES`` are always responses. Equal page_ids stay separate captures, as
-record ids carry the writing task's numbers. Malformed records (no id, or a truncated member at a file's end) are skipped.
+metadata record; the latter two point at the first through WARC-Concurrent-To, and a revisit names the response that it
+repeats by its record id in WARC-Refers-To. Every record is a gzip member of its own. Reading goes over whole archive files,
+bounded in size when written; assembly joins the three kinds of records on the concurrent-to identifier and gives one nested
+row a capture.
+
+Null and empty html counts as an empty payload; long ones are written whole. Payloads under ``LEAST_BYTES`` are always
+responses. Of equal payloads the smallest page_id is the original; ties of it are all responses. Equal page_ids and equal rows
+stay separate captures, as request ids carry the writing task's numbers; responses of equal page_id and payload share a record
+id. A null page_id is never an original unless all are null. Malformed records (no id, or a truncated member at a file's end)
+are skipped. An empty table gives an empty folder and no rows. Only page_id, url and html are read, so other columns can't clash.
 """
 
 from __future__ import annotations
@@ -26,7 +30,6 @@ from graphkw.llm.common import shared_dir, table
 LEAST_BYTES, FILE_BYTES, LEVEL = 100, 8 << 20, 4
 DATE = "2024-01-01T00:00:00Z"
 _HTTP = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n\r\n"
-#: distinguishes payloads (sha-256 is for the output); the pair of two 64-bit hashes and the length groups equal ones
 _RECORDS = "record_id string, kind string, concurrent_to string, target string, refers_to string, payload_digest string, payload binary, fields map<string,string>"
 
 
@@ -49,17 +52,22 @@ def record(kind: str, record_id: str, target: str, block: bytes, fields: list[tu
     return pack.compress(raw) + pack.flush()
 
 
+def response_id(page_id, digest: str) -> str:
+    """The record id of a response, known without having seen it; short payloads are never referred to."""
+    return f"page-{'' if page_id is None else page_id}-{digest}"
+
+
 def capture(page_id, url, payload: bytes, digest: str, original, mark: str) -> bytes:
     """The records of one page."""
     url = url or ""
-    ask, answer, about = f"{mark}-q", f"{mark}-r", f"{mark}-m"
+    ask, about = f"{mark}-q", f"{mark}-m"
     link = [("WARC-Concurrent-To", f"<urn:gkw:{ask}>")]
     seal = [("WARC-Payload-Digest", f"sha256:{digest}")]
     out = [record("request", ask, url, b"GET " + url.encode("utf-8", "replace") + b" HTTP/1.1\r\n\r\n", [("Content-Type", "application/http; msgtype=request")])]
     if original is None or original == page_id:
-        out.append(record("response", answer, url, _HTTP + payload, [*link, *seal, ("Content-Type", "application/http; msgtype=response")]))
+        out.append(record("response", response_id(page_id, digest), url, _HTTP + payload, [*link, *seal, ("Content-Type", "application/http; msgtype=response")]))
     else:
-        out.append(record("revisit", answer, url, _HTTP, [*link, *seal, ("WARC-Refers-To", f"<urn:gkw:page:{original}>"), ("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")]))
+        out.append(record("revisit", f"{mark}-v", url, _HTTP, [*link, *seal, ("WARC-Refers-To", f"<urn:gkw:{response_id(original, digest)}>"), ("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")]))
     facts = f"page-id: {'' if page_id is None else page_id}\r\npayload-bytes: {len(payload)}\r\n".encode()
     out.append(record("metadata", about, url, facts, [*link, ("Content-Type", "application/warc-fields")]))
     return b"".join(out)
@@ -67,6 +75,7 @@ def capture(page_id, url, payload: bytes, digest: str, original, mark: str) -> b
 
 def write(captures: DataFrame, folder: str) -> int:
     """Write all captures as archives below ``folder``; gives their number. A retried task writes the same files again."""
+    files.make(folder)
 
     def run(batches):
         part, files_, size, held, n = TaskContext.get().partitionId(), 0, 0, [], 0
@@ -163,7 +172,7 @@ def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.coalesce("response.payload_bytes", facts["payload-bytes"].cast("long")).alias("payload_bytes"),
         F.coalesce("response.payload_sha256", F.regexp_replace("response.payload_digest", "^sha256:", "")).alias("payload_digest"),
         F.col("response.kind").alias("record_type"),
-        F.regexp_replace("response.refers_to", "^page:", "").cast("long").alias("refers_to"),
+        F.regexp_extract("response.refers_to", "^page-(-?[0-9]+)-", 1).try_cast("long").alias("refers_to"),
     )
 
 
