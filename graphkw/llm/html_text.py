@@ -1,16 +1,21 @@
 """Main text of web pages by composite text density (operator 4).
 
-A tolerant scan of the whole page builds a tree of elements. Elements that never hold article text (scripts, forms, menus,
-page headers and footers, and what class, id or role name as advert, sidebar, notice, comment and the like) leave it. Every
-other node gets its characters per tag, adjusted by the share of link characters and link tags in it and in the page's
-body; the sum over a node's children is its density sum. The node with the largest sum is the main node; the least density
-on its path up to the body is the threshold, and below every node that reaches the threshold the node with the largest sum
-counts as content. Density alone decides this on every page; where content lies in an ``article`` or ``main`` element, the
-nearest one comes whole, so that its headings and short paragraphs aren't lost, and several such elements may come. The
-text comes out as blocks in page order.
+A tolerant scan of the whole page builds a tree of elements. Kinds of elements that never hold article text (scripts, controls,
+menus, page headers and footers) don't enter it. Every node gets its characters per tag, adjusted by the share of link
+characters and link tags in it and in the page's body; the sum over a node's children is its density sum. The node with the
+largest sum is the main node; the least density on its path up to the body is the threshold, and below every node that reaches
+the threshold the node with the largest sum counts as content.
+
+Names are hints: an element whose class, id, role or itemprop names it as advert, sidebar, notice, comment and the like is left
+out, with all it holds, before the densities are taken. It stays if it holds most of the page's text and an article, main or h1
+element without such a name, or if it holds most of the text, isn't named as comments, and no article or main element stands
+outside of such names. Where content lies in an ``article`` or ``main`` element, the nearest one comes whole, so that its headings and short paragraphs aren't lost; several may come, and elsewhere
+the headings right before content come too. The text comes out as blocks in page order.
 
 Null or empty html, and pages without text, give the empty string. Unclosed, crossed and cut tags are read as far as they
-go; a stray ``<`` is text. Repeated rows give repeated results; nothing is cut off at any length.
+go; a stray ``<`` is text. Ties in a density sum go to ``article`` and ``main``, then to the outer or earlier node. Repeated rows
+give repeated results; nothing is cut off at any length. An empty table gives no rows. ``extract`` keeps the other columns
+but replaces one that is named ``text``.
 """
 
 from __future__ import annotations
@@ -20,6 +25,7 @@ import math
 import re
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -28,11 +34,16 @@ from graphkw.llm.common import slices, table
 # fixed values: element kinds of HTML, and names under which pages keep what isn't their article
 VOID = frozenset("area base basefont br col embed frame hr img input link meta param source track wbr".split())
 BLOCK = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul caption".split())
-NEVER = frozenset("nav form aside footer button select option input label iframe object embed svg canvas dialog menu head noscript audio video map datalist fieldset".split())
+NEVER = frozenset("nav aside footer button select option input label iframe object embed svg canvas dialog menu head noscript audio video map datalist textarea".split())
 NAMES = frozenset(
-    "ad ads adv advert adverts advertisement advertising adsense banner promo promotion sponsor sponsored nav navbar navigation menu breadcrumb breadcrumbs sidebar rail footer foot masthead topbar toolbar cookie cookies consent gdpr notice notices popup modal overlay newsletter subscribe subscription signup share sharing social related recommended recommendations trending comment comments commentlist disqus respond replies reply reader discussion widget widgets copyright pagination pager skip search login alert".split()
+    "ad ads adv advert adverts advertisement advertising adsense banner promo promotion sponsor sponsored nav navbar navigation menu breadcrumb breadcrumbs sidebar rail footer foot masthead topbar toolbar cookie cookies consent gdpr notice notices popup modal overlay newsletter subscribe subscription signup share sharing social related recommended recommendations trending discussion widget widgets copyright pagination pager skip search login alert".split()
 )
+COMMENTS = frozenset("comment comments commentlist disqus respond replies reply reader".split())
+#: words that may follow such a name, and words that take its meaning away when they come first
+PARTS = frozenset("area bar block body box buttons card container content footer form group header heading icons inner item items left lines link links list main media module outer panel post posts primary right row secondary section slot text thread title top bottom unit units wrap wrapper".split())
+DENIALS = frozenset("no not non without has have with hide is wp js can".split())
 ROLES = frozenset("navigation banner contentinfo complementary search alert dialog menu menubar form".split())
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6 hgroup".split())
 CLOSES = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
 
 _TOKEN = re.compile(
@@ -44,7 +55,7 @@ _TOKEN = re.compile(
     r"|([^<]+|<)",
     re.S | re.I,
 )
-_NAME = re.compile(r"""(?:^|\s)(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
+_NAME = re.compile(r"""(?:^|\s)(class|id|role|itemprop)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 _HIDDEN = re.compile(r"(?:^|\s)hidden(?:\s|=|$)|aria-hidden\s*=\s*[\"']?true|display\s*:\s*none", re.I)
 _WORD = re.compile(r"[A-Za-z][a-z]*|[A-Z]+(?![a-z])")
 
@@ -52,37 +63,92 @@ _WORD = re.compile(r"[A-Za-z][a-z]*|[A-Z]+(?![a-z])")
 class Node:
     """An element: its children are nodes and strings (text, already decoded)."""
 
-    __slots__ = ("tag", "kids", "chars", "tags", "link_chars", "link_tags", "density", "total")
+    __slots__ = ("tag", "hint", "kids", "chars", "tags", "link_chars", "link_tags", "density", "total")
 
-    def __init__(self, tag: str):
-        self.tag, self.kids = tag, []
+    def __init__(self, tag: str, hint: int = 0):
+        self.tag, self.hint, self.kids = tag, hint, []
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
 
 
-def unwanted(tag: str, attributes: str, in_article: bool) -> bool:
-    """Whether an element can't be part of an article, by its kind or by the names it bears."""
-    if tag in NEVER or tag == "header" and not in_article:
-        return True
-    if not attributes or tag in ("html", "body", "article", "main"):
-        return False
-    if _HIDDEN.search(attributes):
-        return True
+def named(token: str) -> int:
+    """What one word of a class or an id says: nothing (0), not the article (1), or comments (2).
+
+    A name counts if only parts, other names or numbers follow it, and nothing denies it: site-nav, comment-list and ad-slot-3
+    do, no-sidebar and related-story don't.
+    """
+    words = [w.lower() for w in _WORD.findall(token)]
+    if not words or words[0] in DENIALS:
+        return 0
+    for k, w in enumerate(words):
+        if w in COMMENTS or w in NAMES:
+            if all(x in PARTS or x in NAMES or x in COMMENTS for x in words[k + 1 :]):
+                return 2 if any(x in COMMENTS for x in words[k:]) else 1
+    return 0
+
+
+def hint(tag: str, attributes: str, in_article: bool) -> int:
+    """Whether an element is no part of an article, by the names it bears: 0, 1, or 2 for comments."""
+    found = int(tag in ("form", "fieldset"))
+    if not attributes or tag in ("html", "body", "main"):
+        return found
     for m in _NAME.finditer(attributes):
         value = m[2] or m[3] or m[4] or ""
         if m[1].lower() == "role":
-            if value.lower() in ROLES:
-                return True
-            continue
-        for w in _WORD.findall(value):
-            w = w.lower()
-            if w in NAMES or w == "header" and not in_article:
-                return True
-    return False
+            found = max(found, int(value.strip().lower() in ROLES))
+        else:
+            found = max([found, *(named(t) for t in value.split())])
+            if not in_article and "header" in value.lower().split():
+                found = max(found, 1)
+    return found
+
+
+def never(tag: str, attributes: str, in_article: bool) -> bool:
+    """Whether an element is never read: kinds without article text, page headers, and what isn't shown."""
+    return tag in NEVER or tag == "header" and not in_article or bool(attributes and tag not in ("html", "body") and _HIDDEN.search(attributes))
+
+
+def prune(root: Node) -> None:
+    """Leave out the elements with hints, but for those that hold most of the text and seem to be around the article."""
+    nodes = _order(root)
+    if not any(n.hint for n in nodes):
+        return
+    count(nodes)
+    clear = any(n.chars for n in _outermost(root, lambda n: n.hint or n.tag in ("article", "main")) if not n.hint)
+    total = root.chars - root.link_chars - sum(n.chars - n.link_chars for n in _outermost(root, lambda n: n.hint == 2 and not _holds_article(n)))
+    stack = [root]
+    while stack:
+        n = stack.pop()
+        kids = []
+        for k in n.kids:
+            if isinstance(k, Node):
+                if k.hint and not (2 * (k.chars - k.link_chars) > total and (_holds_article(k) or k.hint == 1 and not clear)):
+                    continue
+                stack.append(k)
+            kids.append(k)
+        n.kids = kids
+    for n in nodes:
+        n.chars = n.tags = n.link_chars = n.link_tags = 0
+
+
+def _outermost(root: Node, test) -> list[Node]:
+    """The topmost nodes below ``root`` that pass the test."""
+    out, stack = [], [k for k in root.kids if isinstance(k, Node)]
+    while stack:
+        n = stack.pop()
+        if test(n):
+            out.append(n)
+        else:
+            stack += [k for k in n.kids if isinstance(k, Node)]
+    return out
+
+
+def _holds_article(n: Node) -> bool:
+    return bool(_outermost(n, lambda x: x.hint == 0 and x.tag in ("article", "main", "h1")))
 
 
 def tree(page: str) -> Node:
-    """The page's elements under one root; unwanted elements are left out with all they hold."""
+    """The page's elements under one root; what is never read is left out with all it holds, hints are noted."""
     root = Node("body")
     stack = [root]
     dropped: list[str] = []  # open elements since the outermost unwanted one
@@ -141,11 +207,11 @@ def tree(page: str) -> Node:
                     break
                 if t in BLOCK:
                     break
-        if unwanted(tag, attributes, inside > 0):
+        if never(tag, attributes, inside > 0):
             if not attributes.endswith("/"):
                 dropped.append(tag)
             continue
-        node = Node(tag)
+        node = Node(tag, hint(tag, attributes, inside > 0))
         stack[-1].kids.append(node)
         if not attributes.endswith("/") or tag in BLOCK:
             stack.append(node)
@@ -163,9 +229,8 @@ def _order(root: Node) -> list[Node]:
     return out
 
 
-def measure(root: Node) -> list[Node]:
-    """Fill in counts, densities and density sums; gives the nodes, parents first."""
-    nodes = _order(root)
+def count(nodes: list[Node]) -> None:
+    """Fill in characters and tags, of links too; nodes come parents first."""
     for n in reversed(nodes):
         for k in n.kids:
             if isinstance(k, str):
@@ -175,6 +240,12 @@ def measure(root: Node) -> list[Node]:
                 n.link_chars, n.link_tags = n.link_chars + k.link_chars, n.link_tags + k.link_tags + (k.tag == "a")
         if n.tag == "a":
             n.link_chars = n.chars
+
+
+def measure(root: Node) -> list[Node]:
+    """Fill in counts, densities and density sums; gives the nodes, parents first."""
+    nodes = _order(root)
+    count(nodes)
     page_share = root.link_chars / root.chars if root.chars else 0.0
     for n in nodes:
         if not n.chars:
@@ -209,6 +280,15 @@ def content(root: Node) -> list[Node]:
     for n in nodes:
         holder[id(n)] = n if n.tag in ("article", "main") else holder[id(parent[id(n)])] if id(n) in parent else None
     chosen |= {id(holder[c]) for c in chosen if holder[c]}
+    for n in nodes:  # headings right before content
+        before: list[int] = []
+        for k in n.kids:
+            if isinstance(k, Node):
+                if id(k) in chosen:
+                    chosen.update(before)
+                before = [*before, id(k)] if k.tag in HEADINGS else []
+            elif k.strip():
+                before = []
     out, stack = [], [root]
     while stack:
         n = stack.pop()
@@ -252,7 +332,9 @@ def blocks(node: Node) -> list[str]:
 def main_text(page: str | None) -> str:
     if not page:
         return ""
-    return "\n".join(b for n in content(tree(page)) for b in blocks(n))
+    root = tree(page)
+    prune(root)
+    return "\n".join(b for n in content(root) for b in blocks(n))
 
 
 def extract(pages: DataFrame, column: str = "html") -> DataFrame:
@@ -263,7 +345,7 @@ def extract(pages: DataFrame, column: str = "html") -> DataFrame:
     def run(batches):
         for batch in batches:
             pages_ = batch.column("text")
-            sizes = pa.compute.fill_null(pa.compute.binary_length(pages_), 0).to_pylist()
+            sizes = pc.fill_null(pc.binary_length(pages_), 0).to_pylist()
             for a, b in slices(sizes, 8 << 20):
                 texts = pa.array([main_text(p) for p in pages_.slice(a, b - a).to_pylist()], pages_.type)
                 part = batch.slice(a, b - a)
