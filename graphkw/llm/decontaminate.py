@@ -14,9 +14,12 @@ The best local alignment score of an item's words in a document, over the larges
 Windows of 2n words whose seeds weigh enough are aligned. Items of one or two words, where one equal word is enough, are
 looked up by their words. Equal item texts are one item until the result.
 
-What is broadcast is a block of items with at most ``BLOCK_WORDS`` words; larger benchmarks are worked off in several
-blocks. Null and empty texts match nothing; items without words are skipped; repeated items and rows give rows of their
-own. Whole documents are read; hits far apart are aligned apart, so a very long text costs no more than its hits.
+What is broadcast is a block of items with at most ``BLOCK_WORDS`` words or so; larger benchmarks are worked off in several
+blocks. How rare a pair is only decides which seeds are used, never what is found, so blocks don't change the result. Null and
+empty texts match nothing; items without words are skipped; repeated items and rows give rows of their own, and null item_ids
+and doc_ids stay null. Of passages that tie, the one that ends first counts. Whole documents are read; hits far apart are
+aligned apart, so a very long text costs no more than its hits. Without documents or items there are no rows (``keep_clean``
+then keeps all). Only doc_id and text are read, and ``keep_clean`` passes all columns through, so names can't clash.
 """
 
 from __future__ import annotations
@@ -29,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphkw.llm.common import table
+from graphkw.llm.common import materialise, table
 from graphkw.llm.token_files import text_slices
 
 SIMILARITY, BLOCK_WORDS = 0.5, 2_000_000
@@ -180,13 +183,13 @@ def blocks(benchmark: DataFrame, block_words: int = BLOCK_WORDS):
     n = max(1, -(-total // (4 * block_words)))
     for b in range(n):
         rows = sized.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == b).collect()  # at most a block's items
-        yield Seeds(sorted((r.item_id, r.text) for r in rows))
+        yield Seeds(sorted(((r.item_id, r.text) for r in rows), key=lambda r: (r[0] is not None, r[0] or 0, r[1])))
 
 
-def passages(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+def passages(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     """(doc_id, item_id, similarity, first_word, n_words) of every copied passage."""
     found = None
-    for seeds in blocks(benchmark):
+    for seeds in blocks(benchmark, block_words):
         shared = docs.sparkSession.sparkContext.broadcast(seeds)
 
         def run(batches, shared=shared):
@@ -200,9 +203,15 @@ def passages(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     return found
 
 
-def keep_clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of ``docs`` (all columns) without any copied passage; decided in place, without a join."""
-    for seeds in blocks(benchmark):
+def keep_clean(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
+    """The rows of ``docs`` (all columns) without any copied passage; decided in place, without a join.
+
+    Between two blocks of items what is left is written, so that workers hold one block at a time.
+    """
+    kept = None
+    for seeds in blocks(benchmark, block_words):
+        if kept is not None:
+            docs = materialise(kept)
         shared = docs.sparkSession.sparkContext.broadcast(seeds)
 
         def run(batches, shared=shared):
@@ -210,8 +219,8 @@ def keep_clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
                 keep = [not shared.value.scan(t) for (text,) in text_slices([batch]) for t in text.to_pylist()]
                 yield batch.filter(pa.array(keep, pa.bool_()))
 
-        docs = docs.mapInArrow(run, docs.schema)
-    return docs
+        kept = docs.mapInArrow(run, docs.schema)
+    return kept
 
 
 def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
