@@ -6,8 +6,10 @@ tree into that feature's lookup table. A score is the sigmoid of the sum of one
 scoring is bin lookups and additions over arrays.
 
 Training reads at most ``SAMPLE`` labelled rows (a documented bound of the fit; the rows with the smallest hash of doc_id),
-scoring reads all rows. Null texts count as empty; empty texts have all-zero features and get the score that these give.
-Repeated rows are scored each; without any labels of a class every score is the smoothed prior.
+scoring reads all rows, whole texts of any length. Null texts count as empty; empty texts have all-zero features and get the
+score that these give. Repeated rows are scored each and alike; of several labels of a doc_id the larger counts, a null one never;
+without any labels of a class every score is the smoothed prior. Ties between splits go to the first. An empty table gives no
+rows. Only doc_id and text are read, and ``keep_good`` passes all columns through, so names can't clash.
 """
 
 from __future__ import annotations
@@ -17,6 +19,7 @@ from operator import eq
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,7 +34,7 @@ _CLASSES = (b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"0123456789", b" \t", b"\n\r", b".,;
 
 def features(texts: pa.Array) -> np.ndarray:
     """One row of FEATURES for each text."""
-    texts = pa.compute.fill_null(texts, "")
+    texts = pc.fill_null(texts, "")
     n = len(texts)
     out = np.zeros((n, len(FEATURES)), np.float64)
     if not n:

@@ -5,8 +5,11 @@ and the child's name, and the smallest draw wins, so a child gets rows in propor
 moves rows only into (or out of) the subtree where it happens. Growth adds a shard as a region of its own, whose draw is
 new while all others stay: rows move only into the added shard.
 
-The law that holds is ``key``: doc_id and the shard count decide. Null keys hash as one key; repeated keys share a shard
-and get different slots. Slots are gapless ranks, from counts of (shard, cell) pairs and a rank inside each cell.
+The law that holds is ``key``: doc_id and the shard count decide. Null keys hash as one key; repeated keys and equal rows
+share a shard and get different slots. Slots are gapless ranks, from counts of (shard, cell) pairs and a rank inside each cell;
+a cell is a hash of the whole row. Ties of two draws go to the earlier child. Texts aren't read here but for the size and
+checksum that the query adds, over whole texts (null: none). An empty table gives no rows. Columns named shard, slot or
+grown_shard are replaced, all others kept whatever their names.
 """
 
 from __future__ import annotations
@@ -70,16 +73,19 @@ def descend(node: Node, key: Column) -> Column:
 def assign(df: DataFrame, key: str, shards: int = SHARDS) -> DataFrame:
     """Adds ``shard``, ``grown_shard`` (with one more shard) and the gapless ``slot`` to every row."""
     spark = df.sparkSession
+    df = df.drop("shard", "slot", "grown_shard")
+    taken = {c.lower() for c in df.columns}
+    cell, rank, start = (next(n for n in (base + "_" * k for k in range(len(taken) + 1)) if n not in taken) for base in ("_cell", "_rank", "_start"))
     cells = int(spark.conf.get("spark.sql.shuffle.partitions")) * CELLS_PER_PARTITION
     k = F.coalesce(F.col(key).cast("string"), F.lit(""))
     placed = df.withColumn("shard", descend(tree(shards), k).cast("int")).withColumn("grown_shard", descend(tree(shards + 1, shards), k).cast("int"))
-    placed = placed.withColumn("_cell", F.pmod(F.xxhash64(k, *[c for c in df.columns if c != key]), F.lit(cells)).cast("int"))
-    counts = placed.groupBy("shard", "_cell").agg(F.count(F.lit(1)).alias("_n"))
-    before = Window.partitionBy("shard").orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1)
-    starts = counts.select("shard", "_cell", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_start"))
-    inside = Window.partitionBy("shard", "_cell").orderBy(*df.columns)
-    ranked = placed.withColumn("_rank", F.row_number().over(inside))
-    return ranked.join(starts, ["shard", "_cell"]).withColumn("slot", F.col("_start") + F.col("_rank") - 1).drop("_cell", "_start", "_rank")
+    placed = placed.withColumn(cell, F.pmod(F.xxhash64(k, *[c for c in df.columns if c != key]), F.lit(cells)).cast("int"))
+    counts = placed.groupBy("shard", cell).agg(F.count(F.lit(1)).alias("_n"))
+    before = Window.partitionBy("shard").orderBy(cell).rowsBetween(Window.unboundedPreceding, -1)
+    starts = counts.select("shard", cell, F.coalesce(F.sum("_n").over(before), F.lit(0)).alias(start))
+    inside = Window.partitionBy("shard", cell).orderBy(*df.columns)
+    ranked = placed.withColumn(rank, F.row_number().over(inside))
+    return ranked.join(starts, ["shard", cell]).withColumn("slot", F.col(start) + F.col(rank) - 1).drop(cell, start, rank)
 
 
 def op10_hash_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
