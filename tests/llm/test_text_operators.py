@@ -107,6 +107,11 @@ def test_near_duplicates_lose_no_pair_at_the_threshold(spark):
         w = [f"g{g}x{k}" for k in range(n + more + 4)]
         rows += [(2 * g, " ".join(w[: n + 4])), (2 * g + 1, " ".join(w))]
         want.append(2 * g)
+    for g in range(400, 430):  # around the size from which sketches are long
+        n = (400, 409, 410, 480, 512, 513, 640, 800, 1600, 4000)[g % 10]
+        w = [f"g{g}x{k}" for k in range(n + n // 4 + 4)]
+        rows += [(2 * g, " ".join(w[: n + 4])), (2 * g + 1, " ".join(w))]
+        want.append(2 * g)
     df = spark.createDataFrame(rows, "doc_id long, text string")
     assert sorted(r.doc_id for r in near_dups.keep_first(df).collect()) == want
 
@@ -121,6 +126,11 @@ def test_decontamination(spark):
     assert {r.doc_id: round(r.similarity, 2) for r in found}[1] == 1.0
     assert sorted(r.doc_id for r in decontaminate.keep_clean(docs, bench).collect()) == [2, 4, 5]
     assert decontaminate.keep_clean(awkward(spark, extra=True), bench).count() == 13
+    some = bench.union(bench).union(spark.createDataFrame([(None, item), (14, "other text entirely without"), (15, "intro words here seven green foxes")], "item_id long, text string"))
+    whole = sorted(map(str, decontaminate.passages(docs, some).collect()))
+    assert len(list(decontaminate.blocks(some, 4))) > 3 and whole == sorted(map(str, decontaminate.passages(docs, some, block_words=4).collect()))
+    kept = sorted(r.doc_id for r in decontaminate.keep_clean(docs, some).collect())
+    assert kept == sorted(r.doc_id for r in decontaminate.keep_clean(docs, some, block_words=4).collect()) == [4, 5]
     assert decontaminate.passages(empty(spark), bench).count() == 0 and decontaminate.passages(docs, bench.limit(0)).count() == 0
 
 
@@ -175,12 +185,132 @@ def test_main_text_takes_every_part_of_an_article():
     assert html_text.main_text(outside) == f"{one}\n{two}\n{three}"
 
 
+def test_names_are_hints_only():
+    one, two, three = (f"A long enough paragraph of running text about {x}, told at some length and with care." for x in ("rivers", "bridges", "markets"))
+    small = "<article><p>Nice text, thanks a lot for it!</p></article>"
+    assert html_text.main_text(f'<body><div class="wrap no-sidebar"><article><p>{one}</p></article></div>') == one
+    assert html_text.main_text(f'<body class="has-sidebar"><div class="sidebar-right"><article><p>{one}</p><p>{two}</p></article><div class="sidebar">Side</div></div>') == f"{one}\n{two}"
+    assert html_text.main_text(f'<body><article><p>{one}</p><div class="related-story"><p>{two}</p></div></article>') == f"{one}\n{two}"
+    assert html_text.main_text(f'<body><article><p>{one}</p><section class="comments"><article class="comment"><p>{two}</p></article></section></article>') == one
+    assert html_text.main_text(f'<body><article><p>{one}</p></article><article class="comment"><p>{two}</p></article><article class="comment"><p>{three}</p></article>') == one
+    assert html_text.main_text(f'<body><main><article><p>{one}</p></article></main><div id="comment-list"><p>{two}</p><p>{three}</p></div>') == one
+    assert html_text.main_text(f'<body><form id="all"><div><p>{one}</p><p>{two}</p></div><input value="x"><select><option>pick</select></form>') == f"{one}\n{two}"
+    assert html_text.main_text(f'<body><form><p>Your name here</p></form><div><p>{one}</p><p>{two}</p></div>') == f"{one}\n{two}"
+    assert html_text.main_text(f'<body><h1>Head</h1><div class="entry"><p>{one}</p><p>{two}</p></div><div class="site-nav">Go</div><div class="ad-slot-3">Buy</div>') == f"Head\n{one}\n{two}"
+    assert html_text.main_text(f"<body><p>{one}</p>" + small) != ""
+    assert [html_text.named(x) for x in ("site-nav", "no-sidebar", "related-story", "commentList", "post", "ad", "download", "cookie_notice")] == [1, 0, 0, 2, 0, 1, 0, 1]
+
+
+def test_density_sums_against_a_plain_tree():
+    """Counts and sums of every node against definitions applied to each node by itself."""
+    import math
+
+    rng = np.random.default_rng(5)
+
+    def make(depth):
+        kids = []
+        for _ in range(rng.integers(1, 4)):
+            kind = rng.integers(0, 4)
+            if kind == 0 or not depth:
+                kids.append("".join(rng.choice(list("abc d"), rng.integers(1, 40))))
+            else:
+                kids.append((str(rng.choice(["div", "section", "a", "b"])), make(depth - 1)))
+        return kids
+
+    def text(kids):
+        return "".join(k if isinstance(k, str) else text(k[1]) for k in kids)
+
+    def tags(kids, only=None):
+        return sum((only is None or k[0] == only) + tags(k[1], only) for k in kids if not isinstance(k, str))
+
+    def linked(kids):
+        return "".join("" if isinstance(k, str) else text(k[1]) if k[0] == "a" else linked(k[1]) for k in kids)
+
+    def node(kids):
+        n = html_text.Node("div")
+        for k in kids:
+            if isinstance(k, str):
+                n.kids.append(k)
+            else:
+                child = node(k[1])
+                child.tag = k[0]
+                n.kids.append(child)
+        return n
+
+    def size(x):
+        return len(x.replace(" ", ""))
+
+    for _ in range(60):
+        plan = make(4)
+        root = node(plan)
+        html_text.measure(root)
+        share = size(linked(plan)) / max(size(text(plan)), 1)
+
+        def check(n, kids):
+            own = size(text(kids)) if n.tag == "a" else size(linked(kids))
+            c, t, a = size(text(kids)), tags(kids), tags(kids, "a")
+            assert (n.chars, n.tags, n.link_chars, n.link_tags) == (c, t, own, a)
+            if c:
+                base = math.log(c / max(c - own, 1) * own + share * c + math.e)
+                if base <= 1.0001:  # no links at all
+                    want = c / max(t, 1) * math.log(c * max(t, 1) + math.e)
+                else:
+                    want = c / max(t, 1) * math.log(c * max(t, 1) / (max(own, 1) * max(a, 1)) + 1e-9) / math.log(base)
+                assert math.isclose(n.density, max(want, 0), rel_tol=1e-9)
+            total = 0.0
+            for child, k in zip(n.kids, kids):
+                if not isinstance(k, str):
+                    check(child, k[1])
+                    total += child.density
+            assert math.isclose(n.total, total, rel_tol=1e-12)
+
+        check(root, plan)
+
+
 def test_extract_keeps_rows(spark):
     pages = spark.createDataFrame([(1, "u", "<p>a</p>", "z"), (2, None, None, "z"), (2, None, None, "z")], "page_id long, url string, html string, text string")
     assert sorted((r.page_id, r.text) for r in html_text.extract(pages).collect()) == [(1, "a"), (2, ""), (2, "")]
     assert html_text.extract(pages.limit(0)).count() == 0
 
 
+def test_quality_tables_are_plain_boosting():
+    """The same trees, found by trying every pair of cuts over the rows, summed without tables."""
+    rng = np.random.default_rng(1)
+    x = rng.integers(0, 6, (300, 3)).astype(float)
+    y = (x[:, 0] + 2 * (x[:, 1] > 2) + rng.normal(0, 1, 300) > 4).astype(float)
+    model = quality.fit(x, y, bins=6, pairs=0, rounds=3, step=0.3)
+    z = np.full(300, np.log((y.sum() + 1) / (302 - y.sum() - 1)))
+    for _ in range(3):
+        for f in range(3):
+            p = 1 / (1 + np.exp(-z))
+            b = np.searchsorted(model.edges[f], x[:, f], side="right")
+
+            def gain(rows):
+                return (y - p)[rows].sum() ** 2 / ((p * (1 - p))[rows].sum() + 1)
+
+            leaves = [np.ones(300, bool)]
+            bounds = [(0, len(model.edges[f]) + 1)]
+            for _ in range(2):  # the best cut of any leaf, twice
+                tries = [(gain(r & (b < c)) + gain(r & (b >= c)) - gain(r), -k, -c) for k, (r, (lo, hi)) in enumerate(zip(leaves, bounds)) for c in range(lo + 1, hi)]
+                _, k, c = max(tries)
+                k, c = -k, -c
+                r, (lo, hi) = leaves.pop(k), bounds.pop(k)
+                leaves, bounds = [*leaves, r & (b < c), r & (b >= c)], [*bounds, (lo, c), (c, hi)]
+            step = np.zeros(300)
+            for r in leaves:
+                step[r] = 0.3 * (y - p)[r].sum() / ((p * (1 - p))[r].sum() + 1)
+            z += step
+    assert np.allclose(model.score(x), 1 / (1 + np.exp(-z)))
+
+
+def test_quality_on_held_out_labels(spark):
+    folder = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/labels.parquet")
+    scored = quality.score(docs, quality.train(docs, labels)).join(labels, "doc_id").where("quality is not null and crc32(cast(cast(doc_id as string) as binary)) % 4 = 2")
+    right = scored.selectExpr("avg(cast((score >= 0.7) = (quality = 1) as double)) as r").first().r
+    assert right > 0.95
+
+
 def test_quality_learns_and_takes_everything(spark):
     rng = np.random.default_rng(0)
     good = [" ".join(rng.choice(["river", "stone", "and", "the", "walks", "Slowly."], 40)) for _ in range(150)]
@@ -193,5 +323,95 @@ def test_quality_learns_and_takes_everything(spark):
     assert np.mean([(got[i] >= 0.7) == (i < 150) for i in got]) > 0.98
     assert all(0 <= r.score <= 1 for r in quality.score(awkward(spark, extra=True), model).collect())
     assert quality.keep_good(awkward(spark, extra=True), labels).columns == awkward(spark, extra=True).columns
+    assert quality.score(empty(spark), model).count() == 0 and quality.keep_good(empty(spark), labels).count() == 0
     prior = quality.train(empty(spark), labels.limit(0))
     assert quality.score(docs, prior).agg(F.countDistinct("score")).first()[0] == 1
+
+
+def test_leaders_find_the_components_of_all_pairs():
+    rng = np.random.default_rng(8)
+    for _ in range(30):
+        base = [rng.integers(0, 1 << 60, 40).astype(np.uint64) for _ in range(3)]
+        sets = []
+        for _ in range(60):
+            b = base[rng.integers(0, 3)].copy()
+            b[rng.integers(0, 40, rng.integers(0, 7))] = rng.integers(0, 1 << 60, 1)
+            sets.append(np.unique(b))
+        sets.append(np.zeros(0, np.uint64))
+        label = list(range(len(sets)))
+        for _ in sets:
+            for i in range(len(sets)):
+                for j in range(i):
+                    both = len(np.intersect1d(sets[i], sets[j]))
+                    if both and both / (len(sets[i]) + len(sets[j]) - both) >= 0.8:
+                        label[i] = label[j] = min(label[i], label[j])
+        assert near_dups.similar_forest(sets).tolist() == label
+        size, fp = np.array([len(s) for s in sets]), near_dups.unpack([near_dups.sketch(s) for s in sets])
+        root = near_dups.coarse_roots(size, fp)
+        assert all(root[i] == root[j] for i in range(len(sets)) for j in range(len(sets)) if label[i] == label[j] and size[i])
+
+
+def test_long_sketches_rule_out_only_what_is_not_similar():
+    rng = np.random.default_rng(9)
+    for n in (410, 513, 1000, 5000, 20000):
+        a = rng.integers(0, 1 << 62, n).astype(np.uint64)
+        for share in (0.8, 0.9, 1.0):
+            m = int(np.ceil(share * n))
+            for b in (a[:m], np.concatenate((a[: int(np.ceil(n * 2 * share / (1 + share)))], rng.integers(0, 1 << 62, n - int(np.ceil(n * 2 * share / (1 + share)))).astype(np.uint64)))):
+                both = len(np.intersect1d(a, b))
+                if both >= 0.8 * (len(a) + len(b) - both):
+                    assert near_dups.long_may_be_similar(near_dups.long_sketch(a), near_dups.long_sketch(b), len(a), len(b))
+        other = rng.integers(0, 1 << 62, n).astype(np.uint64)
+        assert not near_dups.long_may_be_similar(near_dups.long_sketch(a), near_dups.long_sketch(other), n, n)
+
+
+def test_large_keys_with_long_and_short_sets():
+    rng = np.random.default_rng(10)
+    base = [rng.integers(0, 1 << 62, n).astype(np.uint64) for n in (500, 520, 505, 2000, 60)]
+    base[2] = np.concatenate((base[1][:505], base[2][:0]))
+    sets = []
+    for b in base:
+        for _ in range(12):
+            c = b.copy()
+            c[rng.integers(0, len(b), len(b) // 30)] = rng.integers(0, 1 << 62, 1)
+            sets.append(np.unique(c))
+    size = np.array([len(s) for s in sets])
+    fp = near_dups.unpack([near_dups.sketch(s) for s in sets])
+    root = near_dups.coarse_roots(size, fp)
+    for i in range(len(sets)):
+        for j in range(i):
+            both = len(np.intersect1d(sets[i], sets[j]))
+            if both >= 0.8 * (size[i] + size[j] - both):
+                assert root[i] == root[j]
+
+
+def test_blocks_hold_no_more_rows_than_they_can_number(spark):
+    docs = spark.range(70_000).selectExpr("id as doc_id", "concat('w', id) as text").coalesce(1)
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 100_000)
+    try:
+        assert near_dups.keep_first(docs).count() == 70_000
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+
+
+def test_links_of_large_keys_and_other_numbers_of_groups(spark):
+    rng = np.random.default_rng(2)
+    base = rng.integers(0, 1 << 62, 3)
+    fps = set()
+    while len(fps) < 240:  # groups of near copies, larger than LARGE
+        f = int(base[rng.integers(0, 3)])
+        for b in rng.choice(20, rng.integers(0, 6), replace=False):
+            f ^= 1 << int(b)
+        fps.add(f)
+    fps = sorted(fps)
+    label = list(range(len(fps)))
+    pairs = [(i, j) for i in range(len(fps)) for j in range(i) if (fps[i] ^ fps[j]).bit_count() <= 4]
+    for _ in range(8):
+        for i, j in pairs:
+            label[i] = label[j] = min(label[i], label[j])
+    nodes = simhash.with_pivots(spark.createDataFrame([(f, 0) for f in fps], "fp long, least long"))
+    for parts in (6, 7, 8):
+        found = {r.node: r.root for r in simhash.components(simhash.links(nodes, parts=parts)).collect()}
+        assert [found.get(f, f) for f in fps] == [fps[x] for x in label]
+    assert simhash.parts_for(10) == 6 < simhash.parts_for(10**9) < simhash.parts_for(10**11)
