@@ -101,6 +101,15 @@ def contexts(cands: DataFrame, p: RewriteParams) -> DataFrame:
     return ends.select("query_id", "pos", ctx.alias("ctx")).distinct().join(following, ["query_id", "pos"]).select("query_id", "ctx", "token").distinct()
 
 
+def scope(cands: DataFrame, p: RewriteParams) -> DataFrame:
+    """(prev): the sets of linked segments that a workload's candidates can ask for, for ``index.build``."""
+    ctx = contexts(cands, p).select("ctx").distinct()
+    parts = F.filter(F.concat(F.split(F.regexp_extract("ctx", "^(.*)>", 1), r"\|"), F.array(F.regexp_extract("ctx", ">(.*)$", 1))), lambda x: x != "")
+    closed = F.filter(F.split(F.regexp_extract("ctx", "^(.*)>", 1), r"\|"), lambda x: x != "")
+    sets = ctx.select(F.explode(F.array(parts, closed)).alias("ps"))
+    return sets.select(F.array_join(F.array_sort(F.array_distinct("ps")), "|").alias("prev")).where("prev like '%|%'").distinct()
+
+
 def needed(cands: DataFrame, index: Index, p: RewriteParams, mode: str) -> DataFrame:
     """(query_id, ctx, token, join_cnt, cut_cnt, total): the counts that a batch of queries can ask for, as a written table.
 

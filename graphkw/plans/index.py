@@ -74,12 +74,13 @@ def linked(occ: DataFrame, reach: DataFrame, longest: int) -> DataFrame:
     return reach.select(F.col("a").alias("node_id"), "b").join(far, "b").select("node_id", "p", "p_len").distinct()
 
 
-def connections(occ: DataFrame, near: DataFrame, n: int, *, shape: str = "star", count: str = "occurrence", reach: DataFrame | None = None) -> DataFrame:
+def connections(occ: DataFrame, near: DataFrame, n: int, *, shape: str = "star", count: str = "occurrence", reach: DataFrame | None = None, scope: DataFrame | None = None) -> DataFrame:
     """(prev, prev_len, seg, seg_len, cnt): counts of ``seg`` where every segment of ``prev`` is linked.
 
     ``prev`` holds one or more different segments joined by ``|``; all lengths together are at most ``n + 1``. ``near`` is
     ``linked`` (or its witness form). ``count='pairs'`` counts pairs of occurrences for single segments; ``shape='clique'``
-    also asks the segments of ``prev`` to be linked with each other.
+    also asks the segments of ``prev`` to be linked with each other. Sets of two and more segments grow with the square of what a
+    hub is linked with; ``scope`` (prev) names those to count, and then only the nodes linked with all of one's segments are met.
     """
     if count == "pairs":
         a = occ.select(F.col("node_id").alias("b"), F.col("seg").alias("prev"), F.col("seg_len").alias("prev_len"), F.col("n").alias("m"))
@@ -88,7 +89,15 @@ def connections(occ: DataFrame, near: DataFrame, n: int, *, shape: str = "star",
     sets = near.select("node_id", F.array("p").alias("ps"), F.col("p").alias("last"), F.col("p_len").alias("prev_len"))
     step = near.select("node_id", F.col("p").alias("q"), F.col("p_len").alias("q_len"))
     parts, now = [], sets
-    for size in range(1, n + 1):
+    if scope is not None:
+        named = scope.select("prev", F.split("prev", r"\|").alias("ps")).where(F.size("ps") > 1).distinct()
+        held = named.join(near, F.col("ps")[0] == F.col("p")).select("prev", "ps", "node_id", F.col("p_len").alias("prev_len"))
+        for size in range(2, n + 1):
+            step_ = near.select("node_id", F.col("p").alias("q"), F.col("p_len").alias("q_len"))
+            held = held.withColumn("q", F.get("ps", F.lit(size - 1))).join(step_, ["node_id", "q"]).select("prev", "ps", "node_id", (F.col("prev_len") + F.col("q_len")).alias("prev_len"))
+            whole = held.where(F.size("ps") == size).select("node_id", "prev", "prev_len").join(occ, "node_id").where(F.col("prev_len") + F.col("seg_len") <= n + 1)
+            parts.append(whole.groupBy("prev", "prev_len", "seg", "seg_len").agg(F.sum("n").alias("cnt")))
+    for size in range(1, n + 1 if scope is None else 2):
         if size > 1:
             now = now.join(step, "node_id").where((F.col("q") > F.col("last")) & (F.col("prev_len") + F.col("q_len") <= n))
             now = now.select("node_id", F.concat("ps", F.array("q")).alias("ps"), F.col("q").alias("last"), (F.col("prev_len") + F.col("q_len")).alias("prev_len"))
@@ -145,8 +154,12 @@ def lexicon(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(both, LEXICON)
 
 
-def build(graph: G.Graph, p: RewriteParams = RewriteParams(), *, lex: DataFrame | None = None, model: str = "connected", strategy: str = "resource", store: bool = True, window: str = "tight", count: str = "occurrence", shape: str = "star", label_resources: bool = False) -> Index:
-    """The index of a graph; with ``label_resources`` also labelled resources are ends of paths. ``model='text'`` leaves out what needs paths; ``strategy`` chooses how paths are closed."""
+def build(graph: G.Graph, p: RewriteParams = RewriteParams(), *, lex: DataFrame | None = None, model: str = "connected", strategy: str = "resource", store: bool = True, window: str = "tight", count: str = "occurrence", shape: str = "star", label_resources: bool = False, scope: DataFrame | None = None) -> Index:
+    """The index of a graph; with ``label_resources`` also labelled resources are ends of paths. ``model='text'`` leaves out what needs paths; ``strategy`` chooses how paths are closed.
+
+    ``scope`` (``rewrite.scope`` of a workload's candidates) limits counts of several linked segments to those the workload can ask
+    for; its rewrites stay the same.
+    """
     spark = graph.nodes.sparkSession
     keep = materialise if store else (lambda df: df)
     labelled = graph.nodes.where("label is not null")
@@ -161,7 +174,7 @@ def build(graph: G.Graph, p: RewriteParams = RewriteParams(), *, lex: DataFrame
         else:
             pairs = G.reach(graph, p.d, strategy=strategy, values_only=not label_resources)
             near = linked(occ, pairs, p.N)
-        conns = connections(occ, keep(near), p.N, shape=shape, count=count, reach=pairs)
+        conns = connections(occ, keep(near), p.N, shape=shape, count=count, reach=pairs, scope=scope)
         trans = keep(transitions(segments, keep(conns), p.N))
         totals = keep(context_totals(trans))
     return Index(vocab, segments, occ, trans, totals, lex if lex is not None else lexicon(spark))

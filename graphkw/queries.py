@@ -301,7 +301,15 @@ def _rewrites(mode="connected", p=P, variant="clean", executor="relational", fun
     return run
 
 
+def _scoped(spark, sf_dir):
+    """As ``topk_conn_geo``, on an index that is built for this query set."""
+    g = G.of(spark, sf_dir, "geo")
+    cands = R.candidates_of(workloads.clean(spark, sf_dir), I.build(g, P, model="text"), P)
+    return R.top_k(None, I.build(g, P, scope=materialise(R.scope(cands, P))), P, cands=cands)
+
+
 add("topk_conn_geo", _rewrites(), O.sql(O.rewrites("connected"), _RW))
+add("topk_conn_geo_scoped", lambda spark, sf_dir: _rounded(_scoped(spark, sf_dir)), O.sql(O.rewrites("connected"), _RW))
 add("topk_text_geo", _rewrites("text"), O.sql(O.rewrites("text"), _RW))
 add("topk_plain_geo", _rewrites("connected_plain"), O.sql(O.rewrites("connected_plain"), _RW))
 add("topk_conn_geo_grouped", _rewrites(executor="grouped"), O.sql(O.rewrites("connected"), _RW))

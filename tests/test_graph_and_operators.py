@@ -87,6 +87,18 @@ def test_index_of_longer_contexts(spark):
             assert rows[0] == rows[1] == rows[2]
 
 
+def test_an_index_for_a_workload_gives_the_same_rewrites(spark):
+    q = spark.createDataFrame([(1, "article john mccarthy turing award"), (2, "tuning"), (3, "john award article")], "query_id long, text string")
+    for n in (2, 3):
+        p = RewriteParams(N=n)
+        ix = I.build(publications(spark), p)
+        cands = R.candidates_of(q, ix, p)
+        small = I.build(publications(spark), p, scope=R.scope(cands, p))
+        rows = [sorted((r.query_id, r.rewrite, round(r.score, 9)) for r in R.top_k(None, x, p, cands=cands).collect()) for x in (ix, small)]
+        assert rows[0] == rows[1] and rows[0]
+        assert small.transitions.count() <= ix.transitions.count()
+
+
 def test_large_vocabularies_are_not_compared_pair_by_pair(spark, monkeypatch):
     monkeypatch.setattr(C, "BROADCAST_TOKENS", 2)
     words, vocab = spark.createDataFrame([("ab",)], "q string"), spark.createDataFrame([(c,) for c in "abc"], "token string")
