@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from graphkw import oracles as O
-from graphkw.evaluation import cost, metrics, workloads
+from graphkw.evaluation import cost, examples, metrics, workloads
 from graphkw.functions import text as X
 from graphkw.operators import candidates as C
 from graphkw.operators import holistic, relational, search
@@ -332,6 +332,60 @@ for _n, _o in (("holistic_geo", {"order": "bottom_up"}), ("holistic_incremental_
     add(_n, lambda spark, sf_dir, o=_o: _rounded(holistic.top_k(workloads.clean(spark, sf_dir), geo(spark, sf_dir, model="text")[1], P, **o)), O.sql(O.holistic(), "select query_id, rank, rewrite, round(score, 6) as score from hw"))
 add("raw_geo", lambda spark, sf_dir: R.identity(workloads.clean(spark, sf_dir)).select("query_id", "rewrite"), O.sql([O.clean()], "select query_id, replace(text, ' ', '/') as rewrite from clean_q"))
 
+def _step(mode):
+    """All extensions of the first keyword's candidates, with the probability of each."""
+
+    def run(spark, sf_dir):
+        g = G.of(spark, sf_dir, "geo")
+        ix = I.build(g, P, model="text" if mode == "text" else "connected")
+        cands = R.candidates_of(workloads.clean(spark, sf_dir), ix, P)
+        found = R.extend(R.start(cands, ix), cands, 2, ix, P, mode)
+        return found.select("query_id", "rewrite", "pattern", "open_len", F.round("score", 6).alias("score"))
+
+    return run
+
+
+_STEP = "select query_id, rewrite, pattern, open_len::int as open_len, round(score, 6) as score from beam where pos = 2"
+add("beam_step", _step("connected"), O.sql(O.rewrites("connected"), _STEP))
+add("text_transitions_geo", _step("text"), O.sql(O.rewrites("text"), _STEP))
+
+
+@query(O.sql([*_BASE, O.LEXICON], "select term, related, cnt from lex join vocab on related = token"))
+def lexicon_join(spark, sf_dir):
+    """Related words that occur in the data: the short list is broadcast."""
+    vocab = I.vocabulary(I.token_rows(G.of(spark, sf_dir, "geo").values()))
+    return vocab.join(F.broadcast(I.lexicon(spark)), F.col("related") == F.col("token")).select("term", "related", "cnt")  # a fixed short list
+
+
+@query(O.sql(O.rewrites("text"), "select query_id, to_json({'rank': rank, 'rewrite': rewrite}) as line, array_to_string(list_transform(string_split(rewrite, '/'), lambda s: len(string_split(s, '+'))), ',') as lengths from rw"))
+def rewrites_json(spark, sf_dir):
+    """Rewrites as JSON lines, with a map from segment to its length beside them."""
+    found = _found(workloads.clean(spark, sf_dir), geo(spark, sf_dir, model="text")[1], "text")
+    parts = F.split("rewrite", "/")
+    pairs = F.transform(parts, lambda s, i: F.struct(i.alias("key"), F.size(F.split(s, r"\+")).alias("value")))
+    lengths = F.map_values(F.transform_values(F.map_from_entries(pairs), lambda k, v: v.cast("string")))
+    return found.select("query_id", F.to_json(F.struct("rank", "rewrite")).alias("line"), F.array_join(lengths, ",").alias("lengths"))
+
+
+@query("select event_id, unnest(json_keys(props)) as field from events where props is not null")
+def props_fields(spark, sf_dir):
+    """The fields of each event's JSON, read as a map."""
+    e = table(spark, sf_dir, "events", ["event_id", "props"], F.col("props").isNotNull())
+    return e.select("event_id", F.explode(F.map_keys(F.from_json("props", "map<string,string>"))).alias("field"))
+
+
+def _toy(mode):
+    def run(spark, sf_dir):
+        ix, cands = I.build(examples.publications(spark)), examples.publication_candidates(spark)
+        found = R.top_k(None, ix, P.but(norm="candidates"), mode=mode, cands=cands)
+        return found.select("rank", "rewrite", F.round(F.exp("score"), 6).alias("score"))
+
+    return run
+
+
+for _m, _w in (("text", examples.TEXT), ("connected", examples.CONNECTED)):
+    add(f"toy_{_m}", _toy(_m), "select * from (values " + ", ".join(f"({k}::int, '{r}', round({x}::double, 6))" for k, (r, x) in enumerate(_w, 1)) + ") t(rank, rewrite, score)")
+
 # --- searches ---
 
 _TARGETS = "targets as (select query_id, target as rewrite from clean_q)"

@@ -1,28 +1,5 @@
 """Small graphs whose numbers are known by hand."""
 
-from pyspark.sql import functions as F
+from graphkw.evaluation.examples import graph, publication_candidates, publications
 
-from graphkw.plans.graph import Graph
-
-
-def graph(spark, labels: dict, relations: list) -> Graph:
-    """labels: {resource: {attr: label}}; relations: [(resource, resource)]."""
-    nodes = [(r, "R", "t", None, None) for r in labels] + [(f"{r}.{a}", "A", "t", a, v) for r, x in labels.items() for a, v in x.items()]
-    edges = [(r, f"{r}.{a}", "A", a) for r, x in labels.items() for a in x] + [(a, b, "R", "to") for a, b in relations]
-    return Graph(spark.createDataFrame(nodes, "node_id string, kind string, tbl string, attr string, label string"), spark.createDataFrame(edges, "src string, dst string, kind string, label string"))
-
-
-def publications(spark) -> Graph:
-    labels = {"a1": {"type": "Article"}, "p1": {"name": "John McCarthy"}, "w1": {"name": "Turing Award"}, "p2": {"name": "John McCarty"}, "a2": {"title": "Database Tuning"}, "a3": {"title": "Index Tuning"}}
-    return graph(spark, labels, [("a1", "p1"), ("a1", "w1"), ("p1", "w1"), ("p2", "a2")])
-
-
-def publication_candidates(spark):
-    """The query of five keywords with its given candidates and distances."""
-    rows = [(1, "article", 1.0), (2, "john", 0.0), (3, "mccarty", 0.0), (3, "mccarthy", 1.0), (4, "tuning", 0.0), (4, "turing", 1.0), (5, "award", 0.0)]
-    counts = {"john": 2, "tuning": 2}
-    from pyspark.sql.window import Window
-
-    df = spark.createDataFrame([(1, p, 5, t, counts.get(t, 1), d) for p, t, d in rows], "query_id long, pos int, n int, token string, cnt long, dist double")
-    w = Window.partitionBy("query_id", "pos")
-    return df.withColumn("log_p", -F.col("dist") - F.log(F.sum(F.exp(-F.col("dist"))).over(w)))
+__all__ = ["graph", "publication_candidates", "publications"]
