@@ -4,7 +4,8 @@ Every byte of a text that lies in a string of ``length`` bytes which also starts
 the first copy stays. Work is spread so that equal windows of ``length`` bytes always meet:
 
 1. In each window the 16-byte string with the smallest hash (the leftmost of equals) is its anchor, which depends on the
-   window's bytes alone. Neighbouring windows with one anchor are a run; a run's context is all bytes of its windows.
+   window's bytes alone. Neighbouring windows with one anchor are a run; a run's context is all bytes of its windows. Strings
+   that a sample shows to be anchors of very many different contexts are passed over, so that no bucket gets them all.
 2. Runs go to buckets by their anchor's hash. Equal contexts are one string there: its later copies go, the first stands for
    all. Runs whose anchor has different contexts remain, and only these send their bytes.
 3. Per bucket the windows of the remaining contexts are put into suffix order, with the common prefix lengths of neighbours.
@@ -38,7 +39,9 @@ LENGTH, GRAM, BLOCK_BYTES, BLOCK_ROWS, BUCKET_BYTES, CHUNK = 50, 16, 4 << 20, 1
 #: windows that are sorted at once
 WINDOWS = 400_000
 LAST_ID = np.iinfo(np.int64).max
-_POSITION = np.uint64((1 << 24) - 1)
+_POSITION, _NONE = np.uint64((1 << 24) - 1), np.uint64((1 << 64) - 1)
+#: every so manieth block is looked at for strings that would be anchors of more than so many different contexts in all
+SAMPLE_BLOCKS, HOT_CONTEXTS = 64, 100_000
 
 
 def squeeze(*arrays: np.ndarray) -> bytes:
@@ -88,8 +91,11 @@ def blocks(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(run, "block long, blob binary")
 
 
-def runs(data: bytes, at: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(document's place, first byte, bytes of the context, anchor hash and anchor's place in it mixed) of every run."""
+def runs(data: bytes, at: np.ndarray, length: int, hot: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(document's place, first byte, bytes of the context, anchor hash) of every run.
+
+    Strings whose hash is in the sorted ``hot`` are no anchors; a window without any other is a run by itself, under its own hash.
+    """
     doc_of, first, size, key = [], [], [], []
     width = length - GRAM + 1
     for c in range(0, max(len(data) - length + 1, 0), CHUNK):
@@ -105,6 +111,8 @@ def runs(data: bytes, at: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarr
             h ^= h >> np.uint64(29)
             h *= np.uint64(0xBF58476D1CE4E5B9)
             h ^= h >> np.uint64(32)
+        if hot is not None and len(hot):
+            h[hot[np.minimum(np.searchsorted(hot, h), len(hot) - 1)] == h] = _NONE
         least = (h & ~_POSITION) | np.arange(n, dtype=np.uint64)
         span = 1
         while span * 2 <= width:
@@ -120,25 +128,59 @@ def runs(data: bytes, at: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarr
         if not len(starts):
             continue
         own = anchor[starts - c]
+        key_of = h[own]
+        bare = np.flatnonzero(key_of == _NONE) if hot is not None and len(hot) else ()
         new = np.concatenate(([True], (np.diff(own) != 0) | (np.diff(doc) != 0)))
+        if len(bare):
+            digest = xxhash.xxh3_64_intdigest
+            own = own.copy()
+            key_of[bare] = [digest(data[s : s + length]) for s in starts[bare].tolist()]
+            new[bare] = True
+            new[bare[bare + 1 < len(new)] + 1] = True
         a = np.flatnonzero(new)
         last = np.concatenate((a[1:], [len(starts)])) - 1
         doc_of.append(doc[a])
         first.append(starts[a])
         size.append(starts[last] - starts[a] + length)
-        key.append(h[own[a]])
+        key.append(key_of[a])
     if not first:
         none = np.zeros(0, np.int64)
         return none, none, none, none.astype(np.uint64)
     return tuple(np.concatenate(c) for c in (doc_of, first, size, key))
 
 
-def _send_runs(length: int, buckets: int):
+def hot_anchors(stored: DataFrame, length: int, sample: int = SAMPLE_BLOCKS, most: int = HOT_CONTEXTS) -> np.ndarray:
+    """Sorted hashes of strings that very many different contexts would have as their anchor, from a sample of the blocks.
+
+    At most (runs of the corpus) / ``most`` of them. Which ones are found decides where windows meet, never which windows go.
+    """
+
+    def run(batches):
+        for batch in batches:
+            for blob in batch.column("blob").to_pylist():
+                data, at, _ = text_bytes(to_batch(blob))
+                _, first, size, key = runs(data, at, length)
+                digest = xxhash.xxh3_64_intdigest
+                context = np.array([digest(data[a:b]) for a, b in zip(first.tolist(), (first + size).tolist())], np.uint64)
+                order = np.lexsort((context, key))
+                k, c = key[order], context[order]
+                new = np.concatenate(([True], (np.diff(k) != 0) | (np.diff(c) != 0))) if len(k) else np.zeros(0, bool)
+                keys, n = np.unique(k[new], return_counts=True)
+                some = n > 1
+                yield pa.RecordBatch.from_arrays([pa.array(keys[some].view(np.int64)), pa.array(n[some], pa.int64())], ["key", "n"])
+                release()
+
+    counted = stored.where(F.pmod(F.xxhash64("block"), F.lit(sample)) == 0).select("blob").mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
+    found = counted.where(F.col("n") > most / sample).select("key").toArrow().column("key").to_numpy()
+    return np.sort(found.astype(np.int64).view(np.uint64))
+
+
+def _send_runs(length: int, buckets: int, hot):
     def run(batches):
         for batch in batches:
             for block, blob in zip(batch.column("block").to_pylist(), batch.column("blob").to_pylist()):
                 data, at, ids = text_bytes(to_batch(blob))
-                doc, first, size, key = runs(data, at, length)
+                doc, first, size, key = runs(data, at, length, hot.value)
                 digest = xxhash.xxh3_64_intdigest
                 context = np.array([digest(data[a:b]) for a, b in zip(first.tolist(), (first + size).tolist())], np.uint64)
                 own = ids[doc]
@@ -358,12 +400,13 @@ def spans(found: list[bytes], at: np.ndarray) -> list[list[tuple[int, int]]]:
     return out
 
 
-def repeated_spans(docs: DataFrame, length: int = LENGTH) -> tuple[DataFrame, DataFrame]:
+def repeated_spans(docs: DataFrame, length: int = LENGTH, sample: int = SAMPLE_BLOCKS, most: int = HOT_CONTEXTS) -> tuple[DataFrame, DataFrame]:
     """(blocks, found): written blocks of documents and, per block, the list of blobs with its removed windows."""
     stored = materialise(blocks(docs), compression="none")
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(8, -(-total // BUCKET_BYTES))
-    dealt = stored.mapInArrow(_send_runs(length, buckets), "bucket long, block long, blob binary")
+    hot = docs.sparkSession.sparkContext.broadcast(hot_anchors(stored, length, sample, most))
+    dealt = stored.mapInArrow(_send_runs(length, buckets, hot), "bucket long, block long, blob binary")
     dealt = dealt.withColumn("_to", F.when(F.col("bucket") < 0, -1 - F.pmod("block", F.lit(buckets))).otherwise(F.col("bucket")))
     matched = materialise(dealt.repartition("_to").sortWithinPartitions("bucket", "block").drop("_to").mapInArrow(_match_runs, "block long, bucket long, kind int, blob binary"))
     asked = matched.where(F.col("kind") == ASKED).groupBy("block").agg(F.collect_list(F.struct("bucket", "blob")).alias("found"))

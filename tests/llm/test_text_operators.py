@@ -49,6 +49,24 @@ def test_suffix_dedup_on_shared_pieces(spark):
     assert sorted((r.doc_id, sum(s["end"] - s["first"] for s in r.spans)) for r in got) == want
 
 
+def test_suffix_dedup_without_the_commonest_anchors(spark):
+    rng = np.random.default_rng(12)
+    line = "the very same line of sixty and some bytes in every single document of all"
+    docs = [(int(i), "".join(rng.choice(list("abc"), rng.integers(0, 40))) + line[rng.integers(0, 30) :] + "".join(rng.choice(list("xyz"), rng.integers(0, 60)))) for i in range(80)]
+    docs += [(80 + i, "ab" * 60 + str(i % 3)) for i in range(6)]
+    want = sorted((i, int(g.sum())) for (i, _), g in zip(docs, brute_removed([(i, t.encode()) for i, t in docs], 50)))
+    stored = suffix_dedup.materialise(suffix_dedup.blocks(spark.createDataFrame(docs, "doc_id long, text string").repartition(4)))
+    for most in (1, 5, 30):
+        assert len(suffix_dedup.hot_anchors(stored, 50, 1, most)) > 0
+        blocks, found = suffix_dedup.repeated_spans(spark.createDataFrame(docs, "doc_id long, text string").repartition(4), 50, 1, most)
+        got = []
+        for r in blocks.join(found, "block", "left").collect():
+            rows = suffix_dedup.to_batch(bytes(r.blob))
+            _, at, ids = suffix_dedup.text_bytes(rows)
+            got += [(int(d), sum(b - a for a, b in g)) for d, g in zip(ids, suffix_dedup.spans([bytes(f) for f in r.found or []], at))]
+        assert sorted(got) == want
+
+
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.tuples(st.integers(0, 5), st.integers(0, 60)), min_size=1, max_size=60))
 def test_longest_previous_factor(rows):
