@@ -22,7 +22,7 @@ from graphkw.operators.candidates import generate, query_tokens
 from graphkw.operators.rewards import Reward, combined, of_mode
 from graphkw.params import RewriteParams
 from graphkw.plans.index import Index, context
-from graphkw.session import discard, materialise
+from graphkw.session import discard, materialise, ship
 
 MODES = ("connected", "connected_plain", "text")
 _BEAM = ["query_id", "n", "pos", "pattern", "open_len", "rewrite", "log_pq", "log_ps", "log_r", "score"]
@@ -209,6 +209,7 @@ def with_fallback(rewrites: DataFrame, queries: DataFrame) -> DataFrame:
 
 def _grouped(cands: DataFrame, counts: DataFrame, index: Index, p: RewriteParams, mode: str, rewards: tuple[Reward, ...], keyed: bool) -> DataFrame:
     """The loop inside one task a query: candidates are cogrouped with the counts that the query may need."""
+    ship(cands.sparkSession)
     total = index.vocabulary.agg(F.sum("cnt")).first()[0] or 0
 
     def seg(ws):

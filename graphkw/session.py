@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import os
+import shutil
 import tempfile
 import uuid
 
@@ -79,6 +81,19 @@ def remove(spark: SparkSession, path: str) -> None:
     _written.discard(path)
 
 
+def ship(spark: SparkSession) -> None:
+    """Send this package to the Python workers, once an application, where their path doesn't have it anyway."""
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    app = spark.sparkContext.applicationId
+    if app in _shipped or root in os.environ.get("PYTHONPATH", "").split(os.pathsep) or os.getcwd() == root:
+        return
+    spark.sparkContext.addPyFile(shutil.make_archive(os.path.join(tempfile.mkdtemp(prefix="graphkw-"), "graphkw"), "zip", root, "graphkw"))
+    _shipped.add(app)
+
+
+_shipped: set[str] = set()
+
+
 def register(spark: SparkSession, tables: dict[str, DataFrame], prefix: str = "kw_") -> None:
     """Make index tables reachable from SQL."""
     for name, df in tables.items():
