@@ -3,14 +3,11 @@
 from __future__ import annotations
 
 import ctypes
-import os
-import shutil
-import tempfile
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from graphkw.session import discard, materialise, remove, shared_dir
+from graphkw.session import discard, materialise, remove, shared_dir, ship
 
 try:
     _trim = ctypes.CDLL("libc.so.6").malloc_trim
@@ -18,19 +15,6 @@ except (OSError, AttributeError):  # not the GNU library
     _trim = None
 
 
-def ship(spark: SparkSession) -> None:
-    """Send this package to the Python workers, once an application, where their path doesn't have it anyway."""
-    root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-    app = spark.sparkContext.applicationId
-    if app in _shipped or root in os.environ.get("PYTHONPATH", "").split(os.pathsep) or os.getcwd() == root:
-        return
-    spark.sparkContext.addPyFile(shutil.make_archive(os.path.join(tempfile.mkdtemp(prefix="graphkw-"), "graphkw"), "zip", root, "graphkw"))
-    _shipped.add(app)
-
-
-_shipped: set[str] = set()
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
