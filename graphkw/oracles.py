@@ -272,22 +272,23 @@ def canonical(segments: str) -> str:
 def answers(source: str, limit: int = 300, most: int = 3, key: str = "query_id") -> list[str]:
     """CTEs that end in found(key, elements, tfidf, length), for ``source(key, rewrite)`` and up to ``most`` segments: a join of all match lists, each pair within reach."""
     keys = [k.strip() for k in key.split(",")]
-    found = []
-    for n in range(1, most + 1):
-        tables = ["match x1"]
-        for i in range(2, n + 1):
-            same = " and ".join(f"x{i}.{k} = x1.{k}" for k in keys)
-            tables.append(f"join match x{i} on {same} and x{i}.k = {i} and x1.k = 1")
-            tables += [f"join dist d{j}_{i} on d{j}_{i}.a = x{j}.node_id and d{j}_{i}.b = x{i}.node_id" for j in range(1, i)]
-        elements = "[" + ", ".join(f"x{i}.node_id" for i in range(1, n + 1)) + "]"
-        length = " + ".join(f"d{j}_{i}.hops" for i in range(2, n + 1) for j in range(1, i)) or "0"
-        found.append(f"select {', '.join('x1.' + k for k in keys)}, {elements} as elements, {' + '.join(f'x{i}.tfidf' for i in range(1, n + 1))} as tfidf, {length} as length from {' '.join(tables)} where x1.n = {n}" + (" and x1.k = 1" if n == 1 else ""))
+    own = ", ".join("c." + k for k in keys)
+    # one step for each segment, so that only elements within reach of those before are ever paired
+    steps = [f"chain1 as materialized (select {own}, c.n, c.node_id as e1, c.tfidf, 0 as length from match c where c.k = 1)"]
+    for i in range(2, most + 1):
+        same = " and ".join(f"m.{k} = c.{k}" for k in keys)
+        held = ", ".join(f"c.e{j}" for j in range(1, i))
+        steps.append(f"chain{i}{'_1' if i > 2 else ''} as materialized (select {own}, c.n, {held}, m.node_id as e{i}, c.tfidf + m.tfidf as tfidf, c.length + d.hops as length from chain{i - 1} c join match m on {same} and m.k = {i} join dist d on d.a = c.e1 and d.b = m.node_id where c.n >= {i})")
+        for j in range(2, i):  # one join at a time: several on one node would be paired with each other
+            steps.append(f"chain{i}{f'_{j}' if j < i - 1 else ''} as materialized (select {own}, c.n, {held}, c.e{i}, c.tfidf, c.length + d.hops as length from chain{i}_{j - 1} c join dist d on d.a = c.e{j} and d.b = c.e{i})")
+    found = [f"select {key}, [{', '.join(f'e{j}' for j in range(1, i + 1))}] as elements, tfidf, length from chain{i} where n = {i}" for i in range(1, most + 1)]
     return [
         f"parts_ as (select {key}, unnest(ss) as seg, generate_subscripts(ss, 1) as k, len(ss) as n from (select {key}, {canonical('rewrite')} as ss from {source}))",
         "idf as (select seg, count(*) as df from occ group by seg)",
-        f"hits as (select * from (select o.seg, o.node_id, o.n * ln(1 + (select count(distinct node_id) from occ) / df) as tfidf from occ o join idf using (seg) where o.seg in (select seg from parts_)) qualify row_number() over (partition by seg order by round(tfidf, 9) desc, node_id) <= {limit})",
-        f"match as (select {', '.join('p.' + k for k in keys)}, p.k, p.n, h.node_id, h.tfidf from parts_ p join hits h using (seg))",
-        "dist as (select a, b, hops from vnear where a in (select node_id from hits) and b in (select node_id from hits) union all select distinct node_id, node_id, 0 from hits)",
+        f"hits as materialized (select * from (select o.seg, o.node_id, o.n * ln(1 + (select count(distinct node_id) from occ) / df) as tfidf from occ o join idf using (seg) where o.seg in (select seg from parts_)) qualify row_number() over (partition by seg order by round(tfidf, 9) desc, node_id) <= {limit})",
+        f"match as materialized (select {', '.join('p.' + k for k in keys)}, p.k, p.n, h.node_id, h.tfidf from parts_ p join hits h using (seg))",
+        "dist as materialized (select a, b, hops from vnear where a in (select node_id from hits) and b in (select node_id from hits) union all select distinct node_id, node_id, 0 from hits)",
+        *steps,
         "found as (" + " union all ".join(found) + ")",
     ]
 
@@ -319,10 +320,33 @@ SHARES = (
 def good() -> list[str]:
     """CTE good(query_id, nodes): the answers of all targets, without limits; needs vnear, occ and clean_q."""
     judged = answers("targets_", 2**31 - 1)
-    names = ("parts_", "idf", "hits", "match", "dist", "found")
+    names = ("parts_", "idf", "hits", "match", "dist", "found", *(f"chain{i}" for i in range(1, 4)), "chain3_1")
     renamed = []
     for c in judged:
         for n in names:
             c = re.sub(rf"\b{n}\b", f"j_{n}", c)
         renamed.append(c)
     return ["targets_ as (select query_id, target as rewrite from clean_q)", *renamed, "good as (select distinct query_id, array_to_string(list_sort(list_distinct(elements)), ',') as nodes from j_found)"]
+
+
+#: CTEs of one run; in a query of many runs each has its own
+_OF_RUN = ("queries", "qt", "pairs", "known", "ranked", "cands", "beam", "rw", "hw", "weights", "chain", "segs", "parts", "ranks")
+_ONCE = ("seg_counts", "vocab", "occ", "near", "vnear", "linked", "conn", "trans", "totals")
+
+
+def many(graph: str, runs: list[tuple[str, str, dict]], ranks: str, select: str) -> str:
+    """A union of ``select`` (with {n}, the run's number, after the names of its CTEs) over runs (model, query set, parameters).
+
+    What all runs share, up to the transition index, is computed once.
+    """
+    connected = any(m.startswith("connected") for m, _, _ in runs)
+    base = [*_columns(graph, 3, connected), clean(graph)]
+    shared = [re.sub(rf"\b({'|'.join(_ONCE)}) as \(", r"\1 as materialized (", c) for c in base] + [LEXICON]
+    ctes = []
+    for i, (model, variant_, params) in enumerate(runs):
+        whole = holistic(graph, query_set=variant_, **params) if model == "holistic" else rewrites(model, graph, query_set=variant_, **params)
+        own = [c for c in whole if c not in base and c != LEXICON]
+        # the model's own shared parts are those of the base
+        own = own[next(k for k, c in enumerate(own) if c.startswith("queries as")) :]
+        ctes += [re.sub(rf"\b({'|'.join(_OF_RUN)})\b", rf"\1_{i}", c) for c in [*own, ranks.format(t="hw" if model == "holistic" else "rw")]]
+    return sql([*shared, *ctes], " union all ".join(select(i, *run) for i, run in enumerate(runs)))

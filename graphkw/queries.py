@@ -508,14 +508,14 @@ def _per_run(measure, names, graphs=("geo",), modes=_REWRITERS, variants=_SETS):
 
 
 def _per_run_sql(select, names, graphs=("geo",), modes=_REWRITERS, variants=_SETS) -> str:
-    parts = []
-    for g in graphs:
-        for m in modes:
-            for v in variants:
-                at = {"graph": g, "model": m, "queries": v}
-                label = ", ".join(f"'{at[n]}' as {n}" for n in names)
-                parts.append(f"select * from ({O.sql(_ranks_sql(m, v, g), select.format(label=label + ', ' if label else ''))})")
-    return " union all ".join(parts)
+    def one(graph):
+        def part(i, model, variant, params):
+            at = {"graph": graph, "model": model, "queries": variant}
+            return select.format(label="".join(f"'{at[n]}' as {n}, " for n in names), ranks=f"ranks_{i}")
+
+        return O.many(graph, [(m, v, {}) for m in modes for v in variants], _RANKS, part)
+
+    return " union all ".join(f"select * from ({one(g)})" for g in graphs)
 
 
 def _mrr(found, targets):
@@ -526,8 +526,8 @@ def _hits(found, targets, ks=(1, 3, 5, 10)):
     return relational.union_all([metrics.hit_at_k(found, targets, k) for k in ks]).withColumn("hit", F.round("hit", 6))
 
 
-_MRR_ROWS = "select {label}" + _MRR_SQL + " as mrr from ranks"
-_HIT_ROWS = "select {label}k, round(avg(case when rank <= k then 1.0 else 0.0 end), 6) as hit from ranks, (values (1), (3), (5), (10)) v(k) group by k"
+_MRR_ROWS = "select {label}" + _MRR_SQL + " as mrr from {ranks}"
+_HIT_ROWS = "select {label}k, round(avg(case when rank <= k then 1.0 else 0.0 end), 6) as hit from {ranks}, (values (1), (3), (5), (10)) v(k) group by k"
 for _m in _REWRITERS:
     for _v in _SETS:
         _o = {"modes": (_m,), "variants": (_v,)}
@@ -537,7 +537,7 @@ add("compare_mrr", _per_run(_mrr, **_ALL), _per_run_sql(_MRR_ROWS, **_ALL))
 add("compare_hit_at_k", _per_run(_hits, **_ALL), _per_run_sql(_HIT_ROWS, **_ALL))
 _ONE = {"names": (), "modes": ("connected",), "variants": ("clean",)}
 add("hit_at_k_connected", _per_run(_hits, **_ONE), _per_run_sql(_HIT_ROWS, **_ONE))
-add("cumulative_hits", _per_run(lambda found, targets: metrics.cumulative_hits(metrics.target_ranks(found, targets)), **_ONE), _per_run_sql("select {label}rank, queries, sum(queries) over (order by rank)::bigint as within from (select rank, count(*) as queries from ranks where rank <= 10 group by rank)", **_ONE))
+add("cumulative_hits", _per_run(lambda found, targets: metrics.cumulative_hits(metrics.target_ranks(found, targets)), **_ONE), _per_run_sql("select {label}rank, queries, sum(queries) over (order by rank)::bigint as within from (select rank, count(*) as queries from {ranks} where rank <= 10 group by rank)", **_ONE))
 
 
 @query(O.sql([*_GEO[:5], O.clean(), _TARGETS, *O.answers("targets", 2**31 - 1)], "select k.*, a.* from (select count(*) as queries, min(len(string_split(text, ' ')))::bigint as keywords_min, max(len(string_split(text, ' ')))::bigint as keywords_max, avg(len(string_split(text, ' '))) as keywords_mean from clean_q) k, (select min(r) as answers_min, max(r) as answers_max, avg(r) as answers_mean from (select query_id, count(distinct elements) as r from found group by query_id)) a"))
@@ -639,21 +639,24 @@ def _sweep(param, values, graphs=("geo",), variants=_SETS):
 
 
 def _sweep_sql(param, values, graphs=("geo",), variants=_SETS):
-    one = lambda g, v, x: O.sql(_ranks_sql("connected", v, g, **{param: x}), f"select '{g}' as graph, '{v}' as queries, {float(x)}::double as {param}, {_MRR_SQL} as mrr from ranks")
-    return " union all ".join(f"select * from ({one(g, v, x)})" for g in graphs for v in variants for x in values)
+    def one(graph):
+        part = lambda i, model, variant, params: f"select '{graph}' as graph, '{variant}' as queries, {float(params[param])}::double as {param}, {_MRR_SQL} as mrr from ranks_{i}"
+        return O.many(graph, [("connected", v, {param: x}) for v in variants for x in values], _RANKS, part)
+
+    return " union all ".join(f"select * from ({one(g)})" for g in graphs)
 
 
-_BOTH = ("geo", "retail")
-add("sweep_eta", _sweep("eta", (0, 1, 5, 10, 15), _BOTH), _sweep_sql("eta", (0, 1, 5, 10, 15), _BOTH))
-add("sweep_beta", _sweep("beta", (0, 0.25, 0.33, 0.5, 1), _BOTH), _sweep_sql("beta", (0, 0.25, 0.33, 0.5, 1), _BOTH))
+for _p, _x in (("eta", (0, 1, 5, 10, 15)), ("beta", (0, 0.25, 0.33, 0.5, 1))):
+    for _g in ("geo", "retail"):
+        add(f"sweep_{_p}_{_g}", _sweep(_p, _x, (_g,)), _sweep_sql(_p, _x, (_g,)))
 add("sweep_m", _sweep("m", (1, 2, 3, 5, 8, 10, 12, 15)), _sweep_sql("m", (1, 2, 3, 5, 8, 10, 12, 15)))
 
 
 def _ablation_sql():
-    mrr = lambda m, v: f"(select * from ({O.sql(_ranks_sql(m, v), f'select {_MRR_SQL} as x from ranks')}))"
-    one = lambda v: f"select '{v}' as queries, {mrr('holistic', v)} as holistic, {mrr('connected_plain', v)} as plain, {mrr('connected', v)} as whole"
-    rows = " union all ".join(one(v) for v in _SETS)
-    return f"select queries, holistic, plain, whole, round((plain - holistic) / holistic, 4) as gain_model, round((whole - plain) / plain, 4) as gain_rewards from ({rows})"
+    runs = [(m, v, {}) for v in _SETS for m in ("holistic", "connected_plain", "connected")]
+    rows = O.many("geo", runs, _RANKS, lambda i, model, variant, params: f"select '{variant}' as queries, '{model}' as model, {_MRR_SQL} as x from ranks_{i}")
+    wide = "select queries, max(x) filter (model = 'holistic') as holistic, max(x) filter (model = 'connected_plain') as plain, max(x) filter (model = 'connected') as whole from (" + rows + ") group by queries"
+    return f"select queries, holistic, plain, whole, round((plain - holistic) / holistic, 4) as gain_model, round((whole - plain) / plain, 4) as gain_rewards from ({wide})"
 
 
 @query(_ablation_sql())
