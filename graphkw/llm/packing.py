@@ -56,7 +56,7 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: i
 
     def run(batches):
         enc = encoder(vocabulary, MEMORY)
-        for text, doc in text_slices(batches, "doc_id", limit=SLICE_BYTES):
+        for text, doc in text_slices(batches, "doc_id", limit=SLICE_BYTES, trim=True):
             ids, at = enc.encode(text)
             ids = np.insert(ids, at[1:], end_id).astype("<u4")
             at = at + np.arange(len(at))

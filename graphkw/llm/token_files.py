@@ -33,14 +33,19 @@ MAX_BITS, BLOCK, FILE_BYTES, SLICE_BYTES, RANGE_BYTES = 16, 1024, 8 << 20, 4 <<
 MAGIC, NO_ID = b"GKHF1\n", np.iinfo(np.int64).min
 
 
-def text_slices(batches, *names, limit: int = SLICE_BYTES):
-    """Record batches cut so that their texts hold at most ``limit`` bytes (a longer text comes alone)."""
+def text_slices(batches, *names, limit: int = SLICE_BYTES, trim: bool = False):
+    """Record batches cut so that their texts hold at most ``limit`` bytes (a longer text comes alone).
+
+    Freed memory is given back after each batch; with ``trim`` after each slice, for a twentieth of the time.
+    """
     for batch in batches:
         text = batch.column("text").cast(pa.large_string())
         sizes = pc.fill_null(pc.binary_length(text), 0).to_pylist()
         for a, b in slices(sizes, limit):
             yield (text.slice(a, b - a).cast(pa.string()), *(batch.column(n).slice(a, b - a) for n in names))
-            release()  # a third less memory at the peak, for a twentieth of the time
+            if trim:
+                release()
+        release()
 
 
 def binaries(data: np.ndarray, ends: np.ndarray) -> pa.Array:
@@ -59,7 +64,7 @@ def tokenise(docs: DataFrame, vocabulary: str, end_id: int) -> DataFrame:
 
     def run(batches):
         enc = encoder(vocabulary)
-        for text, doc in text_slices(batches, "doc_id"):
+        for text, doc in text_slices(batches, "doc_id", limit=2 * SLICE_BYTES):
             ids, at = enc.encode(text)
             ids = np.insert(ids, at[1:], end_id)
             at = at + np.arange(len(at))
