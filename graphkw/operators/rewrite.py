@@ -25,6 +25,8 @@ from graphkw.plans.index import Index, context
 from graphkw.session import discard, materialise, ship
 
 MODES = ("connected", "connected_plain", "text")
+#: so many contexts of a batch may be broadcast to the tasks that read the index
+BROADCAST_CONTEXTS = 300_000
 _BEAM = ["query_id", "n", "pos", "pattern", "open_len", "rewrite", "log_pq", "log_ps", "log_r", "score"]
 
 
@@ -121,7 +123,10 @@ def needed(cands: DataFrame, index: Index, p: RewriteParams, mode: str) -> DataF
         named = asked.select("query_id", seg.alias("seg")).distinct()
         found = index.segments.join(named, "seg").select("query_id", F.col("seg").alias("ctx"), F.lit("").alias("token"), F.col("cnt").alias("join_cnt"), F.lit(0).cast("long").alias("cut_cnt"), F.lit(0).cast("long").alias("total"))
     else:
-        found = index.transitions.join(asked, ["ctx", "token"]).join(index.totals, "ctx").select("query_id", "ctx", "token", "join_cnt", "cut_cnt", "total")
+        trans, totals, few = index.transitions, index.totals, materialise(asked.select("ctx").distinct())
+        if few.count() <= BROADCAST_CONTEXTS:  # then the large tables are read without a shuffle
+            trans, totals = (t.join(F.broadcast(few), "ctx", "left_semi") for t in (trans, totals))
+        found = trans.join(asked, ["ctx", "token"]).join(totals, "ctx").select("query_id", "ctx", "token", "join_cnt", "cut_cnt", "total")
     out = materialise(found)
     discard(asked)
     return out
