@@ -25,7 +25,7 @@ from pyspark.sql.window import Window
 
 from graphkw.llm.common import discard, materialise, table
 from graphkw.llm.token_files import binaries, text_slices
-from graphkw.llm.tokens import default_vocabulary, encoder
+from graphkw.llm.tokens import MEMORY_PIECES, default_vocabulary, encoder
 
 CAPACITY, END_ID, FAN_IN, NEARLY_FULL = 1024, 2, 8, 0.99
 #: rows and bytes that are packed at once, and parts into which the bins of one node and fill are counted
@@ -51,11 +51,11 @@ def cuts(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray, np.n
     return doc, piece, start, np.where(piece == 0, first[doc], capacity)
 
 
-def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:
+def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID, with_ids: bool = False, memory: int = MEMORY) -> DataFrame:
     """One row for each piece, with the ids themselves (little-endian, unsigned, 32 bits) where asked for."""
 
     def run(batches):
-        enc = encoder(vocabulary, MEMORY)
+        enc = encoder(vocabulary, memory)
         for text, doc in text_slices(batches, "doc_id", limit=SLICE_BYTES, trim=True):
             ids, at = enc.encode(text)
             ids = np.insert(ids, at[1:], end_id).astype("<u4")
@@ -216,13 +216,16 @@ def pack(items: DataFrame, capacity: int = CAPACITY, size: str = "length", nearl
     return out.select(*items.columns, F.coalesce("sequence_id", own_bin).alias("sequence_id"), (F.col(own_at) + F.coalesce("offset", F.lit(0))).alias("offset"))
 
 
-def pack_documents(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
-    """The pieces of all documents with their places; pieces are written first, so that no task runs two Python workers."""
-    made = materialise(pieces(docs, vocabulary or default_vocabulary()))
+def pack_documents(docs: DataFrame, vocabulary: str | None = None, memory: int = MEMORY) -> DataFrame:
+    """The pieces of all documents with their places; pieces are written first, so that no task runs two Python workers.
+
+    ``memory``: pieces of words that a worker remembers; more save time where nothing else has filled the workers before.
+    """
+    made = materialise(pieces(docs, vocabulary or default_vocabulary(), memory=memory))
     out = pack(made)
     discard(made)
     return out
 
 
 def op7_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pack_documents(table(spark, sf_dir, "documents"))
+    return pack_documents(table(spark, sf_dir, "documents"), memory=MEMORY_PIECES)
