@@ -433,3 +433,38 @@ def test_links_of_large_keys_and_other_numbers_of_groups(spark):
         found = {r.node: r.root for r in simhash.components(simhash.links(nodes, parts=parts)).collect()}
         assert [found.get(f, f) for f in fps] == [fps[x] for x in label]
     assert simhash.parts_for(10) == 6 < simhash.parts_for(10**9) < simhash.parts_for(10**11)
+
+
+def test_large_keys_join_only_what_may_be_similar():
+    rng = np.random.default_rng(11)
+    sets = []
+    for n in (100, 400, 500, 520, 600, 900, 1000, 2500):
+        for _ in range(25):  # each with a near copy; the others only share a passage
+            own = rng.integers(0, 1 << 62, n).astype(np.uint64)
+            near = own.copy()
+            near[: n // 40] = rng.integers(0, 1 << 62, n // 40)
+            sets += [np.unique(own), np.unique(near)]
+    size = np.array([len(s) for s in sets])
+    short = np.flatnonzero(size <= near_dups.SHORT)
+    root = near_dups.coarse_roots(size[short], near_dups.unpack([near_dups.sketch(sets[i]) for i in short]))
+    assert root.tolist() == [i - i % 2 for i in range(len(short))]  # the pairs of short sets, and nothing else
+    order = np.argsort(size, kind="stable")
+    order = order[size[order] > near_dups.SIMILARITY * near_dups.SHORT]
+    label = near_dups.long_roots(size[order], [near_dups.long_sketch(sets[i]) for i in order])
+    groups = {}
+    for i, g in zip(order.tolist(), label.tolist()):
+        groups.setdefault(g, set()).add(i)
+    for i in order[size[order] > near_dups.SHORT].tolist():
+        assert next(g for g in groups.values() if i in g) == {i - i % 2, i - i % 2 + 1}
+
+
+def test_near_duplicates_through_large_keys(spark):
+    rng = np.random.default_rng(12)
+    passage, rows = [f"p{k}" for k in range(60)], []
+    for g in range(180):  # one passage in all of them, so that its shingles are keys with more rows than are paired up
+        n = (150, 600)[g % 2]
+        w = passage + [f"g{g}x{k}" for k in range(n)]
+        near = w[: 60 + n - n // 20] + [f"h{g}x{k}" for k in range(n // 20)]
+        rows += [(2 * g, " ".join(w)), (2 * g + 1, " ".join(near))]
+    df = spark.createDataFrame([rows[i] for i in rng.permutation(len(rows))], "doc_id long, text string")
+    assert sorted(r.doc_id for r in near_dups.keep_first(df).collect()) == list(range(0, 360, 2))
