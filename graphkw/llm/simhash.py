@@ -202,11 +202,16 @@ def with_pivots(nodes: DataFrame) -> DataFrame:
     return nodes.select("fp", "least").mapInArrow(run, "fp long, least long, pivots binary")
 
 
+def linked(nodes: DataFrame, radius: int = RADIUS) -> DataFrame:
+    """(node, root) of every fingerprint of ``nodes(fp, pivots)``, each once, that links with another; a written table."""
+    return components(links(nodes, radius, parts_for(nodes.count(), radius)))
+
+
 def near_components(docs: DataFrame, words: int = WORDS, radius: int = RADIUS) -> DataFrame:
     """(doc_id, fp, component_id)."""
     marked = materialise(fingerprints(docs, words))
     nodes = materialise(with_pivots(marked.groupBy("fp").agg(F.min("doc_id").alias("least"))))
-    roots = components(links(nodes, radius, parts_for(nodes.count(), radius)))
+    roots = linked(nodes, radius)
     rooted = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     smallest = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
     found = materialise(rooted.join(smallest, "root").select("fp", "component_id"))

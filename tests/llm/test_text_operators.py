@@ -468,3 +468,17 @@ def test_near_duplicates_through_large_keys(spark):
         rows += [(2 * g, " ".join(w)), (2 * g + 1, " ".join(near))]
     df = spark.createDataFrame([rows[i] for i in rng.permutation(len(rows))], "doc_id long, text string")
     assert sorted(r.doc_id for r in near_dups.keep_first(df).collect()) == list(range(0, 360, 2))
+
+
+def test_near_duplicates_by_fingerprint(spark):
+    """Texts whose fingerprints link go, though fewer than 0.8 of their shingles are the same."""
+    from graphkw.llm.near_dups import keep_first
+
+    rows = [(1, "a b c d e f g " * 40 + "end"), (2, "a b c d e f g " * 60 + "other words here"), (3, " "), (4, "\n"), (5, " ".join(f"q{k}" for k in range(60)))]
+    a, b = (set(simhash.shingle_hashes(t, 5).tolist()) for _, t in rows[:2])
+    marks = [simhash.fingerprint(simhash.shingle_hashes(t, 4))[0] for _, t in rows]
+    assert len(a & b) < 0.8 * len(a | b) and int(marks[0] ^ marks[1]).bit_count() <= 4
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r.doc_id for r in keep_first(df).collect()) == [1, 3, 5]
+    component = {r.doc_id: r.component_id for r in simhash.near_components(df).collect()}
+    assert component == {1: 1, 2: 1, 3: 3, 4: 3, 5: 5}
