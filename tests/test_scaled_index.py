@@ -1,6 +1,8 @@
 """Indexes that are formed without what hubs link, against those from all connection counts."""
 
 from graphkw.evaluation import workloads
+from graphkw.operators import candidates as C
+from graphkw.operators import holistic
 from graphkw.operators import rewrite as R
 from graphkw.params import RewriteParams
 from graphkw.plans import graph as G
@@ -49,3 +51,23 @@ def test_an_index_for_sets_of_queries_gives_the_same_rewrites_of_fewer_counts(sp
     for q in sets:
         a, b = (sorted((r.query_id, r["rank"], r.rewrite, round(r.score, 9)) for r in R.top_k(q, ix, P).collect()) for ix in (small, whole))
         assert a == b and a
+
+
+def test_candidates_broadcast_no_vocabulary(spark):
+    """The vocabulary's files are small, what is left of its tokens after deletions isn't: only the keywords' side is broadcast."""
+    words = spark.createDataFrame([("custmer",), ("000000012",)], "q string")
+    vocab = spark.createDataFrame([("customer", 3), *[(f"{i:09d}", 1) for i in range(300)]], "token string, cnt long")
+    pairs = C.edit_pairs(words, vocab, RewriteParams(), "deletions")
+    sides = [n for n in pairs._jdf.queryExecution().optimizedPlan().toString().split("\n") if "Join" in n]
+    assert len(sides) == 1 and "leftHint=(strategy=broadcast)" in sides[0]
+    assert ("custmer", "customer", 1) in {tuple(r) for r in pairs.collect()}
+    many = spark.range(C.BROADCAST_WORDS + 1).selectExpr("lpad(id, 9, '0') as q")
+    wide = C.edit_pairs(many, vocab, RewriteParams(), "deletions")
+    assert "rightHint=(strategy=merge)" in wide._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_holistic_weights_of_what_is_asked_for(spark):
+    occ = spark.createDataFrame([("a", "x", 1, 2), ("b", "x", 1, 1), ("c", "y", 1, 1), ("c", "x y", 2, 1)], "node_id string, seg string, seg_len int, n long")
+    whole = {r.seg: r for r in holistic.max_tfidf(occ).collect()}
+    few = holistic.max_tfidf(occ, spark.createDataFrame([("x",), ("z",)], "seg string")).collect()
+    assert few == [whole["x"]] and len(whole) == 3
