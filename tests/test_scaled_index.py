@@ -71,3 +71,10 @@ def test_holistic_weights_of_what_is_asked_for(spark):
     whole = {r.seg: r for r in holistic.max_tfidf(occ).collect()}
     few = holistic.max_tfidf(occ, spark.createDataFrame([("x",), ("z",)], "seg string")).collect()
     assert few == [whole["x"]] and len(whole) == 3
+
+
+def test_workload_index_hands_on_its_candidates(spark):
+    queries, found = workloads.clean(spark, SF, count=5), []
+    ix = R.for_workload(G.of(spark, SF, "geo"), [queries], P, found=found)
+    columns = ("query_id", "pos", "token", "dist", "log_p")
+    assert len(found) == 1 and rows(found[0], *columns) == rows(R.candidates_of(queries, ix, P), *columns) != []
