@@ -74,7 +74,7 @@ def test_holistic_weights_of_what_is_asked_for(spark):
 
 
 def test_workload_index_hands_on_its_candidates(spark):
-    queries, found = workloads.clean(spark, SF, count=5), []
+    queries, found = workloads.clean(spark, SF, count=10), []
     ix = R.for_workload(G.of(spark, SF, "geo"), [queries], P, found=found)
     columns = ("query_id", "pos", "token", "dist", "log_p")
     assert len(found) == 1 and rows(found[0], *columns) == rows(R.candidates_of(queries, ix, P), *columns) != []
