@@ -7,6 +7,7 @@ from graphkw.operators import rewrite as R
 from graphkw.params import RewriteParams
 from graphkw.plans import graph as G
 from graphkw.plans import index as I
+from graphkw.session import materialise
 
 P, SF = RewriteParams(), "/root/testdata/sf0.001"
 
@@ -78,3 +79,22 @@ def test_workload_index_hands_on_its_candidates(spark):
     ix = R.for_workload(G.of(spark, SF, "geo"), [queries], P, found=found)
     columns = ("query_id", "pos", "token", "dist", "log_p")
     assert len(found) == 1 and rows(found[0], *columns) == rows(R.candidates_of(queries, ix, P), *columns) != []
+
+
+def test_pairs_of_one_hub_are_not_summed(spark, monkeypatch):
+    """Hubs of any size, block and number of pairs counted elsewhere give the counts of all sets of linked segments."""
+    g = G.of(spark, SF, "geo")
+    occ = materialise(I.occurrences(g.values(), 2))
+    near = materialise(I.linked(occ, G.reach(g, 3, strategy="resource", values_only=True), 2))
+    segments, sets = I.segment_counts(occ), I.linked_sets(near, 2)
+    conns = I._counted(sets[0], occ, 2).unionByName(I._counted(sets[1], occ, 2))
+    want = rows(conns, "prev", "prev_len", "seg", "seg_len", "cnt")
+    trans = rows(I.transitions(segments, conns, 2), "ctx", "token", "join_cnt", "cut_cnt")
+    totals = rows(I.context_totals(I.transitions(segments, conns, 2)), "ctx", "total")
+    for hub, block, elsewhere in ((4, 3, 64), (2, 16, 1), (5, 4, 0)):
+        monkeypatch.setattr(I, "HUB", hub)
+        monkeypatch.setattr(I, "BLOCK", block)
+        monkeypatch.setattr(I, "ELSEWHERE", elsewhere)
+        summed, apart = I.hub_pairs(near, occ)
+        assert apart.blocks > 1 and (elsewhere < 64 or summed.count() < sets[1].count())
+        assert rows(I.direct_transitions(segments, occ, near, 2), "ctx", "token", "join_cnt", "cut_cnt") == trans
