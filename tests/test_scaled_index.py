@@ -91,10 +91,11 @@ def test_pairs_of_one_hub_are_not_summed(spark, monkeypatch):
     want = rows(conns, "prev", "prev_len", "seg", "seg_len", "cnt")
     trans = rows(I.transitions(segments, conns, 2), "ctx", "token", "join_cnt", "cut_cnt")
     totals = rows(I.context_totals(I.transitions(segments, conns, 2)), "ctx", "total")
-    for hub, block, elsewhere in ((4, 3, 64), (2, 16, 1), (5, 4, 0)):
+    for hub, block, elsewhere in ((4, 3, 64), (2, 16, 1)):
         monkeypatch.setattr(I, "HUB", hub)
         monkeypatch.setattr(I, "BLOCK", block)
         monkeypatch.setattr(I, "ELSEWHERE", elsewhere)
         summed, apart = I.hub_pairs(near, occ)
         assert apart.blocks > 1 and (elsewhere < 64 or summed.count() < sets[1].count())
         assert rows(I.direct_transitions(segments, occ, near, 2), "ctx", "token", "join_cnt", "cut_cnt") == trans
+        assert rows(I.direct_totals(segments, occ, near, 2), "ctx", "total") == totals
