@@ -99,3 +99,4 @@ def test_pairs_of_one_hub_are_not_summed(spark, monkeypatch):
         assert apart.blocks > 1 and (elsewhere < 64 or summed.count() < sets[1].count())
         assert rows(I.direct_transitions(segments, occ, near, 2), "ctx", "token", "join_cnt", "cut_cnt") == trans
         assert rows(I.direct_totals(segments, occ, near, 2), "ctx", "total") == totals
+        assert rows(I.connections(occ, near, 2), "prev", "prev_len", "seg", "seg_len", "cnt") == want
