@@ -100,3 +100,11 @@ def test_pairs_of_one_hub_are_not_summed(spark, monkeypatch):
         assert rows(I.direct_transitions(segments, occ, near, 2), "ctx", "token", "join_cnt", "cut_cnt") == trans
         assert rows(I.direct_totals(segments, occ, near, 2), "ctx", "total") == totals
         assert rows(I.connections(occ, near, 2), "prev", "prev_len", "seg", "seg_len", "cnt") == want
+
+
+def test_index_totals_are_not_summed_from_the_stored_transitions(spark, monkeypatch):
+    ix = I.build(G.of(spark, SF, "geo"), P)
+    assert rows(ix.totals, "ctx", "total") == rows(I.context_totals(ix.transitions), "ctx", "total")
+    monkeypatch.setattr(I, "context_totals", None)
+    monkeypatch.setattr(I, "HUB", 4)
+    assert rows(I.build(G.of(spark, SF, "geo"), P).totals, "ctx", "total") == rows(ix.totals, "ctx", "total")
