@@ -108,3 +108,14 @@ def test_index_totals_are_not_summed_from_the_stored_transitions(spark, monkeypa
     monkeypatch.setattr(I, "context_totals", None)
     monkeypatch.setattr(I, "HUB", 4)
     assert rows(I.build(G.of(spark, SF, "geo"), P).totals, "ctx", "total") == rows(ix.totals, "ctx", "total")
+
+
+def test_a_workload_counts_only_the_linked_segments_it_asks_for(spark):
+    g = G.of(spark, SF, "geo")
+    asked = materialise(R.scope(R.candidates_of(workloads.rand(workloads.clean(spark, SF, count=10)), I.build(g, P, model="text"), P), P))
+    occ = materialise(I.occurrences(g.values(), 2))
+    near = materialise(I.linked(occ, G.reach(g, 3, strategy="resource", values_only=True), 2))
+    few = materialise(I.connections(occ, near, 2, scope=asked))
+    want = materialise(I.connections(occ, near, 2).join(asked, "prev", "left_semi").select(*few.columns))
+    assert few.where("prev like '%|%'").count() and few.where("prev not like '%|%'").count()
+    assert few.exceptAll(want).isEmpty() and want.exceptAll(few).isEmpty()
